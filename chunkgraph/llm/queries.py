@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chunkgraph.llm import fingerprints, packing, pii, tokens, warc
+from chunkgraph.llm import fingerprints, jaccard, packing, pii, substrings, tokens, warc
 from chunkgraph.llm._common import table
 
 
@@ -17,12 +17,20 @@ def op2_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.tokens_round_trip(table(spark, sf_dir, "documents"))
 
 
+def op3_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.find_spans(table(spark, sf_dir, "documents"))
     count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
     return found.select("doc_id", *(count(k) for k in pii.KINDS), F.sha2(F.encode(pii.spans_string(F.col("base")), "UTF-8"), 256).alias("base_sha256"), pii.spans_string(F.col("spans")).alias("spans"))
 
 
+def op7_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.deduplicate(table(spark, sf_dir, "documents")).drop("kept")
+
+
 def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     f = fingerprints
     signed = f.fingerprints(table(spark, sf_dir, "documents"))
@@ -44,7 +52,9 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_warc": op1_warc,
     "op2_token_ids": op2_token_ids,
+    "op3_jaccard": op3_jaccard,
     "op4_pii": op4_pii,
+    "op7_substrings": op7_substrings,
     "op8_fingerprints": op8_fingerprints,
     "op9_packing": op9_packing,
 }
