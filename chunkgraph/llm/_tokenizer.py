@@ -15,7 +15,9 @@ class PieceEncoder:
     """
 
     #: Encoded pieces that a worker keeps; a full cache stays as it is, and later misses are encoded batch by batch.
-    KEEP = 700_000
+    KEEP = 1_000_000
+    #: Characters that are cut into pieces at once.
+    CHARS = 1 << 20
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -29,29 +31,56 @@ class PieceEncoder:
         self.mark = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.by_piece = self.by_piece and len(self.mark) == 1
         self.kept: dict[str, bytes] = {}
+        (self.newline,) = self.whole(["\n"])
 
     def whole(self, texts: list[str]) -> list[bytes]:
         import numpy as np
 
         return [np.array(x.ids, self.dtype).tobytes() for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _pieces(self, pieces: list[str]) -> dict[str, bytes]:
-        """Ids of " " + piece; many pieces at once, told apart by the id of a newline."""
+    def _atoms(self, atoms: list[str]) -> dict[str, bytes]:
+        """Ids of words: " " + word, or the bare word where it is given as a newline and the word.
+
+        Many at once on lines of their own, told apart by the id of the newline, which stays alone before them.
+        """
         import numpy as np
 
         out, width = {}, np.dtype(self.dtype).itemsize
-        plain, odd = [p for p in pieces if "\n" not in p], [p for p in pieces if "\n" in p]
-        for k in range(0, len(plain), 2000):
-            part = plain[k : k + 2000]
-            ids = np.array(self.tokenizer.encode_batch_fast(["\n ".join(["", *part])], add_special_tokens=False)[0].ids, self.dtype)
+        for k in range(0, len(atoms), 2000):
+            part = atoms[k : k + 2000]
+            lines = "".join(a if a[0] == "\n" else "\n " + a for a in part)
+            ids = np.array(self.tokenizer.encode_batch_fast([lines], add_special_tokens=False)[0].ids, self.dtype)
             cut = np.flatnonzero(ids == self.mark[0])
             if len(cut) != len(part):
-                odd += part
+                out.update(zip(part, self.whole([a[1:] if a[0] == "\n" else " " + a for a in part]), strict=True))
                 continue
             data = ids.tobytes()
             starts, ends = ((cut + 1) * width).tolist(), [*(cut[1:] * width).tolist(), len(data)]
-            for p, a, b in zip(part, starts, ends, strict=True):
-                out[p] = data[a:b]
+            for a, x, y in zip(part, starts, ends, strict=True):
+                out[a] = data[x:y]
+        return out
+
+    def _pieces(self, pieces: set[str]) -> dict[str, bytes]:
+        """Ids of pieces; one with newlines between visible characters from those of its words."""
+        kept, lines, odd = self.kept, [], []
+        wanted = set()
+        for p in pieces:
+            if "\n" not in p:
+                if p[-1].isspace():
+                    odd.append(p)
+                else:
+                    wanted.add(p)
+                continue
+            words = p.split("\n")
+            if all(words) and not any(w[0].isspace() or w[-1].isspace() for w in words):
+                words[1:] = ["\n" + w for w in words[1:]]
+                wanted.update(w for w in words if w not in kept)
+                lines.append((p, words))
+            else:
+                odd.append(p)
+        out = self._atoms(list(wanted))
+        for p, words in lines:
+            out[p] = self.newline.join([out[w] if w in out else kept[w] for w in words])
         out.update(zip(odd, self.whole([" " + p for p in odd]), strict=True))
         return out
 
@@ -59,25 +88,35 @@ class PieceEncoder:
         """Ids of each text as little-endian integers of ``dtype``."""
         if not self.by_piece:
             return self.whole(texts)
-        cut, direct = [], []
-        for i, text in enumerate(texts):
-            pieces = text.split(" ")
-            # an empty piece, or one that starts with white space, means that white space runs together
-            if any(not p or p[0].isspace() for p in pieces[1:]) or any(a in text for a in self.added):
+        out, part, held = [], [], 0
+        for text in texts:  # a few texts at a time, as their pieces take much more memory than they do
+            part.append(text)
+            held += len(text)
+            if held > self.CHARS:
+                out += self._encode(part)
+                part, held = [], 0
+        return out + self._encode(part)
+
+    def _encode(self, texts: list[str]) -> list[bytes]:
+        cut = [text.split(" ") for text in texts]
+        heads, known = self.whole([p[0] for p in cut]), self.kept.get
+        found = [list(map(known, p)) for p in cut]
+        missed = {p[i] for p, ids in zip(cut, found, strict=True) if None in ids for i, x in enumerate(ids) if x is None and i}
+        # an empty piece, or one that starts with white space, means that white space runs together
+        odd = {p for p in missed if not p or p[0].isspace()}
+        fresh = self._pieces(missed - odd)
+        if len(self.kept) + len(fresh) <= self.KEEP:
+            self.kept.update(fresh)
+        out, direct = [], []
+        for i, (pieces, ids) in enumerate(zip(cut, found, strict=True)):
+            if odd and not odd.isdisjoint(pieces[1:]) or any(a in texts[i] for a in self.added):
                 direct.append(i)
-                cut.append(None)
-            else:
-                cut.append(pieces)
-        new = set().union(*(p[1:] for p in cut if p))
-        new.difference_update(self.kept)
-        fresh = self._pieces(list(new))
-        table = self.kept
-        if len(table) + len(fresh) <= self.KEEP:
-            table.update(fresh)
-        else:
-            table = {p: table.get(p) or fresh[p] for pieces in cut if pieces for p in pieces[1:]}
-        heads = iter(self.whole([p[0] for p in cut if p]))
-        out = [None if p is None else next(heads) + b"".join(map(table.__getitem__, p[1:])) for p in cut]
+                out.append(b"")
+                continue
+            ids[0] = heads[i]
+            if None in ids:
+                ids = [fresh[pieces[k]] if x is None else x for k, x in enumerate(ids)]
+            out.append(b"".join(ids))
         for i, ids in zip(direct, self.whole([texts[i] for i in direct]), strict=True):
             out[i] = ids
         return out
