@@ -19,7 +19,8 @@ def input_partitions(df: DataFrame, bytes_each: int = 64 << 20) -> int:
     """Partitions that keep ``bytes_each`` bytes of scanned input each; never fewer than the session's shuffle partitions."""
     known = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return max(least, min(known // bytes_each, 1_000_000))
+    # tables that are not read from files have no known size
+    return least if known >= 1 << 60 else max(least, min(known // bytes_each, 1_000_000))
 
 
 def unaligned(column: str) -> Column:

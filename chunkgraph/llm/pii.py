@@ -115,15 +115,19 @@ def disclosive_terms(texts: DataFrame, base: DataFrame, support: int = SUPPORT,
     pairs = stored(each.select("entity", "text_key", F.explode_outer("terms").alias("term")).distinct(), "pii-pairs")
     supported = pairs.select("entity", "text_key").distinct().groupBy("entity").agg(F.count("*").alias("n_e")).where(F.col("n_e") >= support)
     joint = pairs.where("term is not null").groupBy("entity", "term").agg(F.count("*").alias("n_et")).where(F.col("n_et") >= support)
-    joint = stored(joint.join(supported, "entity"), "pii-joint")
+    # a term is in at least as many texts as it stands near entities in, which bounds its PMI before it is counted
+    total = float(base.select("text_key").distinct().count())
+    ic = F.ln(F.lit(total) / F.col("n_e"))
+    pmi = lambda n_t: F.ln(F.col("n_et") * total / (F.col("n_e") * F.col(n_t)))
+    near = pairs.where("term is not null").select("term", "text_key").distinct().groupBy("term").agg(F.count("*").alias("n_near"))
+    bounded = joint.join(supported, "entity").join(near, "term").where((ic > 0) & (pmi("n_near") >= threshold * ic))
+    joint = stored(bounded.select("entity", "term", "n_et", "n_e"), "pii-joint")
     candidates = joint.select("term").distinct()
     few = candidates.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS
     held = texts.select("text_key", F.explode(F.array_distinct(F.split(F.lower("text"), NOT_WORD))).alias("term"))
     held = stored(held.join(F.broadcast(candidates) if few else candidates, "term", "left_semi").distinct(), "pii-held")
     frequency = held.groupBy("term").agg(F.count("*").alias("n_t"))
-    total = float(base.select("text_key").distinct().count())
-    pmi, ic = F.ln(F.col("n_et") * total / (F.col("n_e") * F.col("n_t"))), F.ln(F.lit(total) / F.col("n_e"))
-    scored = joint.join(frequency, "term").withColumn("disclosure", pmi / ic)
+    scored = joint.join(frequency, "term").withColumn("disclosure", pmi("n_t") / ic)
     return scored.where((ic > 0) & (F.col("disclosure") >= threshold)).select("term", "entity", "disclosure"), held
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chunkgraph.llm import fingerprints, jaccard, packing, pii, substrings, tokens, warc
+from chunkgraph.llm import decontaminate, fingerprints, html_text, jaccard, packing, pii, quality, substrings, tokens, warc
 from chunkgraph.llm._common import table
 
 
@@ -27,6 +27,15 @@ def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *(count(k) for k in pii.KINDS), F.sha2(F.encode(pii.spans_string(F.col("base")), "UTF-8"), 256).alias("base_sha256"), pii.spans_string(F.col("spans")).alias("spans"))
 
 
+def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op6_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = html_text.main_text(table(spark, sf_dir, "pages"))
+    return found.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
 def op7_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substrings.deduplicate(table(spark, sf_dir, "documents")).drop("kept")
 
@@ -49,14 +58,29 @@ def op9_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"))
 
 
+def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return quality.score(docs, quality.fit(docs, table(spark, sf_dir, "labels")))
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 QUERIES = {
     "op1_warc": op1_warc,
     "op2_token_ids": op2_token_ids,
     "op3_jaccard": op3_jaccard,
     "op4_pii": op4_pii,
+    "op5_decontaminate": op5_decontaminate,
+    "op6_html_text": op6_html_text,
     "op7_substrings": op7_substrings,
     "op8_fingerprints": op8_fingerprints,
     "op9_packing": op9_packing,
+    "op10_quality": op10_quality,
+    "pipeline": pipeline,
 }
 
 ORACLE_SQL = {
