@@ -7,7 +7,6 @@ Three engines give the same labels (the smallest node of each component):
   round is written to the shared folder. For any size.
 - ``forest``: each task first reduces its edges to a spanning forest in its own union-find, then ``stars``.
 - ``local``: one union-find over compact arrays in a single task, for edge tables of a checked size.
-- ``sql``: a recursive query, for small tables and parity tests.
 """
 
 from __future__ import annotations
@@ -93,13 +92,6 @@ def connected_components(edges: DataFrame, engine: str = "forest", most_rounds:
         if clean.limit(LOCAL_EDGES + 1).count() > LOCAL_EDGES:
             raise ValueError(f"more than {LOCAL_EDGES} edges: use the stars or forest engine")
         tree = spanning_forest(clean.coalesce(1), 1 << 62)
-    elif engine == "sql":
-        clean.createOrReplaceTempView("_component_edges")
-        tree = edges.sparkSession.sql(
-            """WITH RECURSIVE e AS (SELECT a, b FROM _component_edges UNION SELECT b, a FROM _component_edges),
-               r(b, a) AS (SELECT a, a FROM e UNION SELECT e.b, r.a FROM r JOIN e ON e.a = r.b WHERE r.a < e.b)
-               SELECT min(a) AS a, b FROM r GROUP BY b HAVING min(a) < b"""
-        )
     elif engine in ("stars", "forest"):
         tree = _stars(stored(spanning_forest(clean) if engine == "forest" else clean.distinct(), "components"), most_rounds)
     else:
