@@ -55,10 +55,14 @@ def pair_accuracy(links: DataFrame, truth: DataFrame) -> DataFrame:
 def shingle_truth(docs: DataFrame, width: int = 3, min_jaccard_bp: int = 5000, most_files: int = 60) -> DataFrame:
     """a, b, jaccard_bp by shared word shingles (yardstick; shingles in more than ``most_files`` files are no evidence). ``docs``: file_id, text."""
     words = F.filter(F.split("text", r"[ \t\n]+"), lambda w: w != "")
-    sized = docs.select("file_id", words.alias("w")).where(F.size("w") >= width)
-    starts = F.when(F.size("w") >= width, F.sequence(F.lit(1), F.size("w") - width + 1))
-    grams = F.array_distinct(F.transform(starts, lambda i: F.array_join(F.slice("w", i, width), " ")))
-    sets = sized.select("file_id", grams.alias("g")).withColumn("n", F.size("g"))
+
+    def grams(w):
+        starts = F.when(F.size(w) >= width, F.sequence(F.lit(0), F.size(w) - width))
+        return F.array_distinct(F.transform(starts, lambda i: F.concat_ws(" ", *(F.get(w, i + k) for k in range(width)))))
+
+    # the words are bound to a lambda variable: a column would be inlined, and the text split again for each gram
+    sized = docs.select("file_id", F.transform(F.array(words), grams)[0].alias("g")).where("g is not null")
+    sets = sized.withColumn("n", F.size("g"))
     rows = sets.select("file_id", "n", F.explode("g").alias("g")).repartition("g")
     few = rows.groupBy("g").agg(F.count("*").alias("df")).where((F.col("df") > 1) & (F.col("df") <= most_files))
     kept = rows.join(few.select("g"), "g", "left_semi")
