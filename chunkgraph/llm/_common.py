@@ -52,3 +52,13 @@ def rows(batches: Iterable, *columns: str) -> Iterator[tuple]:
     """Rows of Arrow batches as tuples, one batch in memory at a time."""
     for batch in batches:
         yield from zip(*(batch.column(c).to_pylist() for c in columns), strict=True)
+
+
+def slices(batches: Iterable, rows: int = 512) -> Iterator:
+    """Parts of Arrow batches, so that few of their values are Python objects at a time; at the end Arrow's free memory is given back, as idle workers stay."""
+    import pyarrow as pa
+
+    for batch in batches:
+        for k in range(0, batch.num_rows, rows):
+            yield batch.slice(k, rows)
+    pa.default_memory_pool().release_unused()

@@ -6,6 +6,13 @@ import json
 from functools import lru_cache
 
 
+STOPS = ".,;:!?"
+# Fixed signs of byte-level BPE: bytes that print stand for themselves, the others in order for 256 and up.
+_PRINTED = {*range(33, 127), *range(161, 173), *range(174, 256)}
+BYTE_SIGNS = dict(zip([b for b in range(256) if b not in _PRINTED], range(256, 512), strict=False))
+SPACE_SIGN = chr(BYTE_SIGNS[32])
+
+
 class PieceEncoder:
     """Encodes whole texts; equal to ``Tokenizer.encode(text, add_special_tokens=False)``.
 
@@ -15,7 +22,7 @@ class PieceEncoder:
     """
 
     #: Encoded pieces that a worker keeps; a full cache stays as it is, and later misses are encoded batch by batch.
-    KEEP = 1_000_000
+    KEEP = 250_000
     #: Characters that are cut into pieces at once.
     CHARS = 1 << 20
 
@@ -31,7 +38,8 @@ class PieceEncoder:
         self.mark = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.by_piece = self.by_piece and len(self.mark) == 1
         self.kept: dict[str, bytes] = {}
-        (self.newline,) = self.whole(["\n"])
+        self.newline, *stops = self.whole(["\n", *STOPS])
+        self.stops = dict(zip(STOPS, stops, strict=True))
 
     def whole(self, texts: list[str]) -> list[bytes]:
         import numpy as np
@@ -41,13 +49,27 @@ class PieceEncoder:
     def _atoms(self, atoms: list[str]) -> dict[str, bytes]:
         """Ids of words: " " + word, or the bare word where it is given as a newline and the word.
 
-        Many at once on lines of their own, told apart by the id of the newline, which stays alone before them.
+        Letters with or without one stop are merged by the model itself, as nothing else splits them; other words go
+        many at once on lines of their own, told apart by the id of the newline, which stays alone before them.
         """
+        from array import array
+
         import numpy as np
 
-        out, width = {}, np.dtype(self.dtype).itemsize
-        for k in range(0, len(atoms), 2000):
-            part = atoms[k : k + 2000]
+        out, width, rest = {}, np.dtype(self.dtype).itemsize, []
+        tokenize, kind, stops = self.tokenizer.model.tokenize, "H" if width == 2 else "I", self.stops
+        for a in atoms:
+            bare = a[0] == "\n"
+            stop = stops.get(a[-1])
+            word = a[bare : len(a) - 1] if stop else a[1:] if bare else a
+            if not word.isalpha():
+                rest.append(a)
+                continue
+            shown = word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_SIGNS)
+            ids = array(kind, [t.id for t in tokenize(shown if bare else SPACE_SIGN + shown)]).tobytes()
+            out[a] = ids + stop if stop else ids
+        for k in range(0, len(rest), 2000):
+            part = rest[k : k + 2000]
             lines = "".join(a if a[0] == "\n" else "\n " + a for a in part)
             ids = np.array(self.tokenizer.encode_batch_fast([lines], add_special_tokens=False)[0].ids, self.dtype)
             cut = np.flatnonzero(ids == self.mark[0])

@@ -20,7 +20,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import input_partitions, rows
+from chunkgraph.llm._common import input_partitions, rows, slices, strings
 from chunkgraph.llm._tokenizer import default_tokenizer, encoder
 from chunkgraph.storage import open_fs, scratch
 
@@ -121,8 +121,8 @@ def write_tokens(docs: DataFrame, root: str, length: int = 2048, end_id: int = 2
         fs.create_dir(folder, recursive=True)
         encode, task, shard, name = encoder(vocabulary), TaskContext.get().partitionId(), None, ""
         end = np.array([end_id], encode.dtype).tobytes()
-        for batch in batches:
-            texts = ["" if t is None else t for t in batch.column("text").to_pylist()]
+        for batch in slices(batches):
+            texts = strings(batch.column("text"))
             for doc_id, ids in zip(batch.column("doc_id").to_pylist(), encode.encode(texts), strict=True):
                 if shard is None:
                     name = f"shard-{task:06d}-{uuid.uuid4().hex[:10]}.arrow"
