@@ -21,13 +21,13 @@ import operator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import binaries
+from chunkgraph.llm._common import binaries, slices
 
-LABELLED = 12_000
-POOL = 3000
+LABELLED = 6000
+POOL = 2000
 ROUNDS = 2
 CONFIDENT = 0.98
-WORDS = 900
+WORDS = 600
 #: Lengths in bytes of the word beginnings that count as features beside the words.
 STEMS = (4, 5, 6, 7)
 HOLD_OUT = 0.25
@@ -87,7 +87,7 @@ def sigmoid(z):
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def fit_logistic(x, y, weight, ridge: float = 1e-3, steps: int = 120):
+def fit_logistic(x, y, weight, ridge: float = 1e-3, steps: int = 80):
     """Weights and intercept of a logistic model, by accelerated gradient steps on standardised columns."""
     import numpy as np
 
@@ -131,7 +131,7 @@ def platt(scores, y, steps: int = 60):
     return theta[:-1], theta[-1]
 
 
-def choose_words(texts: list[set[bytes]], y, most: int = WORDS) -> list[bytes]:
+def choose_words(texts, y, most: int = WORDS) -> list[bytes]:
     """The features whose presence tells most about ``y`` (signed root of the likelihood ratio)."""
     import math
     from collections import Counter
@@ -186,7 +186,7 @@ def co_train(rows: list[dict], y, pool: list[dict], rounds: int = ROUNDS, confid
     train = ~held
     if min(y[train].sum(), (1 - y[train]).sum(), y[held].sum(), (1 - y[held]).sum()) < 2:
         return constant
-    words = choose_words([features(r["words"]) for r, t in zip(rows, train, strict=True) if t], y[train])
+    words = choose_words((features(r["words"]) for r, t in zip(rows, train, strict=True) if t), y[train])
     sources, langs = sorted({r["source"] for r in rows})[:200], sorted({r["lang"] for r in rows})[:50]
     own, others = Views(rows, words, sources, langs), Views(pool, words, sources, langs)
     extra = {"content": (np.zeros(0, int), np.zeros(0)), "metadata": (np.zeros(0, int), np.zeros(0))}
@@ -270,7 +270,7 @@ def examples(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, pool:
     def run(batches):
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             out = {"words": [], "measures": [], "metadata": []}
             for text in binaries(batch.column("text")):
                 words = words_of(text)
@@ -306,7 +306,7 @@ def score(docs: DataFrame, models: dict[str, dict]) -> DataFrame:
         import pyarrow as pa
 
         scorer = Scorer(shared.value)
-        for batch in batches:
+        for batch in slices(batches):
             found = [scorer.score(t, s, g) for t, s, g in zip(binaries(batch.column("text")), batch.column("source").to_pylist(), batch.column("lang").to_pylist(), strict=True)]
             good, toxic = [f["quality"] for f in found], [f["toxic"] for f in found]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(good, pa.float64()), pa.array(toxic, pa.float64()), pa.array([_kept(g, t, shared.value) for g, t in zip(good, toxic, strict=True)], pa.bool_())], ["doc_id", "p_quality", "p_toxic", "keep"])
