@@ -84,7 +84,11 @@ def test_rabin_is_a_remainder():
 
 def test_an_early_insertion_changes_few_chunks():
     data = " ".join(f"word{random.Random(4).randrange(10**6)}{k}" for k in range(3000)).encode()
-    parts = lambda d, s: {d[a:b] for a, b in zip([0, *(e := c.cuts(np.frombuffer(d, np.uint8), s))], e, strict=False)}
+
+    def parts(d, s):
+        ends = c.cuts(np.frombuffer(d, np.uint8), s)
+        return {d[a:b] for a, b in zip([0, *ends], ends, strict=False)}
+
     for method, least, most in (("two_threshold", 0.95, 1), ("basic", 0.95, 1), ("fixed", 0, 0.05)):
         spec = ChunkSpec.for_average(100, method)
         before, after = parts(data, spec), parts(b"#" + data, spec)
