@@ -24,12 +24,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from chunkgraph.llm import _words
-from chunkgraph.llm._common import binaries, restrict
+from chunkgraph.llm._common import binaries, restrict, slices
 from chunkgraph.storage import stored
 
 WINDOW = 13
 PREFIX = 4
-GROUP = 64
+GROUP = 10_000
 #: Bits of a minimizer that are compared.
 MINIMIZER_BITS = 48
 NULL_ID = -(1 << 63)
@@ -58,11 +58,13 @@ def word_digests(docs: DataFrame) -> DataFrame:
     def run(batches):
         import pyarrow as pa
 
-        for batch in batches:
-            texts = [t.split() for t in binaries(batch.column("text"))]
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id"), pa.array([len(w) for w in texts], pa.int64()), pa.array([hashlib.sha256(b" ".join(w)).digest() for w in texts], pa.binary())], ["doc_id", "n_words", "digest"]
-            )
+        for batch in slices(batches):
+            sizes, digests = [], []
+            for text in binaries(batch.column("text")):
+                words = text.split()
+                sizes.append(len(words))
+                digests.append(hashlib.sha256(b" ".join(words)).digest())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(digests, pa.binary())], ["doc_id", "n_words", "digest"])
 
     return docs.mapInArrow(run, "doc_id long, n_words long, digest binary")
 
@@ -74,13 +76,13 @@ def document_minimizers(docs: DataFrame, window: int) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             ids, lists = [], []
-            for doc_id, text in zip(batch.column("doc_id").to_pylist(), binaries(batch.column("text")), strict=True):
-                words = text.split()
-                if len(words) >= window:
+            for doc_id, h in zip(batch.column("doc_id").to_pylist(), _words.texts(batch.column("text")), strict=True):
+                if len(h) >= window:
+                    own = np.sort(_minimizers(h, window))
                     ids.append(doc_id)
-                    lists.append(np.unique(_minimizers(_words.hashes(words), window)).astype(np.int64))
+                    lists.append(own[np.append(True, own[1:] != own[:-1])].astype(np.int64))
             offsets = np.concatenate([[0], np.cumsum([len(x) for x in lists], dtype=np.int64)]).astype(np.int32)
             values = np.concatenate(lists) if lists else np.zeros(0, np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(values))], ["doc_id", "minimizers"])
@@ -98,16 +100,15 @@ def suffixes(docs: DataFrame, window: int, hot: bool) -> DataFrame:
         import numpy as np
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             out = [[], [], [], []]
             shared = batch.column("shared")
             keys, heats = shared.flatten().field("m").to_numpy(), shared.flatten().field("hot").to_numpy(zero_copy_only=False)
             bounds = (shared.offsets.to_numpy() - shared.offsets[0].as_py()).tolist()
-            for k, (doc_id, text) in enumerate(zip(batch.column("doc_id").to_pylist(), binaries(batch.column("text")), strict=True)):
-                words = text.split()
-                if len(words) < window:
+            raw = batch.column("text").cast(pa.binary())
+            for k, (doc_id, h) in enumerate(zip(batch.column("doc_id").to_pylist(), _words.texts(raw), strict=True)):
+                if len(h) < window:
                     continue
-                h = _words.hashes(words)
                 mine = keys[bounds[k] : bounds[k + 1]][heats[bounds[k] : bounds[k + 1]] == hot]
                 at = np.flatnonzero(np.isin(_minimizers(h, window).astype(np.int64), mine))
                 if len(at):
@@ -115,7 +116,7 @@ def suffixes(docs: DataFrame, window: int, hot: bool) -> DataFrame:
                     out[0].append(suffix if hot else _words.runs(h, PREFIX)[at])
                     out[1].append(suffix)
                     out[2].append(np.full(len(at), doc_id, np.int64))
-                    out[3].append(at + _tag(hashlib.sha256(b" ".join(words)).digest()))
+                    out[3].append(at + _tag(hashlib.sha256(b" ".join(raw[k].as_py().split())).digest()))
             yield pa.RecordBatch.from_arrays([pa.array((np.concatenate(x) if x else np.zeros(0)).astype(np.int64)) for x in out], ["prefix", "suffix", "doc_id", "place"])
 
     return docs.mapInArrow(run, SUFFIX_SCHEMA)
@@ -142,10 +143,10 @@ def walk(batches):
         yield pa.RecordBatch.from_arrays([pa.array(doc[keep]), pa.array(place[keep])], ["doc_id", "place"])
 
 
-def repeated_places(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def repeated_places(docs: DataFrame, window: int = WINDOW, group: int = GROUP) -> DataFrame:
     """doc_id, place (low 32 bits: word number) of every window that an earlier document also has; ``docs``: distinct texts."""
     pairs = document_minimizers(docs, window).select("doc_id", F.explode("minimizers").alias("m"))
-    counts = pairs.groupBy("m").agg(F.count("*").alias("n")).where("n > 1").select((F.col("m") + 0 * F.col("n")).alias("of"), (F.col("n") > GROUP).alias("hot"))
+    counts = pairs.groupBy("m").agg(F.count("*").alias("n")).where("n > 1").select((F.col("m") + 0 * F.col("n")).alias("of"), (F.col("n") > group).alias("hot"))
     shared = pairs.join(counts, F.col("m") == F.col("of")).groupBy("doc_id").agg(F.collect_list(F.struct("m", "hot")).alias("shared"))
     shared = stored(shared, "substring-shared")
     texts = restrict(docs, shared.select("doc_id"), "doc_id").join(shared, "doc_id")
@@ -158,7 +159,7 @@ def repeated_places(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     return marks.union(leaves.join(nodes, F.col("suffix") == F.col("node")).where("doc_id > first").select("doc_id", "place"))
 
 
-def repeated_spans(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def repeated_spans(docs: DataFrame, window: int = WINDOW, group: int = GROUP) -> DataFrame:
     """doc_id, spans: maximal runs (start, end in words) of each distinct text that earlier documents have."""
 
     def run(batches):
@@ -174,7 +175,7 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW) -> DataFrame:
             kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("tag"), pa.array(out, kind)], ["doc_id", "tag", "spans"])
 
-    marked = repeated_places(docs, window).groupBy("doc_id", F.shiftright("place", 32).alias("tag")).agg(F.collect_list("place").alias("places"))
+    marked = repeated_places(docs, window, group).groupBy("doc_id", F.shiftright("place", 32).alias("tag")).agg(F.collect_list("place").alias("places"))
     return marked.mapInArrow(run, "doc_id long, tag long, spans array<struct<start:long,end:long>>")
 
 
@@ -202,7 +203,7 @@ def remove_spans(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, digest binary, n_removed long, kept binary")
 
 
-def deduplicate(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def deduplicate(docs: DataFrame, window: int = WINDOW, group: int = GROUP) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256, kept (UTF-8, null where nothing or everything is removed)."""
     texts = _documents(docs)
     digests = stored(word_digests(texts), "substring-digests")
@@ -211,7 +212,7 @@ def deduplicate(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     judged = stored(judged, "substring-judged")
     copies = judged.groupBy("doc_id").agg(F.min("copy").alias("copy")).where("copy").select("doc_id")
     distinct = restrict(texts, copies, "doc_id", "left_anti")
-    spans = stored(repeated_spans(distinct, window), "substring-spans")
+    spans = stored(repeated_spans(distinct, window, group), "substring-spans")
     marked = restrict(distinct, spans.select("doc_id").distinct(), "doc_id").join(spans, "doc_id")
     left = remove_spans(marked).dropDuplicates(["doc_id", "digest"]).select(F.col("doc_id").alias("id"), F.col("digest").alias("of"), "n_removed", "kept")
     whole = F.col("copy") & (F.col("n_words") >= window)

@@ -43,8 +43,9 @@ def test_passages_and_copies(spark):
 
 
 def test_hot_passage_takes_the_long_prefix(spark):
-    texts = [f"a{i} b{i} " + " ".join(f"p{k}" for k in range(30)) + f" c{i}" for i in range(3 * s.GROUP)]
-    assert got(docs(spark, texts)) == brute(texts)
+    texts = [f"a{i} b{i} " + " ".join(f"p{k}" for k in range(30)) + f" c{i}" for i in range(150)]
+    found = s.deduplicate(docs(spark, texts), group=64).collect()
+    assert sorted((r.doc_id, r.n_words, r.n_removed, r.kept_sha256) for r in found) == brute(texts)
 
 
 def test_given_table(spark, small):
