@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import BROADCAST_KEYS, strings
+from chunkgraph.llm._common import BROADCAST_KEYS, slices, strings
 from chunkgraph.storage import stored
 
 Q = 10
@@ -207,7 +207,7 @@ def find_leaks(docs: DataFrame, passages: DataFrame, q: int = Q, budget: float =
             import pyarrow as pa
 
             index = PassageIndex(shared.value, q, budget)
-            for batch in batches:
+            for batch in slices(batches):
                 ids, texts = batch.column("doc_id").to_pylist(), strings(batch.column("text"))
                 part, held, first = [], 0, 0
                 for k, text in enumerate(texts):  # a few texts at a time: the arrays take 50 times their size
