@@ -6,7 +6,7 @@ scripts, styles and reader comments (by element, role, or words of class and id)
 
 The blocks that are left may still hold boilerplate of their host. The pages of a host (dealt into shards of bounded
 size where the host is large) are joined into one stream of word hashes with a separator after each block; a suffix
-array of the stream gives, for every position, the longest run that also stands on another page. Runs of ``MIN_RUN``
+array of the stream, sparse in that it holds only suffixes whose beginning is frequent, gives the runs that other pages share. Runs of ``MIN_RUN``
 words or more which at least ``MIN_PAGES`` pages and ``MIN_SHARE`` of the shard's pages have are boilerplate. A block
 that such runs cover for ``COVER`` or more is removed; other blocks are kept whole, so text is never cut inside a block.
 
@@ -23,15 +23,15 @@ import re
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import input_partitions
+from chunkgraph.llm._common import input_partitions, slices
 from chunkgraph.storage import stored
 
 MIN_RUN = 5
 MIN_PAGES = 10
 MIN_SHARE = 0.8
 COVER = 0.8
-#: Words of a host's pages that one suffix array holds.
-SHARD_WORDS = 1 << 20
+#: Bytes of html of a host's pages that go to one suffix array.
+SHARD_BYTES = 1 << 20
 
 # Elements of HTML by what they do here.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -180,27 +180,6 @@ def blocks(page: str | None) -> list[str]:
     return [t for inside, t in found if inside] if any(inside for inside, _ in found) else [t for _, t in found]
 
 
-def suffix_array(values, depth: int = 1 << 62):
-    """Positions of the suffixes of an integer array in order of at least their first ``depth`` values, by prefix doubling."""
-    import numpy as np
-
-    n = len(values)
-    rank = np.unique(values, return_inverse=True)[1].astype(np.int64)
-    k, order = 1, np.argsort(rank, kind="stable")
-    while k < n and int(rank.max()) + 1 < n:
-        second = np.full(n, -1, np.int64)
-        second[: n - k] = rank[k:]
-        key = rank * (n + 1) + second + 1
-        order = np.argsort(key, kind="stable")
-        sorted_key = key[order]
-        rank = np.empty(n, np.int64)
-        rank[order] = np.concatenate([[0], np.cumsum(sorted_key[1:] != sorted_key[:-1])])
-        k *= 2
-        if k >= depth:
-            break
-    return order
-
-
 def repeated_runs(values, page_of, min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE):
     """Mask of the positions in runs that enough distinct pages have.
 
@@ -209,12 +188,18 @@ def repeated_runs(values, page_of, min_run: int = MIN_RUN, min_pages: int = MIN_
     """
     import numpy as np
 
+    from chunkgraph.llm import _words
+
     n, pages = len(values), len(np.unique(page_of))
     covered = np.zeros(n, bool)
     if n < min_run or pages < min_pages:
         return covered
-    order = suffix_array(values, min_run)
-    order = order[order <= n - min_run]
+    # only suffixes whose first values are frequent enough can lie under such a node: the array is built of these
+    _, which, often = np.unique(_words.runs(values.astype(np.uint64), min_run), return_inverse=True, return_counts=True)
+    order = np.flatnonzero(often[which] >= min_pages)
+    if not len(order):
+        return covered
+    order = order[np.lexsort([values[order + k] for k in range(min_run - 1, -1, -1)])]
     same = np.ones(max(len(order) - 1, 0), bool)
     for k in range(min_run):
         same &= values[order[1:] + k] == values[order[:-1] + k]
@@ -235,47 +220,53 @@ def boilerplate_blocks(pages: list[list[str]], cover: float = COVER, min_run: in
 
     from chunkgraph.llm import _words
 
+    import pyarrow as pa
+
     first: dict[tuple, int] = {}
     of = [first.setdefault(tuple(p), k) for k, p in enumerate(pages)]
+    places = [(k, j) for k in sorted(set(of)) for j in range(len(pages[k]))]
     values, page_of, bounds, at = [], [], {}, 0
-    for k in sorted(set(of)):
-        for j, block in enumerate(pages[k]):
-            words = block.encode().split()
-            values += [_words.hashes(words), np.array([(k << 32) + j], np.uint64)]
-            page_of.append(np.full(len(words) + 1, k, np.int64))
-            bounds[k, j] = (at, at + len(words))
-            at += len(words) + 1
+    for (k, j), own in zip(places, _words.texts(pa.array([pages[k][j] for k, j in places], pa.string())), strict=True):
+        values += [own, np.array([(k << 32) + j], np.uint64)]
+        page_of.append(k)
+        bounds[k, j] = (at, at + len(own))
+        at += len(own) + 1
     if not values:
         return [[False] * len(p) for p in pages]
-    covered = repeated_runs(np.concatenate(values), np.concatenate(page_of), min_run, min_pages, min_share)
+    lengths = [b - a + 1 for a, b in bounds.values()]
+    covered = repeated_runs(np.concatenate(values), np.repeat(page_of, lengths), min_run, min_pages, min_share)
     sums = np.concatenate([[0], np.cumsum(covered)])
     verdict = {key: b > a and (sums[b] - sums[a]) >= cover * (b - a) and b - a >= min_run for key, (a, b) in bounds.items()}
     return [[bool(verdict[o, j]) for j in range(len(p))] for o, p in zip(of, pages, strict=True)]
 
 
 def page_blocks(pages: DataFrame) -> DataFrame:
-    """page_id, url, host, blocks, n_words."""
+    """page_id, url, host, blocks."""
 
     def run(batches):
         import pyarrow as pa
 
-        for batch in batches:
+        for batch in slices(batches):
             found = [blocks(h) for h in batch.column("html").to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), batch.column("host"), pa.array(found, pa.list_(pa.string())), pa.array([sum(len(b) for b in f) // 6 for f in found], pa.int64())], ["page_id", "url", "host", "blocks", "n_words"])
+            yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), batch.column("host"), pa.array(found, pa.list_(pa.string()))], ["page_id", "url", "host", "blocks"])
+
+    return _named(pages).mapInArrow(run, "page_id long, url string, host string, blocks array<string>")
+
 
+def _named(pages: DataFrame) -> DataFrame:
     named = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"))
     host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), r"^(?:[A-Za-z][A-Za-z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]*)", 1))
-    return named.withColumn("host", host).mapInArrow(run, "page_id long, url string, host string, blocks array<string>, n_words long")
+    return named.withColumn("host", host)
 
 
-def main_text(pages: DataFrame, shard_words: int = SHARD_WORDS) -> DataFrame:
+def main_text(pages: DataFrame, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """page_id, url, text, removed (blocks dropped as the host's boilerplate)."""
     parsed = page_blocks(pages)
-    # a host's shards: enough that each holds about shard_words words
-    sizes = parsed.groupBy("host").agg(F.sum("n_words").alias("words"))
-    shards = stored(sizes.select(F.col("host").alias("of"), F.ceil((F.col("words") + 1) / shard_words).cast("int").alias("shards")).where("shards > 1"), "html-hosts")
+    # a host's shards: enough that each holds about shard_bytes
+    sizes = _named(pages).groupBy("host").agg(F.sum(F.octet_length("html")).alias("bytes"))
+    shards = stored(sizes.select(F.col("host").alias("of"), F.ceil((F.coalesce("bytes", F.lit(0)) + 1) / shard_bytes).cast("int").alias("shards")).where("shards > 1"), "html-hosts")
     dealt = parsed.join(F.broadcast(shards) if shards.limit(100_001).count() <= 100_000 else shards, F.col("host") == F.col("of"), "left")
-    dealt = dealt.withColumn("shard", F.pmod(F.xxhash64("page_id"), F.coalesce("shards", F.lit(1)))).drop("of", "shards", "n_words")
+    dealt = dealt.withColumn("shard", F.pmod(F.xxhash64("page_id"), F.coalesce("shards", F.lit(1)))).drop("of", "shards")
     spread = dealt.repartition(input_partitions(pages, 16 << 20), "host", "shard").sortWithinPartitions("host", "shard", "page_id")
 
     def run(batches):

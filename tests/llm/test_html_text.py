@@ -20,13 +20,6 @@ def test_blocks():
     assert h.blocks("<p>cut <b") == ["cut"]
 
 
-def test_suffix_array():
-    rng = np.random.default_rng(1)
-    for n in (0, 1, 2, 50, 400):
-        x = rng.integers(0, 3, n)
-        assert h.suffix_array(x).tolist() == sorted(range(n), key=lambda i: tuple(x[i:]))
-
-
 def test_repeated_runs_against_brute_force():
     rng = np.random.default_rng(2)
     for _ in range(20):
@@ -61,7 +54,7 @@ def test_host_boilerplate(spark):
     want += [(100, ""), (101, legal), (101, legal), (102, "")]
     df = clashing(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(5))
     assert run(df) == sorted(want, key=str)
-    assert run(df, shard_words=1500) == sorted(want, key=str)
+    assert run(df, shard_bytes=8000) == sorted(want, key=str)
     assert run(spark.createDataFrame([], "page_id long, url string, html string")) == []
 
 
