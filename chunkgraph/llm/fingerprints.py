@@ -1,12 +1,14 @@
-"""Document fingerprints by consistent weighted sampling, in DataFrame functions only.
+"""Document fingerprints by consistent sampling of weighted terms, in DataFrame functions only.
 
 Terms are the 5-word shingles of a text (words are runs of characters other than ASCII white space; a shorter text is
-one term), weighted by how often they occur. Each term falls by its hash into one of ``BINS`` bins. Within a bin every
-term draws r and c from Gamma(2, 1) and b from (0, 1), all functions of its hash; with weight w it takes the level
-t = floor(ln w / r + b) and the score ln c - r (t - b + 1), and the bin keeps the lowest score's (term, level). Two
-texts keep the same in a bin with a chance equal to their generalised Jaccard similarity (sum of least weights over sum
-of greatest). A fingerprint lists its non-empty bins, each with 16 bits of what it keeps; the likeness of two is the
-share of equal ones among the bins that either fills, 1 for two empty ones.
+one term), weighted by how often they occur. Weights are whole numbers, so a term of weight w stands for the w units
+(term, 1) to (term, w): two texts share the lesser weight of units and have the greater one together, and the Jaccard
+similarity of their units is the generalised one of their terms. Every unit is hashed; the hash deals it into one of
+``BINS`` bins and orders it in its bin, and a bin keeps its least unit. The units of a heavy term fall into many bins,
+so it takes part in each by its weight. A bin that either of two texts fills has its least unit equally likely among all
+units of both, so both keep the same one with a chance equal to the generalised Jaccard similarity, whatever the
+weights. A fingerprint lists its non-empty bins, each with 16 bits of what it keeps; the likeness of two is the share of
+equal ones among the bins that either fills, 1 for two empty ones.
 
 Null text is the empty text, with the empty fingerprint. Repeated rows are treated each, ties of ``doc_id`` in the
 order of their texts' hashes, null ids first; extra columns are ignored; an empty table gives no rows; the only
@@ -33,11 +35,6 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
-def uniform(bits: Column, shift: int, width: int) -> Column:
-    """``width`` bits of a hash as a number strictly between 0 and 1."""
-    return (F.shiftrightunsigned(bits, shift).bitwiseAND(F.lit((1 << width) - 1)) + F.lit(0.5)) / F.lit(float(1 << width))
-
-
 def shingle_hashes(text: Column, width: int = SHINGLE) -> Column:
     """Sorted hashes of all shingles, repeated ones included."""
 
@@ -61,31 +58,14 @@ def weighted(sorted_hashes: Column) -> Column:
     return let(sorted_hashes, lambda s: F.when(F.size(s) > 0, of(s)).otherwise(F.array().cast("array<struct<h:bigint,w:int>>")))
 
 
-def sample(term: Column, weight: Column) -> Column:
-    """Bin (7 bits), score (24 bits) and kept (term, level) (32 bits) of a weighted term, so that order is bin, score."""
-
-    def of(draws: Column) -> Column:
-        one, two = draws["one"], draws["two"]
-        r = -F.ln(uniform(one, 0, 24) * uniform(one, 24, 24))
-        c = -F.ln(uniform(two, 0, 24) * uniform(two, 24, 24))
-        b = uniform(term, 0, 24)
-
-        def level(x: Column) -> Column:
-            t = F.when(weight == 1, F.lit(0).cast("bigint")).otherwise(F.floor(F.ln(weight) / x["r"] + x["b"]))
-            score = F.ln(c) - x["r"] * (t - x["b"] + 1)
-            key = F.greatest(F.lit(0).cast("bigint"), F.least(F.lit((1 << 24) - 1).cast("bigint"), ((score + 64) * float(1 << 17)).cast("bigint")))
-            code = F.xxhash64(term, t).bitwiseAND(F.lit(0xFFFFFFFF))
-            bin_ = F.shiftrightunsigned(two, 48).bitwiseAND(F.lit(BINS - 1).cast("bigint"))
-            return F.shiftleft(bin_, 56).bitwiseOR(F.shiftleft(key, 32)).bitwiseOR(code)
-
-        return let(F.struct(r.alias("r"), b.alias("b")), level)
-
-    return let(F.struct(F.xxhash64(term, F.lit(1)).alias("one"), F.xxhash64(term, F.lit(2)).alias("two")), of)
+def units(term: Column, weight: Column) -> Column:
+    """For each unit of a weighted term its bin (7 bits), then 56 bits that order it in the bin and name it."""
+    return F.transform(F.sequence(F.lit(1), weight), lambda i: F.shiftrightunsigned(F.xxhash64(term, i), 1))
 
 
 def signature(text: Column) -> Column:
     """array<int>: bin * 65536 + 16 bits of what the bin keeps, for each non-empty bin."""
-    drawn = F.sort_array(F.transform(weighted(shingle_hashes(text)), lambda x: sample(x["h"], x["w"])))
+    drawn = F.sort_array(F.flatten(F.transform(weighted(shingle_hashes(text)), lambda x: units(x["h"], x["w"]))))
     first = let(drawn, lambda d: F.filter(d, lambda x, i: (i == 0) | (F.shiftright(x, 56) != F.shiftright(F.get(d, i - 1), 56))))
     return F.transform(first, lambda x: (F.shiftright(x, 56) * 65536 + x.bitwiseAND(F.lit(0xFFFF))).cast("int"))
 

@@ -59,3 +59,21 @@ def test_collision_rate_is_generalised_jaccard(spark):
     assert abs(sum(errors) / len(errors)) < 0.02
     assert sum(e * e for e in errors) / len(errors) < 0.06**2
     assert hashlib.sha256(b"").hexdigest()
+
+
+def test_uneven_weights(spark):
+    rnd = random.Random(11)
+
+    def words(n):
+        return " ".join(f"w{rnd.randrange(10**9)}" for _ in range(n))
+
+    # one shared shingle of great weight beside shingles of weight 1 that only one side has, and the reverse
+    for heavy, lighter, others, shared in ((1000, 1000, 300, 0), (500, 500, 100, 0), (500, 100, 0, 0), (600, 20, 50, 300), (0, 0, 200, 200)):
+        texts = []
+        for _ in range(20):
+            word, both = f"h{rnd.randrange(10**9)} ", words(shared)
+            texts += [f"{word * (w + 4 if w else 0)}{both} {words(others)}" for w in (heavy, lighter)]
+        rows = {r.doc_id: r for r in run(docs(spark, texts))}
+        errors = [rows[i].near_next - jaccard(texts[i], texts[i + 1]) for i in range(0, len(texts), 2)]
+        assert abs(sum(errors) / len(errors)) < 0.03
+        assert sum(e * e for e in errors) / len(errors) < 0.07**2
