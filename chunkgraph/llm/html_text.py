@@ -1,14 +1,16 @@
-"""Main text of web pages: a block extractor, then host suffix arrays that drop boilerplate the mark-up does not show.
+"""Main text of web pages: a block extractor, then counts of runs by host that drop boilerplate the mark-up does not show.
 
 A page is cut into blocks at block-level tags. Blocks inside menus, headers, footers, sidebars, notices, adverts, forms,
 scripts, styles and reader comments (by element, role, or words of class and id) are left out; if the page has an
 ``article`` or ``main`` element, only what stands in one counts.
 
-The blocks that are left may still hold boilerplate of their host. The pages of a host (dealt into shards of bounded
-size where the host is large) are joined into one stream of word hashes with a separator after each block; a suffix
-array of the stream, sparse in that it holds only suffixes whose beginning is frequent, gives the runs that other pages share. Runs of ``MIN_RUN``
-words or more which at least ``MIN_PAGES`` pages and ``MIN_SHARE`` of the shard's pages have are boilerplate. A block
-that such runs cover for ``COVER`` or more is removed; other blocks are kept whole, so text is never cut inside a block.
+The blocks that are left may still hold boilerplate of their host. Runs of ``MIN_RUN`` words which at least ``MIN_PAGES``
+distinct pages and ``MIN_SHARE`` of the host's distinct pages have are boilerplate; longer ones are chains of these.
+A host's distinct pages are dealt by their text into shards of bounded size. A run with ``MIN_SHARE`` of the host's
+pages has that share in one shard at least, and what the other shards can add is bounded by their pages, so each shard
+names few candidates; these are then counted in all shards of the host and decided on the sums. The verdicts go back to
+all pages. A block that such runs cover for ``COVER`` or more is removed; other blocks are kept whole, so text is never
+cut inside a block.
 
 Null and empty html give the empty text. Rows are treated each, repeated ones too; a null url is a host of its own.
 Pages with the same html are copies, not evidence: a run counts once per distinct page text. Extra columns are
@@ -20,18 +22,20 @@ from __future__ import annotations
 import html
 import re
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import input_partitions, slices
+from chunkgraph.llm._common import BROADCAST_KEYS, input_partitions, slices
 from chunkgraph.storage import stored
 
 MIN_RUN = 5
 MIN_PAGES = 10
 MIN_SHARE = 0.8
 COVER = 0.8
-#: Bytes of html of a host's pages that go to one suffix array.
+#: Bytes of html of a host's pages that are counted in one shard.
 SHARD_BYTES = 1 << 20
+#: Pages of a shard, on average, where shards of fewer bytes would hold less.
+SHARD_PAGES = 20
 
 # Elements of HTML by what they do here.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -180,77 +184,64 @@ def blocks(page: str | None) -> list[str]:
     return [t for inside, t in found if inside] if any(inside for inside, _ in found) else [t for _, t in found]
 
 
-def repeated_runs(values, page_of, min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE):
-    """Mask of the positions in runs that enough distinct pages have.
-
-    Suffixes that share their first ``min_run`` values are neighbours in the suffix array; they are the leaves under one
-    deep node, and longer repeats are chains of such nodes.
-    """
+def counted(ids, page_of):
+    """(distinct ids, the number of distinct pages that each has, the place of each id among the distinct ones)."""
     import numpy as np
 
-    from chunkgraph.llm import _words
+    found, which = np.unique(ids, return_inverse=True)
+    width = int(page_of.max()) + 1 if len(page_of) else 1
+    return found, np.bincount(np.unique(which * width + page_of) // width, minlength=len(found)), which
+
+
+def spread_over(hot, n: int, min_run: int):
+    """Mask of the ``n`` positions that the runs which start at the marked ones cover."""
+    import numpy as np
 
-    n, pages = len(values), len(np.unique(page_of))
-    covered = np.zeros(n, bool)
-    if n < min_run or pages < min_pages:
-        return covered
-    # only suffixes whose first values are frequent enough can lie under such a node: the array is built of these
-    _, which, often = np.unique(_words.runs(values.astype(np.uint64), min_run), return_inverse=True, return_counts=True)
-    order = np.flatnonzero(often[which] >= min_pages)
-    if not len(order):
-        return covered
-    order = order[np.lexsort([values[order + k] for k in range(min_run - 1, -1, -1)])]
-    same = np.ones(max(len(order) - 1, 0), bool)
-    for k in range(min_run):
-        same &= values[order[1:] + k] == values[order[:-1] + k]
-    node = np.concatenate([[0], np.cumsum(~same)])
-    pair = np.unique(node * (int(page_of.max()) + 1) + page_of[order])
-    of_pages = np.bincount(pair // (int(page_of.max()) + 1), minlength=node[-1] + 1)
-    # no run crosses a page or a block: separators are distinct values
-    hot = order[(of_pages >= max(min_pages, min_share * pages))[node]]
     mark = np.zeros(n + 1, np.int64)
-    np.add.at(mark, hot, 1)
-    np.add.at(mark, np.minimum(hot + min_run, n), -1)
+    at = np.flatnonzero(hot)
+    np.add.at(mark, at, 1)
+    np.add.at(mark, at + min_run, -1)
     return np.cumsum(mark[:-1]) > 0
 
 
-def boilerplate_blocks(pages: list[list[str]], cover: float = COVER, min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE) -> list[list[bool]]:
-    """For each block of each page of one host whether it is boilerplate."""
+def repeated_runs(values, page_of, min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE):
+    """Mask of the positions in runs that enough distinct pages have."""
     import numpy as np
 
     from chunkgraph.llm import _words
 
+    n, pages = len(values), len(np.unique(page_of))
+    if n < min_run or pages < min_pages:
+        return np.zeros(n, bool)
+    _, often, which = counted(_words.runs(values.astype(np.uint64), min_run), page_of[: n - min_run + 1])
+    return spread_over((often >= max(min_pages, min_share * pages))[which], n, min_run)
+
+
+def runs_of(pages: list[list[str]], min_run: int = MIN_RUN):
+    """(hash of the run at each word, whether it ends in its block, page and block of each word, words of each block)."""
+    import numpy as np
     import pyarrow as pa
 
-    first: dict[tuple, int] = {}
-    of = [first.setdefault(tuple(p), k) for k, p in enumerate(pages)]
-    places = [(k, j) for k in sorted(set(of)) for j in range(len(pages[k]))]
-    values, page_of, bounds, at = [], [], {}, 0
-    for (k, j), own in zip(places, _words.texts(pa.array([pages[k][j] for k, j in places], pa.string())), strict=True):
-        values += [own, np.array([(k << 32) + j], np.uint64)]
-        page_of.append(k)
-        bounds[k, j] = (at, at + len(own))
-        at += len(own) + 1
-    if not values:
-        return [[False] * len(p) for p in pages]
-    lengths = [b - a + 1 for a, b in bounds.values()]
-    covered = repeated_runs(np.concatenate(values), np.repeat(page_of, lengths), min_run, min_pages, min_share)
-    sums = np.concatenate([[0], np.cumsum(covered)])
-    verdict = {key: b > a and (sums[b] - sums[a]) >= cover * (b - a) and b - a >= min_run for key, (a, b) in bounds.items()}
-    return [[bool(verdict[o, j]) for j in range(len(p))] for o, p in zip(of, pages, strict=True)]
-
-
-def page_blocks(pages: DataFrame) -> DataFrame:
-    """page_id, url, host, blocks."""
+    from chunkgraph.llm import _words
 
-    def run(batches):
-        import pyarrow as pa
+    own = list(_words.texts(pa.array([b for p in pages for b in p], pa.string())))
+    lengths = np.array([len(w) for w in own], np.int64)
+    block = np.repeat(np.arange(len(own)), lengths)
+    page = np.repeat(np.arange(len(pages)), [len(p) for p in pages])[block]
+    ids = _words.runs(np.concatenate(own) if own else np.zeros(0, np.uint64), min_run)
+    return ids, block[: len(ids)] == block[len(block) - len(ids) :], page, block, lengths
 
-        for batch in slices(batches):
-            found = [blocks(h) for h in batch.column("html").to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), batch.column("host"), pa.array(found, pa.list_(pa.string()))], ["page_id", "url", "host", "blocks"])
 
-    return _named(pages).mapInArrow(run, "page_id long, url string, host string, blocks array<string>")
+def boilerplate(page: list[str], hot, cover: float = COVER, min_run: int = MIN_RUN) -> list[bool]:
+    """For each block whether the host's boilerplate runs ``hot`` (sorted) cover it."""
+    import numpy as np
+
+    ids, inside, _, block, lengths = runs_of([page], min_run)
+    if not len(ids) or not len(hot):
+        return [False] * len(page)
+    at = np.minimum(np.searchsorted(hot, ids), len(hot) - 1)
+    covered = np.bincount(block, spread_over(inside & (hot[at] == ids), len(block), min_run), len(lengths))
+    return ((lengths >= min_run) & (covered >= cover * lengths)).tolist()
 
 
 def _named(pages: DataFrame) -> DataFrame:
@@ -259,33 +250,118 @@ def _named(pages: DataFrame) -> DataFrame:
     return named.withColumn("host", host)
 
 
+def distinct_pages(named: DataFrame, shards: DataFrame) -> DataFrame:
+    """host, shards, shard, digest, blocks: pages with text, each once per task at most; equal ones are in one shard."""
+
+    def run(batches):
+        from hashlib import blake2b
+
+        import pyarrow as pa
+
+        seen = set()
+        for batch in slices(batches):
+            out = {"host": [], "shards": [], "shard": [], "digest": [], "blocks": []}
+            for host, n, page in zip(*(batch.column(c).to_pylist() for c in ("host", "shards", "html")), strict=True):
+                found = blocks(page)
+                digest = blake2b("\0".join(found).encode("utf-8", "surrogatepass"), digest_size=16).digest()
+                if found and (host, digest) not in seen:
+                    seen.add((host, digest))
+                    for c, v in zip(out, (host, n, int.from_bytes(digest[:8]) % n, digest, found), strict=True):
+                        out[c].append(v)
+            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), (pa.string(), pa.int32(), pa.int32(), pa.binary(), pa.list_(pa.string())), strict=True)], list(out))
+
+    few = shards.limit(100_001).count() <= 100_000
+    dealt = named.join(F.broadcast(shards) if few else shards, F.col("host") == F.col("of"), "left")
+    return dealt.select("host", F.coalesce("shards", F.lit(1)).alias("shards"), "html").mapInArrow(run, "host string, shards int, shard int, digest binary, blocks array<string>")
+
+
+def _groups(batches, *columns: str):
+    """((host, shard), values of ``columns``, blocks of the distinct pages) of each shard; rows come in order of shard and digest."""
+    key, held, group, last = None, None, [], None
+    for batch in batches:
+        # a shard's values are those of its first row
+        wanted = [batch.column(c) for c in columns]
+        for i, (host, shard, digest, found) in enumerate(zip(*(batch.column(c).to_pylist() for c in ("host", "shard", "digest", "blocks")), strict=True)):
+            if (host, shard) != key:
+                if group:
+                    yield key, held, group
+                key, held, group, last = (host, shard), [w[i].as_py() for w in wanted], [], None
+            if digest != last:
+                group.append(found)
+                last = digest
+    if group:
+        yield key, held, group
+
+
+def _shares(batches):
+    """Of each shard the runs that may be the host's, with their pages."""
+    import math
+
+    import pyarrow as pa
+
+    for (host, _), (shards,), group in _groups(batches, "shards"):
+        ids, inside, page, _, _ = runs_of(group)
+        found, often, _ = counted(ids[inside], page[: len(ids)][inside])
+        rest = max(0, math.ceil(MIN_SHARE * len(group) - 1e-9) - 1)
+        told = often > rest
+        if shards == 1:
+            told &= often >= MIN_PAGES
+        # the first row, of no run, sums up to the host's pages and the most of them that a run has without a shard that names it
+        runs, n, over = [None, *found[told].view("int64").tolist()], [len(group), *often[told].tolist()], [rest, *(often[told] - rest).tolist()]
+        yield pa.RecordBatch.from_arrays([pa.array([host] * len(n), pa.string()), pa.array([shards] * len(n), pa.int32()), pa.array(runs, pa.int64()), pa.array(n, pa.int64()), pa.array(over, pa.int64())], ["host", "shards", "run", "n", "over"])
+
+
+def _counts(batches):
+    """Of each shard the pages of each of the host's candidates."""
+    import numpy as np
+    import pyarrow as pa
+
+    for (host, _), (runs, need), group in _groups(batches, "runs", "need"):
+        ids, inside, page, _, _ = runs_of(group)
+        wanted = np.sort(np.array(runs, np.int64).view(np.uint64))
+        here = inside & (wanted[np.minimum(np.searchsorted(wanted, ids), len(wanted) - 1)] == ids)
+        found, often, _ = counted(ids[here], page[: len(ids)][here])
+        yield pa.RecordBatch.from_arrays([pa.array([host], pa.string()), pa.array([need], pa.float64()), pa.array([found.view("int64")], pa.list_(pa.int64())), pa.array([often], pa.list_(pa.int64()))], ["host", "need", "runs", "often"])
+
+
+def host_runs(named: DataFrame, parts: int, shard_bytes: int = SHARD_BYTES) -> DataFrame:
+    """of (host), runs: the hashes of the boilerplate runs of each host that has any."""
+    sizes = named.groupBy("host").agg(F.sum(F.octet_length("html")).alias("bytes"), F.count("*").alias("pages"))
+    count = F.least(F.ceil((F.coalesce("bytes", F.lit(0)) + 1) / shard_bytes), F.floor(F.col("pages") / SHARD_PAGES)).cast("int")
+    shards = stored(sizes.select(F.col("host").alias("of"), count.alias("shards")).where("shards > 1"), "html-hosts")
+    # both passes over the pages read one exchange: with the filter that a join would put below one of them
+    spread = distinct_pages(named, shards).where("host is not null and shard is not null").repartition(parts, "host", "shard")
+    shares = spread.sortWithinPartitions("host", "shard", "digest").mapInArrow(_shares, "host string, shards int, run long, n long, over long")
+    shares = shares.groupBy("host", "run").agg(F.max("shards").alias("shards"), F.sum("n").alias("n"), F.sum("over").alias("over"))
+    of_host = lambda c: F.max(F.when(F.col("run").isNull(), F.col(c))).over(Window.partitionBy("host"))
+    shares = shares.withColumns({"need": F.greatest(F.lit(float(MIN_PAGES)), MIN_SHARE * of_host("n") - 1e-9), "most": F.col("over") + of_host("over")})
+    likely = shares.where("run is not null and most >= need")
+    lists = likely.where("shards > 1").groupBy("host", "shards", "need").agg(F.collect_list("run").alias("runs"))
+    lists = lists.select("host", F.explode(F.sequence(F.lit(0), F.col("shards") - 1)).alias("shard"), "need", "runs")
+    sums = spread.join(lists, ["host", "shard"]).sortWithinPartitions("host", "shard", "digest").mapInArrow(_counts, "host string, need double, runs array<long>, often array<long>")
+    sums = sums.select("host", "need", F.explode(F.arrays_zip("runs", "often")).alias("x")).groupBy("host", "need", F.col("x.runs").alias("run")).agg(F.sum("x.often").alias("n"))
+    decided = likely.where("shards = 1").select("host", "need", "run", "n").union(sums.select("host", "need", "run", "n")).where("n >= need")
+    return stored(decided.groupBy(F.col("host").alias("of")).agg(F.sort_array(F.collect_list("run")).alias("runs")), "html-runs")
+
+
 def main_text(pages: DataFrame, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """page_id, url, text, removed (blocks dropped as the host's boilerplate)."""
-    parsed = page_blocks(pages)
-    # a host's shards: enough that each holds about shard_bytes
-    sizes = _named(pages).groupBy("host").agg(F.sum(F.octet_length("html")).alias("bytes"))
-    shards = stored(sizes.select(F.col("host").alias("of"), F.ceil((F.coalesce("bytes", F.lit(0)) + 1) / shard_bytes).cast("int").alias("shards")).where("shards > 1"), "html-hosts")
-    dealt = parsed.join(F.broadcast(shards) if shards.limit(100_001).count() <= 100_000 else shards, F.col("host") == F.col("of"), "left")
-    dealt = dealt.withColumn("shard", F.pmod(F.xxhash64("page_id"), F.coalesce("shards", F.lit(1)))).drop("of", "shards")
-    spread = dealt.repartition(input_partitions(pages, 16 << 20), "host", "shard").sortWithinPartitions("host", "shard", "page_id")
+    named = _named(pages)
+    runs = host_runs(named, input_partitions(pages, 16 << 20), shard_bytes)
+    few = (runs.agg(F.sum(F.size("runs"))).first()[0] or 0) <= BROADCAST_KEYS
 
     def run(batches):
+        import numpy as np
         import pyarrow as pa
 
-        def finish(group):
-            verdicts = boilerplate_blocks([g[2] for g in group])
-            texts = ["\n\n".join(b for b, bad in zip(g[2], v, strict=True) if not bad) for g, v in zip(group, verdicts, strict=True)]
-            return pa.RecordBatch.from_arrays([pa.array([g[0] for g in group], pa.int64()), pa.array([g[1] for g in group], pa.string()), pa.array(texts, pa.string()), pa.array([[b for b, bad in zip(g[2], v, strict=True) if bad] for g, v in zip(group, verdicts, strict=True)], pa.list_(pa.string()))], ["page_id", "url", "text", "removed"])
-
-        key, group = None, []
-        for batch in batches:
-            for page_id, url, host, found, shard in zip(*(batch.column(c).to_pylist() for c in ("page_id", "url", "host", "blocks", "shard")), strict=True):
-                if (host, shard) != key and group:
-                    yield finish(group)
-                    group = []
-                key = (host, shard)
-                group.append((page_id, url, found or []))
-        if group:
-            yield finish(group)
-
-    return spread.mapInArrow(run, "page_id long, url string, text string, removed array<string>")
+        for batch in slices(batches):
+            texts, removed = [], []
+            for page, hot in zip(batch.column("html").to_pylist(), batch.column("runs"), strict=True):
+                found = blocks(page)
+                bad = boilerplate(found, np.sort(hot.values.to_numpy().view(np.uint64))) if found and hot.is_valid else [False] * len(found)
+                texts.append("\n\n".join(b for b, out in zip(found, bad, strict=True) if not out))
+                removed.append([b for b, out in zip(found, bad, strict=True) if out])
+            yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()), pa.array(removed, pa.list_(pa.string()))], ["page_id", "url", "text", "removed"])
+
+    judged = named.join(F.broadcast(runs) if few else runs, F.col("host") == F.col("of"), "left").select("page_id", "url", "html", "runs")
+    return judged.mapInArrow(run, "page_id long, url string, text string, removed array<string>")

@@ -69,3 +69,22 @@ def test_given_pages(spark, small):
         parts = (" ".join(html.unescape(re.sub(r"<[^>]*>", "", x)).split()) for x in re.split(r"</?p>|</?h1>", body))
         want.append((r.page_id, "\n\n".join(p for p in parts if p)))
     assert run(df) == sorted(want, key=str)
+
+
+def test_boilerplate_is_judged_over_all_shards_of_a_host(spark):
+    rnd = random.Random(8)
+    words = lambda n: " ".join(f"w{rnd.randrange(10**6)}" for _ in range(n))
+    notes = [words(12) for _ in range(3)]
+    rows, want = [], []
+    # large pages, few to a megabyte; copies of a page are no evidence
+    for host, pages, size in (("large", 40, 20_000), ("many", 100, 150), ("few", 9, 20_000)):
+        least = pages * 4 // 5
+        for i in range(pages):
+            own = words(size)
+            held = [n for n, first in zip(notes, (least - 1, least, pages), strict=True) if i < first]
+            kept = held if host == "few" else [n for n in held if n == notes[0]]
+            copies = 30 if host == "many" and i == 0 else 1
+            rows += [(len(rows) + k, f"http://{host}.example/{i}", "".join(f"<div>{p}</div>" for p in (own, *held))) for k in range(copies)]
+            want += ["\n\n".join((own, *kept))] * copies
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(7)
+    assert run(df) == run(df, shard_bytes=20_000) == sorted(enumerate(want), key=str)
