@@ -1,8 +1,8 @@
 """Personal data: patterns, and information-theoretic sanitisation of what reveals them, in DataFrame functions only.
 
 Patterns find e-mail addresses, IP addresses, payment cards and telephone numbers; these values are the protected
-entities. A term near an entity (within ``CONTEXT`` words of it) may reveal it. Over the distinct texts of the corpus,
-with n texts, n_e of them holding entity e, n_t holding term t and n_et holding t near e, the information that t gives
+entities. A term anywhere in a text that holds an entity may reveal it. Over the distinct texts of the corpus, with n
+texts, n_e of them holding entity e, n_t holding term t and n_et holding t and e (t not only as a part of e), the information that t gives
 about e is PMI = ln(n n_et / (n_e n_t)) and all there is to know is IC = ln(n / n_e). A term whose PMI reaches
 ``THRESHOLD`` of IC for some entity is disclosive: wherever it occurs it is generalised (numbers, names) or removed.
 Estimates need ``SUPPORT`` distinct texts with the pair; equal texts count once.
@@ -34,7 +34,6 @@ IP_PART = r"^0*(?:[0-9]{1,2}|1[0-9]{2}|2[0-4][0-9]|25[0-5])$"
 WORD = r"[\p{L}\p{N}]+"
 NOT_WORD = r"[^\p{L}\p{N}]+"
 
-CONTEXT = 6
 SUPPORT = 3
 THRESHOLD = 0.9
 
@@ -94,16 +93,23 @@ def spans_string(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
 
 
+def words(part: Column) -> Column:
+    """The distinct words of a string in lower case."""
+    return F.array_distinct(F.filter(F.split(F.lower(part), NOT_WORD), lambda w: w != ""))
+
+
 def near_terms(text: Column, spans: Column) -> Column:
-    """array<struct<entity, terms>>: the distinct words within ``CONTEXT`` words of each span."""
-    words = lambda part: F.filter(F.split(F.lower(part), NOT_WORD), lambda w: w != "")
+    """struct<entities, outside, inside>: distinct entities, words outside all spans and words in spans only; null without spans."""
 
-    def near(s: Column) -> Column:
-        left = F.reverse(F.slice(F.reverse(words(F.substring(text, F.lit(1), s["start"]))), 1, CONTEXT))
-        right = F.slice(words(F.substring(text, s["end"] + 1, F.length(text))), 1, CONTEXT)
-        return F.struct(F.concat_ws(":", s["kind"], F.lower(s["value"])).alias("entity"), F.array_distinct(F.concat(left, right)).alias("terms"))
+    def step(acc: Column, s: Column) -> Column:
+        between = F.substring(text, acc["at"] + 1, F.greatest(F.lit(0), s["start"] - acc["at"]))
+        return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.concat(acc["out"], F.array(between)).alias("out"))
 
-    return F.transform(spans, near)
+    zero = F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<string>)").alias("out"))
+    outside = words(F.aggregate(spans, zero, step, lambda acc: F.concat(F.array_join(acc["out"], " "), F.lit(" "), F.substring(text, acc["at"] + 1, F.length(text)))))
+    inside = words(F.array_join(F.transform(spans, lambda s: s["value"]), " "))
+    entities = F.array_distinct(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], F.lower(s["value"]))))
+    return F.when(F.size(spans) > 0, F.struct(entities.alias("entities"), outside.alias("outside"), F.array_except(inside, outside).alias("inside")))
 
 
 def disclosive_terms(texts: DataFrame, base: DataFrame, support: int = SUPPORT, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
@@ -111,17 +117,26 @@ def disclosive_terms(texts: DataFrame, base: DataFrame, support: int = SUPPORT,
 
     ``texts``: text_key, text of all documents; ``base``: text_key and near of all documents.
     """
-    each = base.where(F.size("near") > 0).select("text_key", F.explode("near").alias("x")).select("text_key", "x.entity", "x.terms").dropDuplicates()
-    pairs = stored(each.select("entity", "text_key", F.explode_outer("terms").alias("term")).distinct(), "pii-pairs")
-    supported = pairs.select("entity", "text_key").distinct().groupBy("entity").agg(F.count("*").alias("n_e")).where(F.col("n_e") >= support)
-    joint = pairs.where("term is not null").groupBy("entity", "term").agg(F.count("*").alias("n_et")).where(F.col("n_et") >= support)
-    # a term is in at least as many texts as it stands near entities in, which bounds its PMI before it is counted
+    each = base.where("near is not null").select("text_key", "near.*").dropDuplicates(["text_key"])
+    marked = lambda c, out: F.transform(c, lambda w: F.struct(w.alias("term"), F.lit(out).alias("outside")))
+    terms = stored(each.select("text_key", F.explode(F.concat(marked("outside", True), marked("inside", False))).alias("x")).select("text_key", "x.*"), "pii-pairs")
+    entities = stored(each.select("text_key", F.explode("entities").alias("entity")), "pii-entities")
     total = float(base.select("text_key").distinct().count())
     ic = F.ln(F.lit(total) / F.col("n_e"))
     pmi = lambda n_t: F.ln(F.col("n_et") * total / (F.col("n_e") * F.col(n_t)))
-    near = pairs.where("term is not null").select("term", "text_key").distinct().groupBy("term").agg(F.count("*").alias("n_near"))
-    bounded = joint.join(supported, "entity").join(near, "term").where((ic > 0) & (pmi("n_near") >= threshold * ic))
-    joint = stored(bounded.select("entity", "term", "n_et", "n_e"), "pii-joint")
+    supported = stored(entities.groupBy("entity").agg(F.count("*").alias("n_e")).where((F.col("n_e") >= support) & (ic > 0)), "pii-supported")
+    # a pair is in no more texts than its term or its entity is, and a term in at least as many as it shares with any
+    # entity: a term in more of these than this reaches the threshold with no entity of n_e texts
+    most = lambda n_e: F.pow(n_e, F.lit(threshold)) * total ** (1 - threshold) * (1 + 1e-9)
+    greatest = float(supported.agg(F.max("n_e")).first()[0] or 0)
+    rare = terms.groupBy("term").agg(F.count("*").alias("n_near")).where((F.col("n_near") >= support) & (F.col("n_near") <= most(F.lit(greatest))))
+    rare = stored(rare.select(unaligned("term").alias("term"), "n_near"), "pii-rare")
+    small = lambda keys: F.broadcast(keys) if keys.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS else keys
+    pairs = entities.join(small(supported), "entity").join(terms.join(small(rare), "term"), "text_key")
+    own = F.array_contains(F.split(F.regexp_replace("entity", "^[a-z]+:", ""), NOT_WORD), F.col("term"))
+    pairs = pairs.where((F.col("n_near") <= most(F.col("n_e"))) & (F.col("outside") | ~own))
+    joint = pairs.groupBy("entity", "term", "n_e", "n_near").agg(F.count("*").alias("n_et")).where(F.col("n_et") >= support)
+    joint = stored(joint.where(pmi("n_near") >= threshold * ic).select("entity", "term", "n_et", "n_e"), "pii-joint")
     candidates = joint.select("term").distinct()
     few = candidates.limit(BROADCAST_KEYS + 1).count() <= BROADCAST_KEYS
     held = texts.select("text_key", F.explode(F.array_distinct(F.split(F.lower("text"), NOT_WORD))).alias("term"))

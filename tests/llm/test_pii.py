@@ -65,3 +65,16 @@ def test_sanitise_keeps_rows_and_columns(spark):
     assert out.columns == df.columns and out.count() == df.count()
     assert out.where("doc_id = 0 and text is null").count() == 1
     assert pii.sanitise(docs(spark, [])).count() == 0
+
+
+def test_terms_far_from_the_entity_are_disclosive(spark):
+    filler = [f"plain text number{i} with common words only" for i in range(60)]
+    # the name heads the text and the address ends it; the words between are everywhere
+    between = " ".join(["plain text with common words only"] * 5)
+    holding = [f"Zorbax {between} {c} mail boss@corp.example" for c in "abcd"]
+    texts = [*filler, *holding, "they met Zorbax with others", "boss corp"]
+    got = {r.doc_id: r.s for r in pii.find_spans(docs(spark, texts)).withColumn("s", pii.spans_string(F.col("spans"))).collect()}
+    assert all("name:0:6" in got[i] for i in range(60, 64))
+    assert got[64] == "name:9:15"
+    # parts of the address are no terms beside it
+    assert got[65] == "" and all(got[i] == "" for i in range(60))
