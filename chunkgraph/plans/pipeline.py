@@ -29,7 +29,8 @@ class Result:
 def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashSpec | None = None, match: MatchSpec | None = None, part: PartitionSpec | None = None, partitioned: str = "auto", identical: str = "collapse") -> Result:
     """Links, clusters and report of a repository.
 
-    ``partitioned``: always, never or auto (a planner's choice); ``identical``: collapse copies to one file, or inline
+    ``partitioned``: always, never or auto (a planner's choice between ways to the same links: it partitions only where no
+    chunk passes the cap, as files that only such chunks connect are not linked otherwise); ``identical``: collapse copies to one file, or inline
     them like any other. Three things are written: chunks, edges and links; all else is lazy.
     """
     match, part = match or MatchSpec(), part or PartitionSpec()
@@ -43,7 +44,7 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
     edges = stored(graph.file_chunk_edges(used), "edges")
     planner = Planner.measure(edges, match)
     components = None
-    if partitioned == "always" or partitioned == "auto" and planner.prune:
+    if partitioned == "always" or partitioned == "auto" and planner.partitions(part):
         components = stored(partition.drop_singletons(partition.file_components(edges, planner.files, part)), "components")
         edges_in = edges.join(components.select("file_id"), "file_id", "left_semi")
         if part.stop_scope == "everywhere":

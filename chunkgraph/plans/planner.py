@@ -7,7 +7,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.config import MatchSpec, with_changes
+from chunkgraph.config import MatchSpec, PartitionSpec, with_changes
 
 #: Pair rows per edge above which posting blocks replace the self-join.
 MANY_PAIRS = 50
@@ -44,3 +44,11 @@ class Planner:
             self.decisions.append(f"posting blocks: {self.pair_rows} pair rows for {self.edges} edges, greatest degree {self.max_degree}")
         else:
             self.decisions.append(f"{self.match.strategy}: {self.pair_rows} pair rows for {self.edges} edges")
+
+    def partitions(self, part: PartitionSpec) -> bool:
+        """Whether to partition: worth it, and no chunk is beyond the cap unless such chunks are to count nowhere."""
+        cap = part.cap(self.files)
+        if self.prune and self.max_degree > cap and part.stop_scope != "everywhere":
+            self.decisions.append(f"no partition after all: a chunk is in {self.max_degree} files, beyond the cap of {cap}")
+            return False
+        return self.prune

@@ -159,3 +159,21 @@ def test_planner_takes_posting_blocks_for_hot_chunks(spark):
     cool = edges(spark, [(str(k), k, 5, 1) for k in range(30)])
     assert Planner.measure(cool, MatchSpec()).prune
     assert hot.agg(F.count("*")).first()[0] == 300
+
+
+def test_automatic_plan_keeps_links_of_heavy_chunks(spark):
+    import random
+
+    from chunkgraph.plans.pipeline import find_similar
+
+    rnd = random.Random(4)
+    line = lambda n: " ".join(f"w{rnd.randrange(10**6)}" for _ in range(n))
+    shared = line(900)
+    # a common header that is more than a quarter of each file, in all files or in most of them
+    for n_files, alone in ((3, 0), (8, 2)):
+        texts = [shared + " " + line(900) if k >= alone else line(900) for k in range(n_files)]
+        f = spark.createDataFrame([("r", k, "f", str(k), t.encode(), len(t)) for k, t in enumerate(texts)], "repo string, file_id long, folder string, name string, content binary, n_bytes long")
+        auto, never = (find_similar(f, match=MatchSpec(min_pct=25), partitioned=p) for p in ("auto", "never"))
+        assert len(rows(auto.links)) == (n_files - alone) * (n_files - alone - 1) // 2
+        assert rows(auto.links) == rows(never.links)
+        assert auto.decisions[-1].startswith("no partition after all")
