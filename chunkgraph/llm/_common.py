@@ -6,9 +6,11 @@ from collections.abc import Iterable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-#: Rows of a key list that may be broadcast; longer lists are joined by a shuffle.
-BROADCAST_KEYS = 1_000_000
+#: Rows and bytes of a table that may be broadcast; larger ones are joined by a shuffle.
+BROADCAST_ROWS = 500_000
+BROADCAST_BYTES = 32 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -31,10 +33,39 @@ def unaligned(column: str) -> Column:
     return F.concat(F.col(column), F.lit(""))
 
 
-def restrict(df: DataFrame, keys: DataFrame, on: str, how: str = "left_semi", limit: int = BROADCAST_KEYS) -> DataFrame:
-    """Semi or anti join: ``keys`` (distinct) is broadcast when it has at most ``limit`` rows, and shuffled beyond that."""
-    small = keys.limit(limit + 1).count() <= limit
-    return df.join(F.broadcast(keys) if small else keys, on, how)
+def few(table: DataFrame, rows: int = BROADCAST_ROWS, most: int = BROADCAST_BYTES) -> bool:
+    """Whether ``table`` has at most ``rows`` rows with at most ``most`` bytes; reads no more than one row beyond."""
+    size = sum((_bytes(F.col(f"`{f.name}`"), f.dataType) for f in table.schema), F.lit(0).cast("long"))
+    found = table.limit(rows + 1).agg(F.count("*").alias("rows"), F.coalesce(F.sum(size), F.lit(0)).alias("size")).first()
+    return found["rows"] <= rows and found["size"] <= most
+
+
+def _bytes(value: Column, kind: T.DataType) -> Column:
+    if isinstance(kind, T.StringType | T.BinaryType):
+        return F.coalesce(F.octet_length(value), F.lit(0)).cast("long") + 16
+    if isinstance(kind, T.ArrayType):
+        return F.coalesce(F.aggregate(value, F.lit(16).cast("long"), lambda a, x: a + _bytes(x, kind.elementType)), F.lit(16).cast("long"))
+    if isinstance(kind, T.StructType):
+        return sum((_bytes(value[f.name], f.dataType) for f in kind), F.lit(8).cast("long"))
+    return F.lit(8).cast("long")
+
+
+def bounded(table: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """``table`` as the side of a join: broadcast if its checked size allows, else as it is."""
+    return F.broadcast(table) if few(table, rows) else table
+
+
+def fresh_name(df: DataFrame, name: str) -> str:
+    """A column name that ``df`` lacks, case and all."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def restrict(df: DataFrame, keys: DataFrame, on: str, how: str = "left_semi", limit: int = BROADCAST_ROWS) -> DataFrame:
+    """Semi or anti join: ``keys`` (distinct) is broadcast when its checked size allows, and shuffled beyond that."""
+    return df.join(bounded(keys, limit), on, how)
 
 
 def binaries(column) -> list[bytes]:
@@ -55,10 +86,22 @@ def rows(batches: Iterable, *columns: str) -> Iterator[tuple]:
 
 
 def slices(batches: Iterable, rows: int = 512) -> Iterator:
-    """Parts of Arrow batches, so that few of their values are Python objects at a time; at the end Arrow's free memory is given back, as idle workers stay."""
-    import pyarrow as pa
-
+    """Parts of Arrow batches, so that few of their values are Python objects at a time; at the end free memory is given back, as idle workers stay."""
     for batch in batches:
         for k in range(0, batch.num_rows, rows):
             yield batch.slice(k, rows)
+    release()
+
+
+def release() -> None:
+    """Give free memory of Arrow and of the C library back to the system."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
     pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only glibc has it
+    if trim is not None:
+        trim(0)

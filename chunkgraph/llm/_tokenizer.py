@@ -3,28 +3,34 @@
 from __future__ import annotations
 
 import json
+import re
+from collections.abc import Iterator
 from functools import lru_cache
 
-
 STOPS = ".,;:!?"
 # Fixed signs of byte-level BPE: bytes that print stand for themselves, the others in order for 256 and up.
 _PRINTED = {*range(33, 127), *range(161, 173), *range(174, 256)}
 BYTE_SIGNS = dict(zip([b for b in range(256) if b not in _PRINTED], range(256, 512), strict=False))
 SPACE_SIGN = chr(BYTE_SIGNS[32])
+#: Before a space or a newline that a visible character follows.
+CUT = re.compile(r"(?=[ \n]\S)")
 
 
 class PieceEncoder:
     """Encodes whole texts; equal to ``Tokenizer.encode(text, add_special_tokens=False)``.
 
-    Byte-level BPE with its usual split pattern never merges across a space that a visible character follows, so a
-    text is cut there and each distinct piece is encoded once. A text in which white space runs together, or that
-    holds the text of an added token, is encoded as one. Other kinds of tokenizer always encode the text as one.
+    Byte-level BPE with its usual split pattern never merges across the place before a single white space that a visible
+    character follows, whatever stands before it. So a text is cut there and each distinct piece is encoded once. Where
+    white space is a single space or newline between visible characters, pieces are found by Arrow: a piece that begins
+    with a newline is that newline and a word, any other is a space and a word, so no two kinds share a key. A text in
+    which white space runs together, or stands at its end, is cut by the rule itself; one that holds the text of an
+    added token is encoded as one. Other kinds of tokenizer always encode the text as one.
     """
 
-    #: Encoded pieces that a worker keeps; a full cache stays as it is, and later misses are encoded batch by batch.
-    KEEP = 250_000
-    #: Characters that are cut into pieces at once.
-    CHARS = 1 << 20
+    #: Encoded pieces that a worker keeps of each kind, those that a chunk holds more than once; a full cache stays as it is.
+    KEEP = 150_000
+    #: Bytes that are cut into pieces at once.
+    CHUNK = 1 << 23
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -38,6 +44,7 @@ class PieceEncoder:
         self.mark = self.tokenizer.encode("\n", add_special_tokens=False).ids
         self.by_piece = self.by_piece and len(self.mark) == 1
         self.kept: dict[str, bytes] = {}
+        self.cut: dict[str, bytes] = {}
         self.newline, *stops = self.whole(["\n", *STOPS])
         self.stops = dict(zip(STOPS, stops, strict=True))
 
@@ -46,8 +53,8 @@ class PieceEncoder:
 
         return [np.array(x.ids, self.dtype).tobytes() for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _atoms(self, atoms: list[str]) -> dict[str, bytes]:
-        """Ids of words: " " + word, or the bare word where it is given as a newline and the word.
+    def _fresh(self, pieces: list[str]) -> dict[str, bytes]:
+        """Ids of pieces, each a newline and a word or a word that a space precedes.
 
         Letters with or without one stop are merged by the model itself, as nothing else splits them; other words go
         many at once on lines of their own, told apart by the id of the newline, which stays alone before them.
@@ -56,95 +63,114 @@ class PieceEncoder:
 
         import numpy as np
 
-        out, width, rest = {}, np.dtype(self.dtype).itemsize, []
+        out, width, rest, known = {}, np.dtype(self.dtype).itemsize, [], self.kept.get
         tokenize, kind, stops = self.tokenizer.model.tokenize, "H" if width == 2 else "I", self.stops
-        for a in atoms:
-            bare = a[0] == "\n"
-            stop = stops.get(a[-1])
-            word = a[bare : len(a) - 1] if stop else a[1:] if bare else a
+        for p in pieces:
+            stop = stops.get(p[-1])
+            stem = p[:-1] if stop else p
+            bare = p[0] == "\n"
+            word = stem[1:] if bare else stem
             if not word.isalpha():
-                rest.append(a)
+                rest.append(p)
                 continue
-            shown = word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_SIGNS)
-            ids = array(kind, [t.id for t in tokenize(shown if bare else SPACE_SIGN + shown)]).tobytes()
-            out[a] = ids + stop if stop else ids
+            ids = known(stem) or out.get(stem)
+            if ids is None:
+                shown = word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_SIGNS)
+                ids = array(kind, [t.id for t in tokenize(shown if bare else SPACE_SIGN + shown)]).tobytes()
+                if bare:
+                    ids = self.newline + ids
+                out[stem] = ids
+            if stop:
+                out[p] = ids + stop
         for k in range(0, len(rest), 2000):
             part = rest[k : k + 2000]
-            lines = "".join(a if a[0] == "\n" else "\n " + a for a in part)
+            lines = "".join(p if p[0] == "\n" else "\n " + p for p in part)
             ids = np.array(self.tokenizer.encode_batch_fast([lines], add_special_tokens=False)[0].ids, self.dtype)
-            cut = np.flatnonzero(ids == self.mark[0])
-            if len(cut) != len(part):
-                out.update(zip(part, self.whole([a[1:] if a[0] == "\n" else " " + a for a in part]), strict=True))
-                continue
-            data = ids.tobytes()
-            starts, ends = ((cut + 1) * width).tolist(), [*(cut[1:] * width).tolist(), len(data)]
-            for a, x, y in zip(part, starts, ends, strict=True):
-                out[a] = data[x:y]
-        return out
-
-    def _pieces(self, pieces: set[str]) -> dict[str, bytes]:
-        """Ids of pieces; one with newlines between visible characters from those of its words."""
-        kept, lines, odd = self.kept, [], []
-        wanted = set()
-        for p in pieces:
-            if "\n" not in p:
-                if p[-1].isspace():
-                    odd.append(p)
-                else:
-                    wanted.add(p)
+            at = np.flatnonzero(ids == self.mark[0])
+            if len(at) != len(part):
+                out.update(zip(part, self.whole([p if p[0] == "\n" else " " + p for p in part]), strict=True))
                 continue
-            words = p.split("\n")
-            if all(words) and not any(w[0].isspace() or w[-1].isspace() for w in words):
-                words[1:] = ["\n" + w for w in words[1:]]
-                wanted.update(w for w in words if w not in kept)
-                lines.append((p, words))
-            else:
-                odd.append(p)
-        out = self._atoms(list(wanted))
-        for p, words in lines:
-            out[p] = self.newline.join([out[w] if w in out else kept[w] for w in words])
-        out.update(zip(odd, self.whole([" " + p for p in odd]), strict=True))
+            data, starts = ids.tobytes(), (at * width).tolist()
+            for p, x, y in zip(part, starts, [*starts[1:], len(data)], strict=True):
+                out[p] = data[x if p[0] == "\n" else x + width : y]
         return out
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as little-endian integers of ``dtype``."""
-        if not self.by_piece:
-            return self.whole(texts)
-        out, part, held = [], [], 0
-        for text in texts:  # a few texts at a time, as their pieces take much more memory than they do
-            part.append(text)
-            held += len(text)
-            if held > self.CHARS:
-                out += self._encode(part)
-                part, held = [], 0
-        return out + self._encode(part)
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        cut = [text.split(" ") for text in texts]
-        heads, known = self.whole([p[0] for p in cut]), self.kept.get
-        found = [list(map(known, p)) for p in cut]
-        missed = {p[i] for p, ids in zip(cut, found, strict=True) if None in ids for i, x in enumerate(ids) if x is None and i}
-        # an empty piece, or one that starts with white space, means that white space runs together
-        odd = {p for p in missed if not p or p[0].isspace()}
-        fresh = self._pieces(missed - odd)
-        if len(self.kept) + len(fresh) <= self.KEEP:
-            self.kept.update(fresh)
-        out, direct = [], []
-        for i, (pieces, ids) in enumerate(zip(cut, found, strict=True)):
-            if odd and not odd.isdisjoint(pieces[1:]) or any(a in texts[i] for a in self.added):
-                direct.append(i)
-                out.append(b"")
-                continue
-            ids[0] = heads[i]
-            if None in ids:
-                ids = [fresh[pieces[k]] if x is None else x for k, x in enumerate(ids)]
-            out.append(b"".join(ids))
-        for i, ids in zip(direct, self.whole([texts[i] for i in direct]), strict=True):
-            out[i] = ids
-        return out
-
-
-@lru_cache(maxsize=4)
+    def encode(self, texts) -> Iterator[bytes]:
+        """Ids of each text (of a list, or an Arrow column) as little-endian integers of ``dtype``; null gives none."""
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        column = pc.fill_null(pa.array(texts, pa.string()) if isinstance(texts, list) else texts, "")
+        first, held = 0, 0
+        for k, n in enumerate(pc.binary_length(column).to_pylist(), 1):
+            held += n
+            if held >= self.CHUNK or k == len(column):
+                part = column.slice(first, k - first)
+                yield from self._encode(part) if self.by_piece else self.whole(part.to_pylist())
+                first, held = k, 0
+
+    def _encode(self, column) -> list[bytes]:
+        import numpy as np
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        lists = pc.split_pattern(pc.replace_substring(column, "\n", " \n"), " ")
+        bounds = lists.offsets.to_numpy().astype(np.int64)
+        coded = lists.values.dictionary_encode()
+        pieces, index = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+        heads = bounds[:-1] - bounds[0]
+        known = self.kept.get
+        found = list(map(known, pieces))
+        missed = [i for i, ids in enumerate(found) if ids is None]
+        # an empty piece, or one with more white space at its ends, means that white space runs together; none is kept
+        odd = [i for i in missed if not (w := p[1:] if (p := pieces[i])[:1] == "\n" else p) or w[0].isspace() or w[-1].isspace()]
+        direct = np.zeros(len(column), bool)
+        if odd:
+            at = np.zeros(len(pieces), bool)
+            at[odd] = True
+            at = at[index]
+            at[heads] = False
+            direct = np.add.reduceat(at, heads) > 0
+            for i in odd:
+                found[i] = b""
+        for a in self.added:
+            direct |= pc.match_substring(column, a).to_numpy(zero_copy_only=False)
+        fresh = self._fresh([pieces[i] for i in missed if found[i] is None])
+        for i in missed:
+            if found[i] is None:
+                found[i] = fresh[pieces[i]]
+        if missed and len(self.kept) < self.KEEP:
+            often = np.bincount(index, minlength=len(pieces)) > 1
+            self.kept.update((p, ids) for i in missed if often[i] and (ids := fresh.get(p := pieces[i])) is not None)
+        index = index.astype(np.int64)
+        index[heads] = len(found) + np.arange(len(heads))
+        found += self.whole(lists.values.take(pa.array(heads + bounds[0])).to_pylist())
+        joined = pa.array(found, pa.binary()).take(pa.array(index))
+        ends = np.frombuffer(joined.buffers()[1], np.int32)[joined.offset : joined.offset + len(joined) + 1]
+        data, cut = memoryview(joined.buffers()[2] or b""), ends[bounds - bounds[0]].tolist()
+        rule = set(np.flatnonzero(direct).tolist())
+        return [self._by_rule(column[k].as_py()) if k in rule else bytes(data[x:y]) for k, (x, y) in enumerate(zip(cut, cut[1:], strict=False))]
+
+    def _by_rule(self, text: str) -> bytes:
+        if any(a in text for a in self.added):
+            return self.whole([text])[0]
+        out, part = [], []
+        # a bounded number of pieces at a time
+        starts = [0]
+        for m in CUT.finditer(text):
+            if m.start() - starts[-1] >= self.CHUNK:
+                starts.append(m.start())
+        for a, b in zip(starts, [*starts[1:], len(text)], strict=True):
+            part = [p for p in CUT.split(text[a:b]) if p]
+            fresh = list({p for p in part if p not in self.cut})
+            fresh = dict(zip(fresh, self.whole(fresh), strict=True))
+            if len(self.cut) + len(fresh) <= self.KEEP:
+                self.cut.update(fresh)
+            out += [fresh.get(p) or self.cut[p] for p in part]
+        return b"".join(out)
+
+
+@lru_cache(maxsize=1)
 def encoder(path: str) -> PieceEncoder:
     """One per worker process and file."""
     return PieceEncoder(path)

@@ -17,7 +17,7 @@ import zlib
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import slices, strings
+from chunkgraph.llm._common import slices
 from chunkgraph.llm._tokenizer import default_tokenizer, encoder
 
 PACKED_SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -81,9 +81,9 @@ def pack_documents(docs: DataFrame, size: int = 2048, end_id: int = 1, tokenizer
             group, held = [], 0
             return found
 
-        for batch in slices(batches):
-            texts, found = strings(batch.column("text")), []
-            for doc_id, raw in zip(batch.column("doc_id").to_pylist(), encode.encode(texts), strict=True):
+        for batch in slices(batches, 1 << 14):
+            found = []
+            for doc_id, raw in zip(batch.column("doc_id").to_pylist(), encode.encode(batch.column("text")), strict=True):
                 ids = np.frombuffer(raw + end, encode.dtype)
                 whole = len(ids) // size * size
                 for k in range(0, whole, size):

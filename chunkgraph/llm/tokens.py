@@ -4,11 +4,13 @@ Documents are tokenized in ascending ``doc_id`` order, one shard file per contig
 stream of ids (each document followed by the end id) cut into sequences of ``length`` ids: a fixed-size-list column
 ``ids`` in the narrowest unsigned type that holds the vocabulary, and a fixed-size-list column ``mask`` of booleans
 that is false only on the padding of a shard's last sequence. Buffers are uncompressed and every batch but the last
-has ``BATCH_ROWS`` sequences, so sequence i is found by division and read from a memory map without a copy. A sidecar
-Arrow file gives each document's place; the manifest (Parquet) names the shards that count.
+has ``BATCH_ROWS`` sequences, so sequence i is found by division; its ids and its mask are views of the file's memory
+(a map of a local file, one read buffer of a batch elsewhere). A sidecar Arrow file gives each document's place; the
+manifest (Parquet) names the shards that count.
 
-Null text is the empty text (the end id alone). Repeated ids give a row each, in the order of their texts' hashes; null
-ids come first. Extra columns are ignored. An empty table gives no shard and no rows.
+Null text is the empty text (the end id alone). A very long text is encoded whole and may span many batches; a task's
+memory is bounded by it and a batch. Repeated ids give a row each, in the order of their texts' hashes; null ids come
+first. Extra columns are ignored. An empty table gives no shard and no rows.
 """
 
 from __future__ import annotations
@@ -20,7 +22,7 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import input_partitions, rows, slices, strings
+from chunkgraph.llm._common import input_partitions, rows, slices
 from chunkgraph.llm._tokenizer import default_tokenizer, encoder
 from chunkgraph.storage import open_fs, scratch
 
@@ -94,11 +96,11 @@ class Shard:
         self.docs = pa.ipc.open_file(opened(path + ".index")).read_all()
 
     def sequence(self, number: int):
-        """(ids, mask) of one sequence, the ids as a view of the file's memory."""
+        """(ids, mask) of one sequence, a NumPy and an Arrow array that are views of the file's memory."""
         batch = self.file.get_batch(number // BATCH_ROWS)
-        row = number % BATCH_ROWS
-        ids = batch.column("ids").flatten().to_numpy(zero_copy_only=True)[row * self.length : (row + 1) * self.length]
-        return ids, batch.column("mask")[row].values.to_numpy(zero_copy_only=False)
+        first = number % BATCH_ROWS * self.length
+        ids = batch.column("ids").flatten().to_numpy(zero_copy_only=True)[first : first + self.length]
+        return ids, batch.column("mask").flatten().slice(first, self.length)
 
     def blocks(self) -> Iterator:
         """The ids in order, a batch at a time, without padding."""
@@ -121,9 +123,8 @@ def write_tokens(docs: DataFrame, root: str, length: int = 2048, end_id: int = 2
         fs.create_dir(folder, recursive=True)
         encode, task, shard, name = encoder(vocabulary), TaskContext.get().partitionId(), None, ""
         end = np.array([end_id], encode.dtype).tobytes()
-        for batch in slices(batches):
-            texts = strings(batch.column("text"))
-            for doc_id, ids in zip(batch.column("doc_id").to_pylist(), encode.encode(texts), strict=True):
+        for batch in slices(batches, 1 << 14):
+            for doc_id, ids in zip(batch.column("doc_id").to_pylist(), encode.encode(batch.column("text")), strict=True):
                 if shard is None:
                     name = f"shard-{task:06d}-{uuid.uuid4().hex[:10]}.arrow"
                     shard = ShardWriter(fs, f"{folder}/{name}", encode.dtype, length)
