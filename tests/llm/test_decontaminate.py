@@ -63,3 +63,64 @@ def test_edge_tables(spark):
     assert d.find_leaks(one, table(spark, [])).count() == 0
     assert d.find_leaks(docs(spark, []), table(spark, ["abc def ghi jkl"])).count() == 0
     assert d.remove_leaking(docs(spark, ["abc def ghi jkl mno", "clean"], [None, 1]), table(spark, ["def ghi jkl"])).count() == 1
+
+
+def test_equals_full_alignment_where_grams_repeat():
+    """Ruled lines, periods and stock phrases, with every q-gram counted as too frequent, or some, or none."""
+    rnd = random.Random(8)
+    unit = lambda: rnd.choice(["-", "ab", "- ", "xyz", "=", "the cat sat on "]) * rnd.randrange(2, 40)
+    items = [(i, "".join(unit() for _ in range(rnd.randrange(1, 4)))[: rnd.randrange(12, 160)]) for i in range(30)]
+    texts = []
+    for _ in range(20):
+        base = list(rnd.choice(items)[1])
+        for _ in range(rnd.randrange(0, 9)):
+            k = rnd.randrange(len(base) + 1)
+            base[k : k + rnd.randrange(2)] = rnd.choice(["", "q", "-"])
+        texts.append(unit() + "".join(base) + unit())
+    want = {(t, i): distance(p, x) for t, x in enumerate(texts) for i, p in items if distance(p, x) <= d.allowed_edits(len(p))}
+    for often in (0, 3, 1000):
+        index = d.PassageIndex(items, often=often)
+        found = {(t, i): (e, x, y) for t, i, x, y, e, _ in index.search(texts)}
+        assert {key: v[0] for key, v in found.items()} == want
+        assert all(distance(dict(items)[i], texts[t][x:y]) == e for (t, i), (e, x, y) in found.items())
+    assert want
+
+
+def test_hits_in_slices_and_texts_in_parts(monkeypatch):
+    rnd = random.Random(9)
+    word = lambda n: "".join(rnd.choice("abcd ") for _ in range(n))
+    items = [(i, word(rnd.randrange(30, 90))) for i in range(20)]
+    texts = [word(400) + items[k][1] + word(700) + items[k + 1][1][:-2] + word(5) for k in range(0, 18, 2)]
+    index = d.PassageIndex(items)
+    want = [(t, i, e) for t, i, _, _, e, _ in index.search(texts)]
+    assert len(want) >= 18
+    for name, value in (("HITS", 7), ("PART_CHARS", 300), ("WIDE", 4)):
+        monkeypatch.setattr(d, name, value)
+        assert [(t, i, e) for t, i, _, _, e, _ in index.search(texts)] == want
+
+
+def test_alignment_stays_in_its_band():
+    pattern, text = d.points("abcdefghij" * 3), d.points("zzzz" + "abcdefghij" * 3 + "abcdefghij" * 3)
+    assert d.best_alignment(pattern, text, 2, 4, 4) == (0, 4, 34)
+    assert d.best_alignment(pattern, text, 2, 13, 15) == (0, 14, 44)
+    assert d.best_alignment(pattern, text, 2, 6, 11) is None
+
+
+def test_ruled_lines_stay_cheap():
+    """100,000 dashes against 200 passages that each hold a ruled line, and 200 of dashes alone."""
+    import resource
+    import time
+
+    rnd = random.Random(10)
+    word = lambda n: "".join(rnd.choice("abcdefgh ") for _ in range(n))
+    items = [(i, word(60) + "-" * 40 + word(60)) for i in range(200)] + [(200 + i, "-" * (40 + i)) for i in range(200)]
+    index = d.PassageIndex(items)
+    before, began = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss, time.process_time()
+    found = {i for _, i, _, _, e, _ in index.search(["-" * 100_000]) if e == 0}
+    assert found == set(range(200, 400))
+    assert time.process_time() - began < 30 and resource.getrusage(resource.RUSAGE_SELF).ru_maxrss - before < 300 << 10
+
+
+def test_kept_columns_may_have_any_name(spark):
+    df = docs(spark, ["abc def ghi jkl mno", "clean"]).selectExpr("*", "1 as _leak", "2 as leak", "3 as LEAK_", "4 as item_id")
+    assert [r.doc_id for r in d.remove_leaking(df, table(spark, ["def ghi jkl"])).collect()] == [1]
