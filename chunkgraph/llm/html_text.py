@@ -25,7 +25,7 @@ import re
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import BROADCAST_KEYS, input_partitions, slices
+from chunkgraph.llm._common import bounded, input_partitions, slices
 from chunkgraph.storage import stored
 
 MIN_RUN = 5
@@ -348,7 +348,6 @@ def main_text(pages: DataFrame, shard_bytes: int = SHARD_BYTES) -> DataFrame:
     """page_id, url, text, removed (blocks dropped as the host's boilerplate)."""
     named = _named(pages)
     runs = host_runs(named, input_partitions(pages, 16 << 20), shard_bytes)
-    few = (runs.agg(F.sum(F.size("runs"))).first()[0] or 0) <= BROADCAST_KEYS
 
     def run(batches):
         import numpy as np
@@ -363,5 +362,5 @@ def main_text(pages: DataFrame, shard_bytes: int = SHARD_BYTES) -> DataFrame:
                 removed.append([b for b, out in zip(found, bad, strict=True) if out])
             yield pa.RecordBatch.from_arrays([batch.column("page_id"), batch.column("url"), pa.array(texts, pa.string()), pa.array(removed, pa.list_(pa.string()))], ["page_id", "url", "text", "removed"])
 
-    judged = named.join(F.broadcast(runs) if few else runs, F.col("host") == F.col("of"), "left").select("page_id", "url", "html", "runs")
+    judged = named.join(bounded(runs), F.col("host") == F.col("of"), "left").select("page_id", "url", "html", "runs")
     return judged.mapInArrow(run, "page_id long, url string, text string, removed array<string>")

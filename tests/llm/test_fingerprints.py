@@ -77,3 +77,20 @@ def test_uneven_weights(spark):
         errors = [rows[i].near_next - jaccard(texts[i], texts[i + 1]) for i in range(0, len(texts), 2)]
         assert abs(sum(errors) / len(errors)) < 0.03
         assert sum(e * e for e in errors) / len(errors) < 0.07**2
+
+
+def test_order_of_any_ids(spark, monkeypatch):
+    """Ids far from all others, at the ends of 64 bits, and missing ones; no range holds most of the rows."""
+    monkeypatch.setattr(f, "BUCKET_ROWS", 8)
+    for extra in ([], [-(1 << 63)], [-(1 << 63), (1 << 63) - 1, (1 << 63) - 2], [None, None, 1 << 62]):
+        ids = [*range(1000, 1600), *extra]
+        texts = [f"text {k} of {i}" for k, i in enumerate(ids)]
+        df = docs(spark, texts, ids)
+        got = {r.text: r.edited for r in f.fingerprints(df.repartition(3)).collect()}
+        tie = {r.text: r.h for r in df.select("text", F.xxhash64("text", f.signature(F.col("text"))).alias("h")).collect()}
+        order = sorted(zip(ids, texts, strict=True), key=lambda x: (x[0] is not None, x[0] or 0, tie[x[1]]))
+        for k, (_, t) in enumerate(order):
+            half, following = len(t) // 2, order[(k + 1) % len(order)][1]
+            assert got[t] == t[: len(t) - half] + following[:half]
+        firsts, cuts = f.id_ranges(df, 8)
+        assert firsts.count() > 600 / 8 / 4 and len(cuts) <= 3
