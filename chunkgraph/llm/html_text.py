@@ -1,20 +1,24 @@
-"""Main text of web pages: a block extractor, then counts of runs by host that drop boilerplate the mark-up does not show.
+"""Main text of web pages: a block extractor, then a suffix array of each host that drops boilerplate the mark-up does not show.
 
 A page is cut into blocks at block-level tags. Blocks inside menus, headers, footers, sidebars, notices, adverts, forms,
-scripts, styles and reader comments (by element, role, or words of class and id) are left out; if the page has an
-``article`` or ``main`` element, only what stands in one counts.
-
-The blocks that are left may still hold boilerplate of their host. Runs of ``MIN_RUN`` words which at least ``MIN_PAGES``
-distinct pages and ``MIN_SHARE`` of the host's distinct pages have are boilerplate; longer ones are chains of these.
-A host's distinct pages are dealt by their text into shards of bounded size. A run with ``MIN_SHARE`` of the host's
-pages has that share in one shard at least, and what the other shards can add is bounded by their pages, so each shard
-names few candidates; these are then counted in all shards of the host and decided on the sums. The verdicts go back to
-all pages. A block that such runs cover for ``COVER`` or more is removed; other blocks are kept whole, so text is never
-cut inside a block.
+scripts, styles and reader comments (by element, role, or words of class and id) are left out. Words that also name
+subjects (share, related, header and the like) count only as the whole name or in a known compound, and only of
+elements that hold others. If the page's ``article`` or ``main`` elements hold most of the text that is left, only
+what stands in them counts; a teaser beside the body does not hide it.
+
+The blocks that are left may still hold boilerplate of their host. The token streams of a host's distinct pages are
+concatenated and their suffixes sorted; suffixes that share ``MIN_RUN`` words or more with their neighbours are the
+substrings that repeat, and those which at least ``MIN_PAGES`` distinct pages and ``MIN_SHARE`` of the host's distinct
+pages have are boilerplate; longer ones are chains of these. A host's distinct pages are dealt by their text into shards
+of bounded size, each with an array of its own. A substring with ``MIN_SHARE`` of the host's pages has that share in one
+shard at least, and what the other shards can add is bounded by their pages, so each shard names few candidates; these
+are then counted in all shards of the host and decided on the sums, whatever the size of the shards. The verdicts go
+back to all pages. A block that such substrings cover for ``COVER`` or more is removed; other blocks are kept whole, so
+text is never cut inside a block.
 
 Null and empty html give the empty text. Rows are treated each, repeated ones too; a null url is a host of its own.
-Pages with the same html are copies, not evidence: a run counts once per distinct page text. Extra columns are
-ignored; an empty table gives no rows.
+Pages with the same text are copies, not evidence: a substring counts once per distinct page text. A very long page is
+one row and one shard's part in memory. Extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -46,9 +50,19 @@ BLOCK = frozenset(
 ) | OUTSIDE
 CLOSED_BY = {"p": BLOCK, "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "tr": frozenset(["tr"]), "td": frozenset(["td", "th", "tr"]), "th": frozenset(["td", "th", "tr"])}
 ROLES = frozenset("navigation banner contentinfo complementary search form menu menubar dialog alert alertdialog".split())
+#: Elements that hold other elements; names with a second meaning count on these only.
+HOLDERS = frozenset("div section ul ol dl table iframe ins center figure details span".split())
+# Names that tell what is not the article, as a part of a class or id between hyphens, underscores and spaces.
 UNWANTED = re.compile(
-    r"(?:^|[\s_-])(?:ads?|adverts?|advertisement|advertising|sponsor(?:ed)?|promo(?:tion)?|banner|sidebar|side-bar|cookies?|consent|gdpr|notice|newsletter|subscribe|popup|modal|overlay|"
-    r"nav|navbar|navigation|menu|breadcrumbs?|pagination|pager|footer|header|masthead|topbar|toolbar|comments?|comment-list|disqus|replies|respond|related|recommended|share|sharing|social|widget|login|signup|skip-link)(?:$|[\s_-])",
+    r"(?:^|[\s_-])(?:ads?|adverts?|advertisements?|advertising|sponsored|sidebar|side-bar|cookies?|gdpr|newsletter|popup|nav|navbar|navigation|breadcrumbs?|pagination|masthead|topbar|comments|disqus|skip-link)(?:$|[\s_-])",
+    re.I,
+)
+# Names with a second meaning: the whole name, or one of the usual compounds.
+DOUBTFUL = re.compile(
+    r"(?:^|\s)(?:(?:site|page|main|top|global)[_-](?:header|footer|menu|banner|notice|nav)|(?:share|sharing|social)(?:[_-](?:buttons?|links?|bar|icons?|box|tools|widget))?"
+    r"|(?:related|recommended)(?:[_-](?:posts?|articles?|links?|content|stories|items?|news|reading))?|(?:user|reader|post|article)[_-](?:comments?|replies)|comment(?:[_-](?:\d+|list|form|body|section|thread|area|box))?"
+    r"|replies|respond|promo(?:tion)?(?:[_-](?:box|banner|block))?|banner|consent(?:[_-]\w+)*|(?:legal|privacy|site)?[_-]?notice|subscribe(?:[_-](?:box|form|block))?|modal|overlay|menu(?:[_-]\w+)*|pager|footer|header|toolbar"
+    r"|widget(?:[_-]\w+)*|login(?:[_-](?:form|box))?|signup(?:[_-](?:form|box))?|sponsor)(?:$|\s)",
     re.I,
 )
 SPACE = re.compile(r"\s+")
@@ -68,7 +82,10 @@ def unwanted(tag: str, attributes: str) -> bool:
     if tag in ("article", "main", "body", "html"):
         return False
     names = f"{held.get('class', '')} {held.get('id', '')}"
-    return bool(names.strip()) and bool(UNWANTED.search(html.unescape(names)))
+    if not names.strip():
+        return False
+    names = html.unescape(names)
+    return bool(UNWANTED.search(names)) or tag in HOLDERS and bool(DOUBTFUL.search(names))
 
 
 class _Scan:
@@ -181,16 +198,25 @@ class _Scan:
 def blocks(page: str | None) -> list[str]:
     """Text blocks of a page, in page order."""
     found = _Scan(page).out if page else []
-    return [t for inside, t in found if inside] if any(inside for inside, _ in found) else [t for _, t in found]
+    own = [t for inside, t in found if inside]
+    # an article element that holds less than half as much as what stands beside it is a teaser, not the article
+    return own if own and 3 * sum(map(len, own)) >= sum(len(t) for _, t in found) else [t for _, t in found]
 
 
-def counted(ids, page_of):
-    """(distinct ids, the number of distinct pages that each has, the place of each id among the distinct ones)."""
+def repeated(words, starts, page, min_run: int = MIN_RUN):
+    """(first place of each substring of ``min_run`` words, the number of distinct pages that have it, its number at each of ``starts``), by a suffix array."""
     import numpy as np
 
-    found, which = np.unique(ids, return_inverse=True)
-    width = int(page_of.max()) + 1 if len(page_of) else 1
-    return found, np.bincount(np.unique(which * width + page_of) // width, minlength=len(found)), which
+    from chunkgraph.llm.substrings import suffix_array
+
+    order, common = suffix_array(np.zeros(len(starts), np.int64), words, starts, min_run, 1)
+    new = common < min_run
+    node = np.cumsum(new) - 1
+    which = np.empty(len(order), np.int64)
+    which[order] = node
+    width = int(page.max()) + 1 if len(page) else 1
+    often = np.bincount(np.unique(which * width + page) // width, minlength=int(new.sum()))
+    return starts[order[new]], often, which
 
 
 def spread_over(hot, n: int, min_run: int):
@@ -205,20 +231,18 @@ def spread_over(hot, n: int, min_run: int):
 
 
 def repeated_runs(values, page_of, min_run: int = MIN_RUN, min_pages: int = MIN_PAGES, min_share: float = MIN_SHARE):
-    """Mask of the positions in runs that enough distinct pages have."""
+    """Mask of the positions in substrings that enough distinct pages have."""
     import numpy as np
 
-    from chunkgraph.llm import _words
-
     n, pages = len(values), len(np.unique(page_of))
     if n < min_run or pages < min_pages:
         return np.zeros(n, bool)
-    _, often, which = counted(_words.runs(values.astype(np.uint64), min_run), page_of[: n - min_run + 1])
+    _, often, which = repeated(values.astype(np.uint64), np.arange(n - min_run + 1), page_of[: n - min_run + 1], min_run)
     return spread_over((often >= max(min_pages, min_share * pages))[which], n, min_run)
 
 
 def runs_of(pages: list[list[str]], min_run: int = MIN_RUN):
-    """(hash of the run at each word, whether it ends in its block, page and block of each word, words of each block)."""
+    """(hash of the run at each word, whether it ends in its block, page and block of each word, words of each block, the words)."""
     import numpy as np
     import pyarrow as pa
 
@@ -228,15 +252,16 @@ def runs_of(pages: list[list[str]], min_run: int = MIN_RUN):
     lengths = np.array([len(w) for w in own], np.int64)
     block = np.repeat(np.arange(len(own)), lengths)
     page = np.repeat(np.arange(len(pages)), [len(p) for p in pages])[block]
-    ids = _words.runs(np.concatenate(own) if own else np.zeros(0, np.uint64), min_run)
-    return ids, block[: len(ids)] == block[len(block) - len(ids) :], page, block, lengths
+    stream = np.concatenate(own) if own else np.zeros(0, np.uint64)
+    ids = _words.runs(stream, min_run)
+    return ids, block[: len(ids)] == block[len(block) - len(ids) :], page, block, lengths, stream
 
 
 def boilerplate(page: list[str], hot, cover: float = COVER, min_run: int = MIN_RUN) -> list[bool]:
     """For each block whether the host's boilerplate runs ``hot`` (sorted) cover it."""
     import numpy as np
 
-    ids, inside, _, block, lengths = runs_of([page], min_run)
+    ids, inside, _, block, lengths, _ = runs_of([page], min_run)
     if not len(ids) or not len(hot):
         return [False] * len(page)
     at = np.minimum(np.searchsorted(hot, ids), len(hot) - 1)
@@ -294,14 +319,16 @@ def _groups(batches, *columns: str):
 
 
 def _shares(batches):
-    """Of each shard the runs that may be the host's, with their pages."""
+    """Of each shard the substrings that may be the host's, with their pages."""
     import math
 
+    import numpy as np
     import pyarrow as pa
 
     for (host, _), (shards,), group in _groups(batches, "shards"):
-        ids, inside, page, _, _ = runs_of(group)
-        found, often, _ = counted(ids[inside], page[: len(ids)][inside])
+        ids, inside, page, _, _, stream = runs_of(group)
+        at, often, _ = repeated(stream, np.flatnonzero(inside), page[: len(ids)][inside])
+        found = ids[at]
         rest = max(0, math.ceil(MIN_SHARE * len(group) - 1e-9) - 1)
         told = often > rest
         if shards == 1:
@@ -317,10 +344,11 @@ def _counts(batches):
     import pyarrow as pa
 
     for (host, _), (runs, need), group in _groups(batches, "runs", "need"):
-        ids, inside, page, _, _ = runs_of(group)
+        ids, inside, page, _, _, stream = runs_of(group)
         wanted = np.sort(np.array(runs, np.int64).view(np.uint64))
         here = inside & (wanted[np.minimum(np.searchsorted(wanted, ids), len(wanted) - 1)] == ids)
-        found, often, _ = counted(ids[here], page[: len(ids)][here])
+        at, often, _ = repeated(stream, np.flatnonzero(here), page[: len(ids)][here])
+        found = ids[at]
         yield pa.RecordBatch.from_arrays([pa.array([host], pa.string()), pa.array([need], pa.float64()), pa.array([found.view("int64")], pa.list_(pa.int64())), pa.array([often], pa.list_(pa.int64()))], ["host", "need", "runs", "often"])
 
 

@@ -88,3 +88,17 @@ def test_boilerplate_is_judged_over_all_shards_of_a_host(spark):
             want += ["\n\n".join((own, *kept))] * copies
     df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(7)
     assert run(df) == run(df, shard_bytes=20_000) == sorted(enumerate(want), key=str)
+
+
+def test_names_that_also_are_subjects():
+    """What the text is about does not make it an advert or a menu; the usual containers still go."""
+    assert h.blocks("<article><p class='share price'>shares rose</p><div class='related-work'>others <i class=header>did</i> it</div><section id=notice-of-motion>moved</section></article>") == ["shares rose", "others did it", "moved"]
+    for name in ("related-posts", "share-buttons", "social", "comment-list", "reader-comments", "ad", "top-ad", "cookie-bar", "site-footer", "menu", "sidebar left", "newsletter-box", "comments"):
+        assert h.blocks(f"<article><p>own</p><div class='x {name} y'>no</div><div id='{name}'>no</div></article>") == ["own"], name
+
+
+def test_a_teaser_does_not_hide_the_body():
+    body = "the body of the page stands in a plain element " * 4
+    assert h.blocks(f"<body><article><h2>Another story</h2></article><div>{body}</div></body>") == ["Another story", body.strip()]
+    assert h.blocks(f"<body><article>{body}</article><div>Another story</div></body>") == [body.strip()]
+    assert h.blocks(f"<body><div><p>{body}</p><p>{body}</p></div></body>") == [body.strip()] * 2
