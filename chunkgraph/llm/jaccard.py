@@ -19,8 +19,9 @@ linked with nothing. Two documents are linked when intersection * 100 >= THRESHO
    hash order; sets with a common beginning share its nodes). The tree is walked once: overlap counted at a node
    serves all sets below it, and a subtree is left when the remaining lengths can no longer reach the bound.
 
-Shingles are compared by 64-bit hashes. Rows with the same id are one node. Null ids are one node each, linked as any
-other and reported as null. Null text has the empty set. Extra columns are ignored; an empty table gives no rows.
+Shingles are compared by 64-bit hashes. Rows with the same id are one node; ids may be any 64-bit numbers. A row without
+id is no node: its set is counted, it is linked with nothing and its component is null. Null text has the empty set; a
+very long text is one row, its shingles 8 bytes each in memory. Extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -41,7 +42,6 @@ LOW = 0.27
 LIST_BITS = 48
 #: Sets in one prefix tree.
 TREE_SETS = 256
-NULL_ID = -(1 << 63)
 
 
 def shingle_set(words, width: int = SHINGLE):
@@ -245,9 +245,13 @@ def probe_centres(pairs: DataFrame, docs: DataFrame, threshold: int = THRESHOLD)
     return dealt_sets(pairs, docs, threshold).mapInArrow(run, "a long, b long, linked boolean, overlap long, outside array<long>")
 
 
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+
+
 def jaccard_links(docs: DataFrame, threshold: int = THRESHOLD) -> tuple[DataFrame, DataFrame]:
     """(doc_id, n, rep of every document; a, b, overlap: links that connect all classes that any links connect)."""
-    texts = docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(NULL_ID)).alias("doc_id"), F.col("text").cast("string").alias("text"))
+    texts = _texts(docs).where("doc_id is not null")
     narrow = stored(document_sets(texts, "none", threshold).select("doc_id", "set_key", "n", "m"), "jaccard-sets")
     classes = narrow.where("n > 0").groupBy("set_key").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     copied = classes.where("copies > 1").select(F.concat("set_key", F.lit(b"").cast("binary")).alias("of"), F.col("rep").alias("least"))
@@ -277,9 +281,9 @@ def jaccard_links(docs: DataFrame, threshold: int = THRESHOLD) -> tuple[DataFram
 
     # a list's centre is the class whose elements are in most classes (in a group of edited copies, their source);
     # each class is probed against the best centre of its lists
-    centres = lists.groupBy("e").agg(F.max(F.struct("fame", (-F.col("rep")).alias("minus"))).alias("c")).select((F.col("e") + 0 * F.col("c.fame")).alias("of"), "c")
+    centres = lists.groupBy("e").agg(F.max(F.struct("fame", F.bitwise_not("rep").alias("minus"))).alias("c")).select((F.col("e") + 0 * F.col("c.fame")).alias("of"), "c")
     best = lists.join(centres, F.col("e") == F.col("of")).groupBy("rep").agg(F.max("c").alias("c"))
-    star = stored(best.select((-F.col("c.minus")).alias("a"), F.col("rep").alias("b")), "jaccard-star")
+    star = stored(best.select(F.bitwise_not("c.minus").alias("a"), F.col("rep").alias("b")), "jaccard-star")
     probed = stored(probe_centres(star, texts, threshold), "jaccard-probed")
     first = probed.where("linked").select("a", "b", "overlap")
     component = connected_components(first.where("a <> b").select("a", "b"))
@@ -321,5 +325,6 @@ def jaccard_components(docs: DataFrame, threshold: int = THRESHOLD) -> DataFrame
     edges = links.select("a", "b").union(members.where("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b")))
     roots = connected_components(edges).select(F.col("node").alias("of"), "component")
     out = members.join(roots, F.col("doc_id") == F.col("of"), "left")
-    show = lambda c: F.when(c != NULL_ID, c)
-    return out.select(show(F.col("doc_id")).alias("doc_id"), F.col("n").cast("long").alias("n_shingles"), show(F.coalesce("component", "doc_id")).alias("component_id"))
+    found = out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
+    nameless = document_sets(_texts(docs).where("doc_id is null"), "none", threshold)
+    return found.union(nameless.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.col("doc_id").alias("component_id")))

@@ -85,3 +85,12 @@ def test_tree_finds_what_pairs_find():
         for p in sets[::5]:
             want = {(k, len(np.intersect1d(p, s))) for k, s in enumerate(sets) if j.linked(len(np.intersect1d(p, s)), len(p), len(s), t)}
             assert set(j.PrefixTree(list(range(len(sets))), sets).search(p, t, block=3)) == want
+
+
+def test_any_ids_and_rows_without_id(spark):
+    """A row without id equals others but connects nothing; the least 64-bit number is an id as any other."""
+    least, texts = -(1 << 63), [f"w{k} " * 3 + " ".join(f"v{k}{i}" for i in range(9)) for k in range(3)]
+    rows = [(texts[0], 5), (texts[0], None), (texts[1], None), (texts[1], 6), (texts[2], least), (texts[2], 7), (None, None)]
+    found = j.jaccard_components(docs(spark, [t for t, _ in rows], [i for _, i in rows])).collect()
+    size = len(sets_of(texts)[0])
+    assert sorted(((r.doc_id, r.n_shingles, r.component_id) for r in found), key=str) == sorted([(5, size, 5), (None, size, None), (None, size, None), (6, size, 6), (least, size, least), (7, size, least), (None, 0, None)], key=str)
