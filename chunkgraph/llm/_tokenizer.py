@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import os
 import re
 from collections.abc import Iterator
 from functools import lru_cache
@@ -28,13 +29,14 @@ class PieceEncoder:
     """
 
     #: Encoded pieces that a worker keeps of each kind, those that a chunk holds more than once; a full cache stays as it is.
-    KEEP = 150_000
+    KEEP = 100_000
     #: Bytes that are cut into pieces at once.
-    CHUNK = 1 << 23
+    CHUNK = 1 << 22
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel parts
         self.tokenizer = Tokenizer.from_file(path)
         form = json.loads(self.tokenizer.to_str())
         split = form.get("pre_tokenizer") or {}
