@@ -40,7 +40,7 @@ class UnionFind:
         return True
 
 
-def spanning_forest(edges: DataFrame, limit: int = 2_000_000) -> DataFrame:
+def spanning_forest(edges: DataFrame, limit: int = 500_000) -> DataFrame:
     """Edges (node, smallest node of its tree within the task); a union-find is emptied when it holds ``limit`` nodes."""
 
     def run(batches):
