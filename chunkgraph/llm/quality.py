@@ -20,6 +20,7 @@ by ``score`` and kept by ``keep_good``; an empty table gives no rows.
 from __future__ import annotations
 
 import operator
+import uuid
 import zlib
 
 from pyspark.sql import DataFrame
@@ -438,17 +439,27 @@ def _kept(good: float, toxic: float, models: dict[str, dict]) -> bool:
 
 def keep_good(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
     """The kept rows of ``docs``, all columns."""
-    shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, **options))
+    shared, name = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, **options)), uuid.uuid4().hex
     names = docs.columns
     text = lambda c: F.coalesce(F.col(c).cast("string"), F.lit("")) if c in names else F.lit("")
     length = F.expr("try_cast(n_chars as bigint)") if "n_chars" in names else F.lit(None).cast("long")
 
-    @F.pandas_udf("boolean")
+    @F.arrow_udf("boolean")
     def judge(texts, sources, langs, lengths):
-        import pandas as pd
+        import pyarrow as pa
 
-        scorer = Scorer(shared.value)
-        found = (scorer.score(row_of(t.encode("utf-8", "surrogatepass"), s, g, None if pd.isna(n) else int(n))) for t, s, g, n in zip(texts, sources, langs, lengths, strict=True))
-        return pd.Series([_kept(f["quality"], f["toxic"], shared.value) for f in found], dtype=bool)
+        found = map(held_scorer(name, shared.value).score, map(row_of, binaries(texts), sources.to_pylist(), langs.to_pylist(), lengths.to_pylist()))
+        return pa.array([_kept(f["quality"], f["toxic"], shared.value) for f in found], pa.bool_())
 
     return docs.where(judge(text("text"), text("source"), text("lang"), length))
+
+
+_HELD: dict[str, Scorer] = {}
+
+
+def held_scorer(name: str, models: dict[str, dict]) -> Scorer:
+    """The scorer of a fit, built once per worker; only the last one is kept."""
+    if name not in _HELD:
+        _HELD.clear()
+        _HELD[name] = Scorer(models)
+    return _HELD[name]
