@@ -5,7 +5,8 @@ Three engines give the same labels (the smallest node of each component):
 - ``stars``: every round first links each node's larger neighbours to its smallest one, then its smaller neighbours to
   its smallest one; labels stop moving after a number of rounds that grows with the logarithm of the diameter. Each
   round is written to the shared folder. For any size.
-- ``forest``: each task first reduces its edges to a spanning forest in its own union-find, then ``stars``.
+- ``forest``: each task first reduces its edges to a spanning forest in its own union-find; what is left is joined by one
+  task if it is at most ``FOREST_EDGES``, else by ``stars``.
 - ``local``: one union-find over compact arrays in a single task, for edge tables of a checked size.
 """
 
@@ -17,6 +18,7 @@ from pyspark.sql import functions as F
 from chunkgraph.storage import stored
 
 LOCAL_EDGES = 5_000_000
+FOREST_EDGES = 300_000
 
 
 class UnionFind:
@@ -93,7 +95,11 @@ def connected_components(edges: DataFrame, engine: str = "forest", most_rounds:
             raise ValueError(f"more than {LOCAL_EDGES} edges: use the stars or forest engine")
         tree = spanning_forest(clean.coalesce(1), 1 << 62)
     elif engine in ("stars", "forest"):
-        tree = _stars(stored(spanning_forest(clean) if engine == "forest" else clean.distinct(), "components"), most_rounds)
+        tree = stored(spanning_forest(clean) if engine == "forest" else clean.distinct(), "components")
+        if engine == "forest" and tree.limit(FOREST_EDGES + 1).count() <= FOREST_EDGES:
+            tree = spanning_forest(tree.coalesce(1), 1 << 62)
+        else:
+            tree = _stars(tree, most_rounds)
     else:
         raise ValueError(f"unknown engine {engine}")
     labelled = tree.select(F.col("b").alias("node"), F.col("a").alias("component")).union(tree.select(F.col("a").alias("node"), F.col("a").alias("component")))

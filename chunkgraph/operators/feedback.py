@@ -36,21 +36,20 @@ def pairs_without(edges: DataFrame, stop: DataFrame, spec: MatchSpec) -> DataFra
     return similar_pairs(without(edges, stop), payload_bytes(edges, stop), spec)
 
 
-def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec, least_files: int = 3, most_rounds: int = 4) -> tuple[DataFrame, DataFrame]:
-    """(links, ignored chunks) after marking suggested templates until no new ones turn up."""
+def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec, least_files: int = 3) -> tuple[DataFrame, DataFrame]:
+    """(links, ignored chunks) after marking suggested templates until no new ones turn up; each round ignores more chunks, so it ends."""
     links, sizes = stored(similar_pairs(edges, files, spec), "links"), files
     stop = edges.select("digest").limit(0)
-    for _ in range(most_rounds):
+    while True:
         members = stored(cluster_links(links), "members")
         marked = suggest_templates(cluster_report(members, links, sizes), least_files)
         found = template_chunks(marked, members, edges).select("digest").join(stop, "digest", "left_anti").distinct()
         found = stored(found, "stop")
         if not found.limit(1).count():
-            break
+            return links, stop
         stop = stored(stop.union(found), "stop")
         sizes = stored(payload_bytes(edges, stop), "payload")
         links = stored(pairs_without(edges, stop, spec), "links")
-    return links, stop
 
 
 def template_effect(before: DataFrame, after: DataFrame) -> DataFrame:
@@ -104,6 +103,38 @@ def overlap_matrix(links: DataFrame, files: DataFrame, by: str = "folder") -> Da
     return joined.groupBy(F.least("g_a", "g_b").alias("group_a"), F.greatest("g_a", "g_b").alias("group_b")).agg(F.count("*").alias("n_links"), F.sum("shared_bytes").cast("long").alias("shared_bytes"))
 
 
+def covered_bytes(x, y, run: int) -> int:
+    """Bytes of ``x`` in runs of ``run`` bytes that ``y`` has too: windows that agree in two hashes are compared byte by byte."""
+    import numpy as np
+
+    if min(len(x), len(y)) < run:
+        return 0
+
+    def windows(v):
+        # doubling: the hash of a window from those of its halves
+        out, width, done, power = None, 1, 0, v.astype(np.uint64) + np.uint64(1)
+        n = len(v) - run + 1
+        while True:
+            if run & width:
+                part = power[done : done + n]
+                out = part.copy() if out is None else out * np.uint64(0x9E3779B97F4A7C15) ^ part
+                done += width
+            if done == run:
+                return out
+            power = (power[:-width] * np.uint64(0xD1342543DE82EF95)) ^ (power[width:] >> np.uint64(31)) ^ power[width:]
+            width *= 2
+
+    hx, hy = windows(x), windows(y)
+    order = np.argsort(hy, kind="stable")
+    at = np.minimum(np.searchsorted(hy[order], hx), len(hy) - 1)
+    hit = np.flatnonzero(hy[order][at] == hx)
+    same = (np.lib.stride_tricks.sliding_window_view(x, run)[hit] == np.lib.stride_tricks.sliding_window_view(y, run)[order[at[hit]]]).all(1) if len(hit) else np.zeros(0, bool)
+    mark = np.zeros(len(x) + 1, np.int64)
+    np.add.at(mark, hit[same], 1)
+    np.add.at(mark, hit[same] + run, -1)
+    return int((np.cumsum(mark[:-1]) > 0).sum())
+
+
 def verify_pairs(links: DataFrame, files: DataFrame, min_run: int = 32) -> DataFrame:
     """a, b, common_bytes: bytes of a covered by runs of at least ``min_run`` bytes that b also has (exact)."""
     ids = links.select(F.explode(F.array("a", "b")).alias("file_id")).distinct()
@@ -112,18 +143,13 @@ def verify_pairs(links: DataFrame, files: DataFrame, min_run: int = 32) -> DataF
     pairs = links.select("a", "b", "shared_bytes").join(of("a"), "a").join(of("b"), "b")
 
     def run(batches):
+        import numpy as np
         import pyarrow as pa
 
         for batch in batches:
             out = []
-            for x, y in zip(batch.column("c_a").to_pylist(), batch.column("c_b").to_pylist(), strict=True):
-                grams = {y[i : i + min_run] for i in range(len(y) - min_run + 1)}
-                end = covered = 0
-                for i in range(len(x) - min_run + 1):
-                    if x[i : i + min_run] in grams:
-                        covered += i + min_run - max(end, i)
-                        end = i + min_run
-                out.append(covered)
+            for x, y in zip(batch.column("c_a"), batch.column("c_b"), strict=True):
+                out.append(covered_bytes(*(np.frombuffer(v.as_buffer(), np.uint8) if v.is_valid and len(v.as_buffer()) else np.zeros(0, np.uint8) for v in (x, y)), min_run))
             yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), batch.column("shared_bytes"), pa.array(out, pa.int64())], ["a", "b", "shared_bytes", "common_bytes"])
 
     return pairs.mapInArrow(run, "a long, b long, shared_bytes long, common_bytes long")

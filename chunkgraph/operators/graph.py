@@ -9,8 +9,8 @@ EMPTY_DIGEST = "d41d8cd98f00b204e9800998ecf8427e"
 
 
 def file_chunk_edges(chunks: DataFrame) -> DataFrame:
-    """digest, file_id, len, mult. Dealt by digest before folding, so degrees and pairs need no second exchange."""
-    return chunks.repartition("digest").groupBy("digest", "file_id").agg(F.max("len").alias("len"), F.count("*").alias("mult"))
+    """digest, file_id, len, mult. Folded before the exchange, and dealt by both keys, so a chunk in all files is in no one task."""
+    return chunks.groupBy("digest", "file_id").agg(F.max("len").alias("len"), F.count("*").alias("mult"))
 
 
 def chunk_vertices(edges: DataFrame) -> DataFrame:
@@ -36,9 +36,8 @@ def without(edges: DataFrame, stop: DataFrame, most_broadcast: int = 1_000_000)
 
 def linkable(edges: DataFrame) -> DataFrame:
     """Edges of chunks that at least two files have; the others can link nothing."""
-    from pyspark.sql import Window
-
-    return edges.withColumn("degree", F.count("*").over(Window.partitionBy("digest"))).where("degree > 1").drop("degree")
+    shared = edges.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1").select(F.col("digest").alias("of"))
+    return edges.join(shared, F.col("digest") == F.col("of"), "left_semi")
 
 
 def content_digests(chunks: DataFrame, files: DataFrame | None = None) -> DataFrame:

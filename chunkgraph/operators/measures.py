@@ -9,6 +9,8 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chunkgraph.storage import stored
+
 
 def chunk_stats(chunks: DataFrame) -> DataFrame:
     """chunks, total_bytes, mean_bp (mean length in hundredths), distinct_chunks."""
@@ -52,23 +54,39 @@ def pair_accuracy(links: DataFrame, truth: DataFrame) -> DataFrame:
     return out.withColumns({"precision_bp": share("false_positives"), "recall_bp": share("false_negatives")})
 
 
-def shingle_truth(docs: DataFrame, width: int = 3, min_jaccard_bp: int = 5000, most_files: int = 60) -> DataFrame:
-    """a, b, jaccard_bp by shared word shingles (yardstick; shingles in more than ``most_files`` files are no evidence). ``docs``: file_id, text."""
+def shingle_truth(docs: DataFrame, width: int = 3, min_jaccard_bp: int = 5000) -> DataFrame:
+    """a, b, jaccard_bp by shared word shingles (the yardstick; no shingle is left out). ``docs``: file_id, text.
+
+    Files with equal sets are one class. Two classes that are similar enough share a shingle among the rarest of each
+    (a set of n leaves room for n less the least overlap), so only these are joined, and what joins is compared in full.
+    """
     words = F.filter(F.split("text", r"[ \t\n]+"), lambda w: w != "")
 
     def grams(w):
         starts = F.when(F.size(w) >= width, F.sequence(F.lit(0), F.size(w) - width))
-        return F.array_distinct(F.transform(starts, lambda i: F.concat_ws(" ", *(F.get(w, i + k) for k in range(width)))))
+        return F.sort_array(F.array_distinct(F.transform(starts, lambda i: F.concat_ws(" ", *(F.get(w, i + k) for k in range(width))))))
 
     # the words are bound to a lambda variable: a column would be inlined, and the text split again for each gram
     sized = docs.select("file_id", F.transform(F.array(words), grams)[0].alias("g")).where("g is not null")
-    sets = sized.withColumn("n", F.size("g"))
-    rows = sets.select("file_id", "n", F.explode("g").alias("g")).repartition("g")
-    few = rows.groupBy("g").agg(F.count("*").alias("df")).where((F.col("df") > 1) & (F.col("df") <= most_files))
-    kept = rows.join(few.select("g"), "g", "left_semi")
-    other = kept.select("g", F.col("file_id").alias("b"), F.col("n").alias("n_b"))
-    pairs = kept.select("g", F.col("file_id").alias("a"), F.col("n").alias("n_a")).join(other, "g").where("a < b").groupBy("a", "b", "n_a", "n_b").agg(F.count("*").alias("o"))
-    return pairs.select("a", "b", F.floor(F.col("o") * 10000 / (F.col("n_a") + F.col("n_b") - F.col("o"))).cast("long").alias("jaccard_bp")).where(F.col("jaccard_bp") >= min_jaccard_bp)
+    sized = stored(sized.withColumn("key", F.sha2(F.array_join("g", "\n"), 256)), "truth-sets")
+    classes = sized.groupBy("key").agg(F.min("file_id").alias("rep"))
+    members = stored(sized.select("file_id", "key").join(classes, "key").select("file_id", "rep"), "truth-classes")
+    sets = sized.join(members.where("file_id = rep").select("file_id"), "file_id", "left_semi").select(F.col("file_id").alias("rep"), "g", F.size("g").alias("n"))
+    rows = sets.select("rep", "n", F.explode("g").alias("g"))
+    often = rows.groupBy("g").agg(F.count("*").alias("df")).select(F.col("g").alias("of"), "df")
+    ranked = rows.join(often, F.col("g") == F.col("of")).groupBy("rep", "n").agg(F.sort_array(F.collect_list(F.struct("df", "g"))).alias("x"))
+    first = F.col("n") - F.ceil(F.col("n") * min_jaccard_bp / 10000) + 1
+    heads = ranked.select("rep", "n", F.explode(F.slice("x", F.lit(1), first.cast("int"))).alias("x")).where("x.df > 1").select("rep", "n", F.col("x.g").alias("g"))
+    other = heads.select("g", F.col("rep").alias("rep_b"), F.col("n").alias("n_b"))
+    near = (F.col("rep") < F.col("rep_b")) & (F.least("n", "n_b") * 10000 >= F.greatest("n", "n_b") * min_jaccard_bp)
+    pairs = heads.join(other, "g").where(near).select("rep", "rep_b").distinct()
+    of = lambda side: sets.select(F.col("rep").alias(side), F.col("g").alias(f"g_{side}"))
+    shared = F.size(F.array_intersect("g_rep", "g_rep_b"))
+    scored = pairs.join(of("rep"), "rep").join(of("rep_b"), "rep_b").select("rep", "rep_b", F.floor(shared * 10000 / (F.size("g_rep") + F.size("g_rep_b") - shared)).cast("long").alias("jaccard_bp")).where(F.col("jaccard_bp") >= min_jaccard_bp)
+    of_class = lambda side: members.select(F.col("rep").alias(f"r_{side}"), F.col("file_id").alias(side))
+    across = scored.select(F.col("rep").alias("r_x"), F.col("rep_b").alias("r_y"), "jaccard_bp").join(of_class("x"), "r_x").join(of_class("y"), "r_y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "jaccard_bp")
+    within = of_class("x").join(of_class("y"), F.col("r_x") == F.col("r_y")).where("x < y").select(F.col("x").alias("a"), F.col("y").alias("b"), F.lit(10000).cast("long").alias("jaccard_bp"))
+    return across.union(within)
 
 
 def edit_survival(before: DataFrame, after: DataFrame) -> DataFrame:
@@ -99,11 +117,18 @@ class StageTimer:
 
 
 def peak_memory(spark) -> dict[str, int]:
-    """Peak execution memory by executor, as the status store has it; empty where that is off."""
-    try:
-        rows = spark.sparkContext._jsc.sc().statusStore().executorList(True)
-        return {rows.apply(k).id(): rows.apply(k).memoryUsed() for k in range(rows.size())}
-    except Exception as reason:  # the store is an internal interface
-        if "Py4J" not in type(reason).__name__:
-            raise
-        return {}
+    """Greatest bytes of execution memory, on and off the heap, that each executor has held, as the status store has them."""
+    rows, out = spark.sparkContext._jsc.sc().statusStore().executorList(False), {}
+    for k in range(rows.size()):
+        peak = rows.apply(k).peakMemoryMetrics()
+        if peak.isDefined():
+            out[rows.apply(k).id()] = sum(peak.get().getMetricValue(name) for name in ("OnHeapExecutionMemory", "OffHeapExecutionMemory"))
+    return out
+
+
+def collision_table(chunks: DataFrame, widths: tuple[int, ...] = (16, 24, 32, 64, 128)) -> DataFrame:
+    """bits, distinct_chunks, expected (millionths of colliding pairs) for the run's own number of different chunks, and the digests that are left when cut to ``bits``."""
+    cut = chunks.select(F.hex("digest").alias("h")).distinct().select("h", F.explode(F.array(*map(F.lit, widths))).alias("bits"))
+    found = cut.groupBy("bits").agg(F.count("*").alias("distinct_chunks"), F.countDistinct(F.expr("substring(h, 1, bits div 4)")).alias("distinct_digests"))
+    n = F.col("distinct_chunks").cast("double")
+    return found.select("bits", "distinct_chunks", "distinct_digests", F.floor(n * (n - 1) / 2 / F.pow(F.lit(2.0), "bits") * 1e6).cast("long").alias("expected_millionths"))

@@ -11,6 +11,8 @@ from chunkgraph.operators.graph import heavy_chunks, without
 from chunkgraph.storage import stored
 
 MODES = ("sort", "bucket", "global")
+#: Files of a chunk beyond which its chain is salted, and chains that it then has.
+HOT_FILES, SALTS = 100_000, 256
 
 
 def sort_by_digest(chunks: DataFrame, mode: str = "sort", partitions: int | None = None) -> DataFrame:
@@ -25,15 +27,26 @@ def sort_by_digest(chunks: DataFrame, mode: str = "sort", partitions: int | None
     raise ValueError(f"mode must be one of {MODES}")
 
 
-def union_edges(edges: DataFrame, shape: str = "chain") -> DataFrame:
+def union_edges(edges: DataFrame, shape: str = "chain", hot: int = HOT_FILES, salts: int = SALTS) -> DataFrame:
     """a, b: per chunk, edges that connect all its files; chunk vertices never appear.
 
-    ``chain`` links each file to the one before it (constant state), ``star`` to the smallest.
+    ``chain`` links each file to the one before it (constant state), ``star`` to the smallest. A chunk in more than
+    ``hot`` files has ``salts`` chains, and their first files a chain of their own, so no task orders all its files.
     """
-    held = edges.select("digest", "file_id").distinct() if shape == "star" else edges.select("digest", "file_id")
-    w = Window.partitionBy("digest").orderBy("file_id")
-    other = F.lag("file_id").over(w) if shape == "chain" else F.min("file_id").over(Window.partitionBy("digest"))
-    return held.select(other.alias("a"), F.col("file_id").alias("b")).where("a is not null and a < b")
+    held = edges.select("digest", "file_id")
+    least = edges.groupBy("digest").agg(F.min("file_id").alias("m"), F.count("*").alias("n"))
+    if shape == "star":
+        others = least.where("n > 1").select(F.col("digest").alias("of"), "m")
+        return held.join(others, F.col("digest") == F.col("of")).where("file_id > m").select(F.col("m").alias("a"), F.col("file_id").alias("b")).distinct()
+    # at most edges / hot rows
+    heavy = stored(least.where(F.col("n") > hot).select("digest"), "hot-chunks")
+    chained = lambda rows, *keys: rows.select(F.lag("file_id").over(Window.partitionBy(*keys).orderBy("file_id")).alias("a"), F.col("file_id").alias("b"))
+    out = chained(without(held, heavy), "digest")
+    if heavy.limit(1).count():
+        salted = held.join(F.broadcast(heavy) if heavy.limit(1_000_001).count() <= 1_000_000 else heavy, "digest", "left_semi").withColumn("salt", F.pmod(F.xxhash64("file_id"), F.lit(salts)))
+        heads = salted.groupBy("digest", "salt").agg(F.min("file_id").alias("file_id"))
+        out = out.union(chained(salted, "digest", "salt")).union(chained(heads, "digest"))
+    return out.where("a is not null and a < b")
 
 
 def file_components(edges: DataFrame, n_files: int, spec: PartitionSpec | None = None) -> DataFrame:
@@ -76,6 +89,6 @@ def assign_bins(components: DataFrame, edges: DataFrame, spec: PartitionSpec | N
     spec = spec or PartitionSpec()
     kept = drop_singletons(components) if spec.drop_singletons else components
     if spec.packer is None:
-        return kept.withColumn("bin_id", F.dense_rank().over(Window.orderBy("component")) - 1)
+        return kept.withColumn("bin_id", F.col("component"))
     bins = pack_components(component_sizes(kept, edges).select("component", "weight"), spec.bin_capacity, spec.packer)
     return kept.join(stored(bins, "bins"), "component").select("file_id", "component", "bin_id")

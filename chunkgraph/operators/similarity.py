@@ -28,49 +28,65 @@ def shared_chunks(edges: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
 def posting_pairs(edges: DataFrame, block: int = POSTING_BLOCK) -> DataFrame:
     """The same pairs from posting lists instead of a self-join.
 
-    A list is cut into blocks of files; every two blocks of a chunk are one row, so no row holds more than two blocks
+    A list is dealt by hash of the file into blocks of about ``block`` files (its length is an aggregate that is joined
+    back, so no task ranks a whole list); every two blocks of a chunk are one row, so no row holds more than two blocks
     and a hot chunk's pairs are dealt over many tasks.
     """
-    from pyspark.sql import Window
-
-    ranked = edges.withColumn("_k", ((F.row_number().over(Window.partitionBy("digest").orderBy("file_id")) - 1) / block).cast("int"))
-    lists = ranked.groupBy("digest", "_k").agg(F.max("len").alias("len"), F.sort_array(F.collect_list(F.struct("file_id", "mult"))).alias("files"))
+    sizes = edges.groupBy("digest").agg(F.count("*").alias("d")).where("d > 1").select(F.col("digest").alias("of"), F.ceil(F.col("d") / block).cast("int").alias("blocks"))
+    dealt = edges.join(sizes, F.col("digest") == F.col("of")).withColumn("_k", F.pmod(F.xxhash64("file_id"), F.col("blocks")).cast("int"))
+    lists = dealt.groupBy("digest", "_k").agg(F.max("len").alias("len"), F.collect_list(F.struct("file_id", "mult")).alias("files"))
     other = lists.select("digest", F.col("_k").alias("_m"), F.col("files").alias("others"))
     blocks = lists.join(other, "digest").where("_k <= _m")
-    flat = blocks.select("digest", "len", F.explode("files").alias("x"), "others").select("digest", "len", F.col("x.file_id").alias("a"), F.col("x.mult").alias("mult"), F.explode("others").alias("y"))
-    return flat.select("digest", "len", "a", "mult", F.col("y.file_id").alias("b"), F.col("y.mult").alias("mult_b")).where("a < b")
+    flat = blocks.select("digest", "len", "_k", "_m", F.explode("files").alias("x"), "others").select("digest", "len", "_k", "_m", "x", F.explode("others").alias("y"))
+    # within a block each pair turns up twice, between two blocks once
+    once = flat.where("_k < _m or x.file_id < y.file_id").withColumn("first", F.col("x.file_id") < F.col("y.file_id"))
+    side = lambda a, b, c: F.when(F.col("first"), F.col(f"{a}.{c}")).otherwise(F.col(f"{b}.{c}"))
+    return once.select("digest", "len", side("x", "y", "file_id").alias("a"), side("x", "y", "mult").alias("mult"), side("y", "x", "file_id").alias("b"), side("y", "x", "mult").alias("mult_b"))
+
+
+def base_of(n_a: Column, n_b: Column, basis: str) -> Column:
+    """The length that a share is taken of; ``both`` gives the smaller of the two shares."""
+    return {"smaller": F.least(n_a, n_b), "larger": F.greatest(n_a, n_b), "both": F.greatest(n_a, n_b), "first": n_a, "mean": F.floor((n_a + n_b) / 2)}[basis]
 
 
 def percent(shared: Column, n_a: Column, n_b: Column, basis: str) -> Column:
-    """Basis points of the chosen length; ``both`` gives the smaller of the two shares."""
-    denominator = {"smaller": F.least(n_a, n_b), "larger": F.greatest(n_a, n_b), "both": F.greatest(n_a, n_b), "first": n_a, "mean": F.floor((n_a + n_b) / 2)}[basis]
-    return F.when(denominator > 0, F.floor(shared * 10000 / denominator)).otherwise(0).cast("long")
+    """Basis points of the chosen length, rounded down."""
+    base = base_of(n_a, n_b, basis)
+    return F.when(base > 0, F.floor(shared * 10000 / base)).otherwise(0).cast("long")
 
 
-def similar_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
-    """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds. ``files``: file_id, n_bytes."""
-    spec = spec or MatchSpec()
-    # a file that is too short can never reach the byte threshold
-    if spec.min_shared_bytes is not None and (spec.combine == "all" or spec.min_pct is None):
-        long_enough = F.col("n_bytes") >= spec.min_shared_bytes if spec.inclusive else F.col("n_bytes") > spec.min_shared_bytes
-        files = files.where(long_enough)
-        edges = edges.join(files.select("file_id"), "file_id", "left_semi")
-    shared = shared_chunks(edges, spec)
-    size = files.select("file_id", "n_bytes")
-    sized = shared.join(size.select(F.col("file_id").alias("a"), F.col("n_bytes").alias("n_a")), "a").join(size.select(F.col("file_id").alias("b"), F.col("n_bytes").alias("n_b")), "b")
-    scored = sized.withColumn("pct_bp", percent(F.col("shared_bytes"), F.col("n_a"), F.col("n_b"), spec.pct_basis))
+def thresholds(shared: DataFrame, files: DataFrame, spec: MatchSpec) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds, which are compared without rounding."""
+    size = lambda side: files.select(F.col("file_id").alias(side), F.col("n_bytes").alias(f"n_{side}"))
+    scored = shared.join(size("a"), "a").join(size("b"), "b")
     beyond = (lambda x, t: x >= t) if spec.inclusive else (lambda x, t: x > t)
     tests = []
     if spec.min_shared_bytes is not None:
         tests.append(beyond(F.col("shared_bytes"), spec.min_shared_bytes))
     if spec.min_pct is not None:
-        tests.append(beyond(F.col("pct_bp"), round(spec.min_pct * 100)))
+        base = base_of(F.col("n_a"), F.col("n_b"), spec.pct_basis)
+        tests.append((base > 0) & beyond(F.col("shared_bytes") * 1_000_000, F.lit(round(spec.min_pct * 10_000)) * base))
     if tests:
         keep = tests[0]
         for t in tests[1:]:
             keep = keep & t if spec.combine == "all" else keep | t
         scored = scored.where(keep)
-    return scored.select("a", "b", "shared_bytes", "shared_chunks", "pct_bp")
+    return scored.select("a", "b", "shared_bytes", "shared_chunks", percent(F.col("shared_bytes"), F.col("n_a"), F.col("n_b"), spec.pct_basis).alias("pct_bp"))
+
+
+def long_enough(edges: DataFrame, files: DataFrame, spec: MatchSpec) -> tuple[DataFrame, DataFrame]:
+    """``edges`` and ``files`` without the files that are too short to ever reach the byte threshold."""
+    if spec.min_shared_bytes is None or not (spec.combine == "all" or spec.min_pct is None):
+        return edges, files
+    files = files.where(F.col("n_bytes") >= spec.min_shared_bytes if spec.inclusive else F.col("n_bytes") > spec.min_shared_bytes)
+    return edges.join(files.select("file_id"), "file_id", "left_semi"), files
+
+
+def similar_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds. ``files``: file_id, n_bytes."""
+    spec = spec or MatchSpec()
+    edges, files = long_enough(edges, files, spec)
+    return thresholds(shared_chunks(edges, spec), files, spec)
 
 
 def expand_links_to_copies(links: DataFrame, digests: DataFrame) -> DataFrame:

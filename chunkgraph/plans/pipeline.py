@@ -4,15 +4,19 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from chunkgraph.config import ChunkSpec, HashSpec, MatchSpec, PartitionSpec
-from chunkgraph.operators import clusters, graph, partition, similarity
+from chunkgraph.operators import clusters, graph, packing, partition, similarity
 from chunkgraph.operators.chunk_table import chunk_files
 from chunkgraph.plans.planner import Planner
+from chunkgraph.operators.measures import StageTimer
 from chunkgraph.storage import stored
 
+#: Pair rows that a task makes of a component at once.
+PAIR_ROWS = 1 << 20
+
 
 @dataclass
 class Result:
@@ -24,6 +28,7 @@ class Result:
     members: DataFrame
     report: DataFrame
     decisions: list[str]
+    seconds: dict[str, float]
 
 
 def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashSpec | None = None, match: MatchSpec | None = None, part: PartitionSpec | None = None, partitioned: str = "auto", identical: str = "collapse") -> Result:
@@ -34,48 +39,115 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
     them like any other. Three things are written: chunks, edges and links; all else is lazy.
     """
     match, part = match or MatchSpec(), part or PartitionSpec()
-    chunks = stored(chunk_files(files, chunk, digest), "chunks")
+    timer = StageTimer()
+    with timer.stage("chunk"):
+        chunks = stored(chunk_files(files, chunk, digest), "chunks")
     digests = graph.content_digests(chunks, files)
     sizes = digests.select("file_id", "n_bytes")
     used = chunks
     if identical == "collapse":
         reps = graph.representatives(digests).where("file_id = representative").select("file_id")
         used, sizes = chunks.join(reps, "file_id", "left_semi"), sizes.join(reps, "file_id", "left_semi")
-    edges = stored(graph.file_chunk_edges(used), "edges")
-    planner = Planner.measure(edges, match)
+    with timer.stage("graph"):
+        edges = stored(graph.file_chunk_edges(used), "edges")
+        planner = Planner.measure(edges, match)
     components = None
     if partitioned == "always" or partitioned == "auto" and planner.partitions(part):
-        components = stored(partition.drop_singletons(partition.file_components(edges, planner.files, part)), "components")
+        with timer.stage("partition"):
+            components = stored(partition.drop_singletons(partition.file_components(edges, planner.files, part)), "components")
         edges_in = edges.join(components.select("file_id"), "file_id", "left_semi")
         if part.stop_scope == "everywhere":
             edges_in = graph.without(edges_in, graph.heavy_chunks(edges, part.cap(planner.files)))
-        links = solve_partitioned(edges_in, components, sizes, planner.match)
+        links = solve_partitioned(edges_in, components, sizes, planner.match, part)
     else:
         links = similarity.similar_pairs(edges, sizes, planner.match)
-    links = stored(links, "links")
-    members = stored(clusters.cluster_links(links, part.engine), "members")
-    return Result(chunks, digests, edges, components, links, members, clusters.cluster_report(members, links, sizes), planner.decisions)
+    with timer.stage("links"):
+        links = stored(links, "links")
+    with timer.stage("clusters"):
+        members = stored(clusters.cluster_links(links, part.engine), "members")
+    return Result(chunks, digests, edges, components, links, members, clusters.cluster_report(members, links, sizes), planner.decisions, timer.seconds)
 
 
-def solve_partitioned(edges: DataFrame, components: DataFrame, sizes: DataFrame, match: MatchSpec) -> DataFrame:
-    """Each component on its own: pairs join on component and chunk, so a heavy chunk is split between components."""
+def solve_partitioned(edges: DataFrame, components: DataFrame, sizes: DataFrame, match: MatchSpec, part: PartitionSpec | None = None) -> DataFrame:
+    """Each sub-problem on its own: components are packed into bins of ``bin_capacity`` metadata rows, and a bin is solved
+    in the memory of one task; its pairs are never shuffled. A component beyond the capacity is solved by the joins that
+    the planner's strategy names."""
+    part = part or PartitionSpec()
+    edges, files = similarity.long_enough(edges, sizes, match)
     placed = edges.join(components, "file_id")
-    other = placed.select("digest", "component", F.col("file_id").alias("b"), F.col("mult").alias("mult_b"))
-    times = (F.least("mult", "mult_b") if match.multiplicity == "bag" else F.lit(1)).cast("long")
-    pairs = placed.select("digest", "component", F.col("file_id").alias("a"), "len", "mult").join(other, ["component", "digest"]).where("a < b")
-    shared = pairs.groupBy("a", "b").agg(F.sum(F.col("len") * times).cast("long").alias("shared_bytes"), F.sum(times).cast("long").alias("shared_chunks"))
-    return thresholds(shared, sizes, match)
-
-
-def thresholds(shared: DataFrame, sizes: DataFrame, match: MatchSpec) -> DataFrame:
-    size = lambda side: sizes.select(F.col("file_id").alias(side), F.col("n_bytes").alias(f"n_{side}"))
-    scored = shared.join(size("a"), "a").join(size("b"), "b")
-    scored = scored.withColumn("pct_bp", similarity.percent(F.col("shared_bytes"), F.col("n_a"), F.col("n_b"), match.pct_basis))
-    beyond = (lambda x, t: x >= t) if match.inclusive else (lambda x, t: x > t)
-    tests = [t for t in (None if match.min_shared_bytes is None else beyond(F.col("shared_bytes"), match.min_shared_bytes), None if match.min_pct is None else beyond(F.col("pct_bp"), round(match.min_pct * 100))) if t is not None]
-    for k, t in enumerate(tests):
-        keep = t if not k else keep & t if match.combine == "all" else keep | t  # noqa: F821
-    return (scored.where(keep) if tests else scored).select("a", "b", "shared_bytes", "shared_chunks", "pct_bp")
+    weights = stored(placed.groupBy("component").agg(F.count("*").alias("weight")), "weights")
+    bins = packing.pack_components(weights.where(F.col("weight") <= part.bin_capacity), part.bin_capacity, part.packer) if part.packer else weights.select("component", F.col("component").alias("bin_id"))
+    shared = solve_bins(placed.join(stored(bins, "bins"), "component"), match)
+    large = weights.where(F.col("weight") > part.bin_capacity)
+    if large.limit(1).count():
+        shared = shared.union(similarity.shared_chunks(placed.join(large.select("component"), "component", "left_semi").drop("component"), match))
+    return similarity.thresholds(shared, files, match)
+
+
+def solve_bins(placed: DataFrame, match: MatchSpec) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks of the pairs within each bin (``placed``: edges with component and bin_id).
+
+    Rows come in order of bin, component and chunk, so a task holds one component at a time.
+    """
+    bag = match.multiplicity == "bag"
+
+    def pairs_of(chunk, file, length, mult):
+        """Pairs of a component in blocks: every file of a chunk with each that follows it in the chunk's list."""
+        import numpy as np
+
+        first = np.flatnonzero(np.append(True, chunk[1:] != chunk[:-1]))
+        n = np.diff(np.append(first, len(chunk)))
+        rest = np.repeat(first + n, n) - np.arange(len(chunk)) - 1
+        step = np.searchsorted(np.cumsum(rest), np.arange(PAIR_ROWS, int(rest.sum()), PAIR_ROWS), "right")
+        for x, y in zip([0, *step.tolist()], [*step.tolist(), len(chunk)], strict=True):
+            own = rest[x:y]
+            a = np.repeat(np.arange(x, y), own)
+            b = a + 1 + np.arange(len(a)) - np.repeat(np.cumsum(own) - own, own)
+            times = np.minimum(mult[a], mult[b]) if bag else np.ones(len(a), np.int64)
+            yield file[a], file[b], length[a] * times, times
+
+    def summed(parts):
+        import numpy as np
+
+        a, b, size, times = (np.concatenate(x) for x in zip(*parts, strict=True))
+        order = np.lexsort([b, a])
+        a, b, size, times = a[order], b[order], size[order], times[order]
+        at = np.flatnonzero(np.append(True, (a[1:] != a[:-1]) | (b[1:] != b[:-1]))) if len(a) else np.zeros(0, np.int64)
+        return a[at], b[at], np.add.reduceat(size, at) if len(at) else size, np.add.reduceat(times, at) if len(at) else times
+
+    def run(batches):
+        import numpy as np
+        import pyarrow as pa
+
+        def solved(held):
+            chunk, file, length, mult = (np.concatenate(x) for x in zip(*held, strict=True))
+            total = None
+            for part in pairs_of(chunk, file, length, mult):
+                total = summed([part] if total is None else [total, part])
+            if total is not None and len(total[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in total], ["a", "b", "shared_bytes", "shared_chunks"])
+
+        held, at = [], None
+        for batch in batches:
+            component = batch.column("component").to_numpy()
+            if not len(component):
+                continue
+            columns = [batch.column(c).to_numpy() for c in ("chunk", "file_id", "len", "mult")]
+            cuts = [0, *(np.flatnonzero(component[1:] != component[:-1]) + 1).tolist(), len(component)]
+            for x, y in zip(cuts, cuts[1:], strict=False):
+                if held and component[x] != at:
+                    yield from solved(held)
+                    held = []
+                held.append([c[x:y].copy() for c in columns])
+                at = component[x]
+        if held:
+            yield from solved(held)
+
+    # within a component chunks are numbered by hash; equal hashes are told apart by the digest's order
+    rows = placed.select("bin_id", "component", F.col("digest").cast("string").alias("d"), "file_id", F.col("len").cast("long").alias("len"), F.col("mult").cast("long").alias("mult"))
+    dealt = rows.repartition("bin_id").sortWithinPartitions("bin_id", "component", "d", "file_id")
+    w = Window.partitionBy("bin_id", "component").orderBy("d")
+    return dealt.withColumn("chunk", F.dense_rank().over(w)).sortWithinPartitions("bin_id", "component", "chunk", "file_id").select("component", "chunk", "file_id", "len", "mult").mapInArrow(run, "a long, b long, shared_bytes long, shared_chunks long")
 
 
 def sweep(files: DataFrame, averages: list[int], match: MatchSpec, method: str = "two_threshold") -> DataFrame:

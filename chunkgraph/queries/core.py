@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -63,8 +65,8 @@ def shared(times: str = "least(x.mult, y.mult)", source: str = "edges", name: st
   FROM {source} x JOIN {source} y ON x.digest = y.digest AND x.file_id < y.file_id GROUP BY 1, 2)"""
 
 
-def linked(where: str = "pct_bp > 2500", basis: str = "least(p.n_bytes, q.n_bytes)", source: str = "shared", sizes: str = "size_", name: str = "links") -> str:
-    return f"""{name} AS (SELECT * FROM (SELECT a, b, shared_bytes, shared_chunks, CAST(shared_bytes * 10000 // {basis} AS BIGINT) AS pct_bp
+def linked(where: str = "shared_bytes * 10000 > 2500 * base_", basis: str = "least(p.n_bytes, q.n_bytes)", source: str = "shared", sizes: str = "size_", name: str = "links") -> str:
+    return f"""{name} AS (SELECT a, b, shared_bytes, shared_chunks, CAST(shared_bytes * 10000 // base_ AS BIGINT) AS pct_bp FROM (SELECT a, b, shared_bytes, shared_chunks, {basis} AS base_
   FROM {source} JOIN {sizes} p ON a = p.file_id JOIN {sizes} q ON b = q.file_id) z_ WHERE {where})"""
 
 
@@ -143,12 +145,11 @@ query("file_index", "SELECT CAST(row_number() OVER (ORDER BY source, CAST(doc_id
 query("file_chunk_edges", f"{REC}{EDGES} SELECT digest, file_id, len, mult FROM edges")(lambda s, d: edges_of(s, d).select(F.lower(F.hex("digest")).alias("digest"), "file_id", "len", "mult"))
 query("degree_histogram", f"{REC}{EDGES} SELECT degree, count(*) AS n_chunks FROM (SELECT digest, count(*) AS degree FROM edges GROUP BY 1) GROUP BY 1")(lambda s, d: measures.degree_histogram(edges_of(s, d)))
 query("heavy_chunks", f"{REC}{EDGES} SELECT digest, count(*) AS degree FROM edges GROUP BY 1 HAVING count(*) > 4")(lambda s, d: graph.heavy_chunks(edges_of(s, d), 4).select(F.lower(F.hex("digest")).alias("digest"), "degree"))
-query("collision_by_bits", f"{REC}{TWO}, w_ AS (SELECT unnest([128, 64, 32, 24, 16]) AS bits) SELECT CAST(bits AS INTEGER) AS bits, count(DISTINCT substr(digest, 1, CAST(bits // 4 AS BIGINT))) AS distinct_digests FROM chunks, w_ GROUP BY 1")(
-    lambda s, d: chunk_files(docs(s, d), SPEC)
-    .select(F.hex("digest").alias("h"), F.explode(F.array(*map(F.lit, (128, 64, 32, 24, 16)))).alias("bits"))
-    .groupBy("bits")
-    .agg(F.countDistinct(F.expr("substring(h, 1, bits div 4)")).alias("distinct_digests"))
-)
+query(
+    "collision_by_bits",
+    f"{REC}{TWO}, w_ AS (SELECT unnest([128, 64, 32, 24, 16]) AS bits), k_ AS (SELECT CAST(bits AS INTEGER) AS bits, count(DISTINCT digest) AS distinct_chunks, count(DISTINCT substr(digest, 1, CAST(bits // 4 AS BIGINT))) AS distinct_digests FROM chunks, w_ GROUP BY 1) "
+    "SELECT bits, distinct_chunks, distinct_digests, CAST(floor(CAST(distinct_chunks AS DOUBLE) * (CAST(distinct_chunks AS DOUBLE) - 1) / 2 / pow(2.0, bits) * 1e6) AS BIGINT) AS expected_millionths FROM k_",
+)(lambda s, d: measures.collision_table(chunk_files(docs(s, d), SPEC)))
 query("digests_64_bit", f"{REC}{TWO} SELECT file_id, CAST(ord AS INTEGER) AS ord, substr(digest, 1, 16) AS digest FROM chunks")(lambda s, d: chunk_files(docs(s, d), SPEC, HashSpec(bits=64)).select("file_id", "ord", F.lower(F.hex("digest")).alias("digest")))
 query("digests_sha256", f"{REC}{TWO} SELECT cut.file_id, CAST(cut.ord AS INTEGER) AS ord, sha256(unhex(substr(h, CAST(2 * off + 1 AS BIGINT), CAST(2 * len AS BIGINT)))) AS digest FROM chunks cut JOIN files_ ON cut.file_id = files_.file_id")(
     lambda s, d: chunk_files(docs(s, d), SPEC, HashSpec("sha256", 256)).select("file_id", "ord", F.lower(F.hex("digest")).alias("digest"))
@@ -159,7 +160,7 @@ SHOW_LINKS = "SELECT a, b, shared_bytes, shared_chunks, pct_bp FROM links"
 query("similar_pairs_pct", f"{REC}{LINKS} {SHOW_LINKS}")(links_of)
 query("similar_pairs_bytes", f"{REC}{EDGES},\n{SIZES},\n{shared()},\n{linked('shared_bytes > 1000')} {SHOW_LINKS}")(lambda s, d: links_of(s, d, MatchSpec(min_shared_bytes=1000, min_pct=None)))
 for _combine, _word in (("all", "AND"), ("any", "OR")):
-    query(f"similar_pairs_{_combine}", f"{REC}{EDGES},\n{SIZES},\n{shared()},\n{linked(f'shared_bytes > 300 {_word} pct_bp > 4000')} {SHOW_LINKS}")(lambda s, d, c=_combine: links_of(s, d, MatchSpec(min_shared_bytes=300, min_pct=40.0, combine=c)))
+    query(f"similar_pairs_{_combine}", f"{REC}{EDGES},\n{SIZES},\n{shared()},\n{linked(f'shared_bytes > 300 {_word} shared_bytes * 10000 > 4000 * base_')} {SHOW_LINKS}")(lambda s, d, c=_combine: links_of(s, d, MatchSpec(min_shared_bytes=300, min_pct=40.0, combine=c)))
 query("similar_pairs_bag", f"{REC}{EDGES},\n{shared()} SELECT * FROM shared")(lambda s, d: similarity.shared_chunks(edges_of(s, d)))
 query("similar_pairs_set", f"{REC}{EDGES},\n{shared('1')} SELECT * FROM shared")(lambda s, d: similarity.shared_chunks(edges_of(s, d), MatchSpec(multiplicity="set")))
 BASES = {"smaller": "least(p.n_bytes, q.n_bytes)", "larger": "greatest(p.n_bytes, q.n_bytes)", "first": "p.n_bytes", "mean": "((p.n_bytes + q.n_bytes) // 2)", "both": "greatest(p.n_bytes, q.n_bytes)"}
@@ -170,7 +171,15 @@ for _strategy in ("hash", "postings"):
 query("similar_pairs_lines", f"WITH {sql.lines(sql.DOCUMENTS)},\nedges AS (SELECT digest, file_id, max(len) AS len, count(*) AS mult FROM chunks GROUP BY 1, 2),\n{SIZES},\n{shared()},\n{linked()} SELECT a, b, CAST(shared_bytes AS BIGINT) AS shared_bytes, shared_chunks, pct_bp FROM links")(
     lambda s, d: similarity.similar_pairs(edges_of(s, d, ChunkSpec.for_average(100, "paragraph")), docs(s, d), MATCH)
 )
-query("same_name_pairs", "SELECT source AS name, count(*) AS n_files FROM documents GROUP BY 1 HAVING count(*) > 1")(lambda s, d: docs(s, d).groupBy(F.col("folder").alias("name")).agg(F.count("*").alias("n_files")).where("n_files > 1"))
+# files that metadata alone calls copies: equal names (the last part of the path) and equal titles
+TITLE = "(?s)<title>(.*?)</title>"
+query("same_name_pairs", "SELECT regexp_extract(regexp_replace(url, '[?#].*$', ''), '[^/]*$') AS name, count(*) AS n_files, count(DISTINCT md5(html)) AS n_contents FROM pages GROUP BY 1 HAVING count(*) > 1")(
+    lambda s, d: s.read.parquet(f"{d}/pages.parquet").groupBy(F.regexp_extract(F.regexp_replace("url", "[?#].*$", ""), "[^/]*$", 0).alias("name")).agg(F.count("*").alias("n_files"), F.countDistinct(F.md5("html")).alias("n_contents")).where("n_files > 1")
+)
+query("same_title_pairs", f"SELECT regexp_extract(html, '{TITLE}', 1) AS title, count(*) AS n_files, count(DISTINCT md5(html)) AS n_contents FROM pages GROUP BY 1 HAVING count(*) > 1")(
+    lambda s, d: s.read.parquet(f"{d}/pages.parquet").groupBy(F.regexp_extract("html", TITLE, 1).alias("title")).agg(F.count("*").alias("n_files"), F.countDistinct(F.md5("html")).alias("n_contents")).where("n_files > 1")
+)
+query("same_url_pairs", "SELECT url, count(*) AS n_files FROM pages GROUP BY 1 HAVING count(*) > 1")(lambda s, d: s.read.parquet(f"{d}/pages.parquet").groupBy("url").agg(F.count("*").alias("n_files")).where("n_files > 1"))
 query("equal_content_bytes", "SELECT x.doc_id AS a, y.doc_id AS b FROM documents x JOIN documents y ON x.text = y.text AND x.doc_id < y.doc_id")(
     lambda s, d: docs(s, d).select(F.col("file_id").alias("a"), "content").join(docs(s, d).select(F.col("file_id").alias("b"), "content"), "content").where("a < b").select("a", "b")
 )
@@ -183,8 +192,17 @@ query("identical_totals", "SELECT count(*) AS n_sets, CAST(sum(n) AS BIGINT) AS
 query("representative_files", "SELECT doc_id AS file_id, min(doc_id) OVER (PARTITION BY text) AS representative FROM documents")(lambda s, d: graph.representatives(digests_of(s, d)))
 query("forwarding_map", "SELECT file_id, survivor FROM (SELECT doc_id AS file_id, min(doc_id) OVER (PARTITION BY text) AS survivor FROM documents) WHERE file_id <> survivor")(lambda s, d: graph.forwarding_map(digests_of(s, d)))
 query("folder_twins", "SELECT x.source AS folder_a, y.source AS folder_b, count(*) AS shared_contents FROM (SELECT DISTINCT text, source FROM documents) x JOIN (SELECT DISTINCT text, source FROM documents) y ON x.text = y.text AND x.source < y.source GROUP BY 1, 2")(lambda s, d: graph.folder_twins(digests_of(s, d), docs(s, d)))
-query("not_in_master", "SELECT doc_id AS file_id FROM documents WHERE doc_id >= 500 AND text NOT IN (SELECT text FROM documents WHERE doc_id < 500)")(
-    lambda s, d: graph.not_in_master((x := digests_of(s, d)).where("file_id >= 500"), x.where("file_id < 500")).select("file_id")
+# the master is the lower half of the id range, the incoming files the upper half
+HALF = "(SELECT (min(doc_id) + max(doc_id) + 1) // 2 FROM documents)"
+
+
+def half(s, d) -> int:
+    row = s.read.parquet(f"{d}/documents.parquet").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).first()
+    return ((row["a"] or 0) + (row["b"] or 0) + 1) // 2
+
+
+query("not_in_master", f"SELECT doc_id AS file_id FROM documents WHERE doc_id >= {HALF} AND text NOT IN (SELECT text FROM documents WHERE doc_id < {HALF})")(
+    lambda s, d: graph.not_in_master((x := digests_of(s, d)).where(F.col("file_id") >= half(s, d)), x.where(F.col("file_id") < half(s, d))).select("file_id")
 )
 query("link_reduction", f"{REC}{REP_LINKS}, k_ AS (SELECT set_id, n_files AS k FROM sets) SELECT (SELECT count(*) FROM links) AS with_handling, CAST((SELECT coalesce(sum(p.k * q.k), 0) FROM links JOIN k_ p ON a = p.set_id JOIN k_ q ON b = q.set_id) + (SELECT sum(k * (k - 1) // 2) FROM k_) AS BIGINT) AS without_handling")(
     lambda s, d: similarity.link_reduction(find_similar(docs(s, d), SPEC, match=MATCH).links, digests_of(s, d))
@@ -313,9 +331,34 @@ query("superseded_documents", f"{REC}{LINKS},\n{reach('links')} SELECT component
     lambda s, d: feedback.superseded(clusters.cluster_links(stored(links_of(s, d), "links")), F.col("file_id"))
 )
 SMALL = ChunkSpec.for_average(60, window=16)
-query("purge_candidates")(lambda s, d: feedback.purge_candidates(graph.file_chunk_edges(chunk_files(sources.benchmark(s, d), SMALL)), edges_of(s, d, SMALL)))
-query("verified_pairs")(lambda s, d: feedback.verify_pairs(stored(links_of(s, d), "links"), docs(s, d)))
-query("lower_bound_gap")(lambda s, d: feedback.lower_bound_gap(feedback.verify_pairs(stored(links_of(s, d), "links"), docs(s, d), 16)))
+
+
+def other_names(twin: str, prefix: str = "z") -> str:
+    """A chunk table's SQL with helper names of its own, to stand beside another's."""
+    return re.sub(r"\b(files_|byte_|fp_|cand_|cut_|end_)\b", rf"{prefix}\1", twin)
+
+
+BENCHMARK_TEXT = "SELECT item_id AS file_id, coalesce(text, '') AS t FROM benchmark"
+PURGE = f"""{sql.two_threshold(sql.DOCUMENTS, 60, 'c_doc_')},
+{other_names(sql.two_threshold(BENCHMARK_TEXT, 60, 'c_old_'))},
+new_ AS (SELECT digest, file_id, max(len) AS len, count(*) AS mult FROM c_doc_ GROUP BY 1, 2),
+old_ AS (SELECT digest, file_id AS expired_id, count(*) AS mult_e FROM c_old_ GROUP BY 1, 2)"""
+query("purge_candidates", f"{REC}{PURGE} SELECT expired_id, file_id, CAST(sum(len * least(mult, mult_e)) AS BIGINT) AS shared_bytes FROM new_ JOIN old_ ON new_.digest = old_.digest GROUP BY 1, 2")(lambda s, d: feedback.purge_candidates(graph.file_chunk_edges(chunk_files(sources.benchmark(s, d), SMALL)), edges_of(s, d, SMALL)))
+
+
+def verified_sql(run: int) -> str:
+    """Bytes of one file of a pair in runs of ``run`` bytes that the other has too, by joining windows."""
+    return f"""{LINKS},
+pair_ AS (SELECT a, b, shared_bytes, x.h AS ha, x.n AS na, y.h AS hb, y.n AS nb FROM links JOIN files_ x ON a = x.file_id JOIN files_ y ON b = y.file_id),
+ga_ AS (SELECT a, b, i, substr(ha, CAST(2 * i + 1 AS BIGINT), {2 * run}) AS g FROM (SELECT a, b, ha, unnest(range(0, na - {run - 1})) AS i FROM pair_)),
+gb_ AS (SELECT DISTINCT a, b, substr(hb, CAST(2 * i + 1 AS BIGINT), {2 * run}) AS g FROM (SELECT a, b, hb, unnest(range(0, nb - {run - 1})) AS i FROM pair_)),
+hit_ AS (SELECT ga_.a, ga_.b, i, lag(i) OVER (PARTITION BY ga_.a, ga_.b ORDER BY i) AS before_ FROM ga_ JOIN gb_ ON ga_.a = gb_.a AND ga_.b = gb_.b AND ga_.g = gb_.g),
+run_ AS (SELECT a, b, CAST(sum(least({run}, i - coalesce(before_, i - {run}))) AS BIGINT) AS covered FROM hit_ GROUP BY 1, 2),
+verified_ AS (SELECT pair_.a, pair_.b, shared_bytes, coalesce(covered, 0) AS common_bytes FROM pair_ LEFT JOIN run_ ON pair_.a = run_.a AND pair_.b = run_.b)"""
+
+
+query("verified_pairs", f"{REC}{verified_sql(32)} SELECT a, b, shared_bytes, common_bytes FROM verified_")(lambda s, d: feedback.verify_pairs(stored(links_of(s, d), "links"), docs(s, d)))
+query("lower_bound_gap", f"{REC}{verified_sql(16)} SELECT count(*) AS pairs, CAST(sum(shared_bytes) AS BIGINT) AS shared_bytes, CAST(sum(common_bytes) AS BIGINT) AS common_bytes, CAST(sum(shared_bytes) * 10000 // sum(common_bytes) AS BIGINT) AS tightness_bp FROM verified_")(lambda s, d: feedback.lower_bound_gap(feedback.verify_pairs(stored(links_of(s, d), "links"), docs(s, d), 16)))
 SWEEP = [1000, 300, 100]
 query(
     "sweep_link_counts",
@@ -328,7 +371,7 @@ query(
 TRUTH = """w_ AS (SELECT doc_id AS file_id, list_filter(regexp_split_to_array(text, '[ \t\n]+'), lambda x: x <> '') AS w FROM documents),
 g_ AS (SELECT DISTINCT file_id, w[i] || ' ' || w[i + 1] || ' ' || w[i + 2] AS g FROM (SELECT file_id, w, unnest(range(1, len(w) - 1)) AS i FROM w_)),
 n_ AS (SELECT file_id, count(*) AS n FROM g_ GROUP BY 1),
-k_ AS (SELECT g_.* FROM g_ JOIN (SELECT g FROM g_ GROUP BY 1 HAVING count(*) BETWEEN 2 AND 60) f_ ON g_.g = f_.g),
+k_ AS (SELECT g_.* FROM g_ JOIN (SELECT g FROM g_ GROUP BY 1 HAVING count(*) >= 2) f_ ON g_.g = f_.g),
 truth AS (SELECT * FROM (SELECT x.file_id AS a, y.file_id AS b, CAST(count(*) * 10000 // (max(p.n) + max(q.n) - count(*)) AS BIGINT) AS jaccard_bp FROM k_ x JOIN k_ y ON x.g = y.g AND x.file_id < y.file_id JOIN n_ p ON x.file_id = p.file_id JOIN n_ q ON y.file_id = q.file_id GROUP BY 1, 2) WHERE jaccard_bp >= 5000)"""
 
 
@@ -337,10 +380,44 @@ def truth_of(s, d) -> DataFrame:
 
 
 query("shingle_truth", f"WITH {TRUTH} SELECT a, b, jaccard_bp FROM truth")(truth_of)
-query(
-    "pair_accuracy",
-    f"{REC}{LINKS},\n{TRUTH},\nj_ AS (SELECT links.a AS l, truth.a AS t FROM links FULL JOIN truth ON links.a = truth.a AND links.b = truth.b), c_ AS (SELECT count(*) FILTER (l IS NOT NULL AND t IS NOT NULL) AS tp, count(*) FILTER (t IS NULL) AS fp, count(*) FILTER (l IS NULL) AS fn FROM j_) SELECT tp AS true_positives, fp AS false_positives, fn AS false_negatives, CAST(tp * 10000 // (tp + fp) AS BIGINT) AS precision_bp, CAST(tp * 10000 // (tp + fn) AS BIGINT) AS recall_bp FROM c_",
-)(lambda s, d: measures.pair_accuracy(links_of(s, d), truth_of(s, d)))
+def accuracy_sql(links: str = "links", name: str = "acc_") -> str:
+    """One row of counts and shares of a table of links against ``truth``."""
+    return f"""{name} AS (SELECT tp AS true_positives, fp AS false_positives, fn AS false_negatives, CAST(CASE WHEN tp + fp > 0 THEN tp * 10000 // (tp + fp) END AS BIGINT) AS precision_bp, CAST(CASE WHEN tp + fn > 0 THEN tp * 10000 // (tp + fn) END AS BIGINT) AS recall_bp
+  FROM (SELECT count(*) FILTER (l IS NOT NULL AND t IS NOT NULL) AS tp, count(*) FILTER (t IS NULL) AS fp, count(*) FILTER (l IS NULL) AS fn FROM (SELECT k.a AS l, truth.a AS t FROM {links} k FULL JOIN truth ON k.a = truth.a AND k.b = truth.b)))"""
+
+
+query("pair_accuracy", f"{REC}{LINKS},\n{TRUTH},\n{accuracy_sql()} SELECT * FROM acc_")(lambda s, d: measures.pair_accuracy(links_of(s, d), truth_of(s, d)))
+#: Chunkers and mean sizes whose links are held against the yardstick.
+CHUNKERS = {"two_threshold_100": ChunkSpec(), "two_threshold_300": ChunkSpec.for_average(300), "two_threshold_1000": ChunkSpec.for_average(1000), "basic_100": ChunkSpec.for_average(100, "basic")}
+
+
+def chunker_sql(name: str) -> str:
+    method, _, average = name.rpartition("_")
+    chunks = other_names(sql.basic(sql.DOCUMENTS, int(average), f"c_{name}") if method == "basic" else sql.two_threshold(sql.DOCUMENTS, int(average), f"c_{name}"), f"{name}_")
+    return f"""{chunks},
+e_{name} AS (SELECT digest, file_id, max(len) AS len, count(*) AS mult FROM c_{name} GROUP BY 1, 2),
+{shared(source=f"e_{name}", name=f"s_{name}")},
+{linked(source=f"s_{name}", name=f"l_{name}")},
+{accuracy_sql(f"l_{name}", f"a_{name}")}"""
+
+
+@query("accuracy_by_chunker", REC + f"{SIZES},\n{TRUTH},\n" + ",\n".join(map(chunker_sql, CHUNKERS)) + " " + " UNION ALL ".join(f"SELECT '{n}' AS chunker, * FROM a_{n}" for n in CHUNKERS))
+def accuracy_by_chunker(s, d):
+    truth, out = stored(truth_of(s, d), "truth"), None
+    for name, spec in CHUNKERS.items():
+        one = measures.pair_accuracy(similarity.similar_pairs(edges_of(s, d, spec), docs(s, d), MATCH), truth).select(F.lit(name).alias("chunker"), "*")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query("run_costs")
+def run_costs(s, d):
+    """Seconds of each stage of a whole run, and the greatest execution memory of any executor so far."""
+    run = find_similar(docs(s, d), SPEC, match=MATCH)
+    rows = [(k, "seconds", v) for k, v in run.seconds.items()] + [("run", "peak_execution_bytes", float(max(measures.peak_memory(s).values(), default=0)))]
+    return s.createDataFrame(rows, "stage string, measure string, value double")
+
+
 PREFIXED = "SELECT doc_id AS file_id, '#' || coalesce(text, '') AS t FROM documents"
 
 
@@ -357,9 +434,7 @@ def survival(kind: str):
 
 
 def survival_sql(make) -> str:
-    after = make(PREFIXED, name="after_")
-    for t in ("files_", "byte_", "fp_", "cand_", "cut_", "end_"):
-        after = after.replace(t, f"z{t}")
+    after = other_names(make(PREFIXED, name="after_"))
     return f"{REC}{make(sql.DOCUMENTS)},\n{after},\nl_ AS (SELECT file_id, digest, count(*) AS m FROM chunks GROUP BY 1, 2),\nr_ AS (SELECT file_id, digest, count(*) AS k FROM after_ GROUP BY 1, 2),\nx_ AS (SELECT CAST(sum(m) AS BIGINT) AS chunks, CAST(coalesce(sum(least(m, k)), 0) AS BIGINT) AS surviving FROM l_ LEFT JOIN r_ ON l_.file_id = r_.file_id AND l_.digest = r_.digest) SELECT chunks, surviving, CAST(surviving * 10000 // chunks AS BIGINT) AS survival_bp FROM x_"
 
 
@@ -380,6 +455,12 @@ def order_edges(s, d) -> DataFrame:
 query("order_degree_histogram", f"WITH {ORDER} SELECT degree, count(*) AS n_chunks FROM (SELECT digest, count(*) AS degree FROM edges GROUP BY 1) GROUP BY 1")(lambda s, d: measures.degree_histogram(order_edges(s, d)))
 query("order_similarity", f"WITH {ORDER},\n{shared()} SELECT * FROM shared WHERE shared_chunks >= 2")(lambda s, d: similarity.shared_chunks(order_edges(s, d)).where("shared_chunks >= 2"))
 query("order_file_vertices", f"WITH {ORDER} SELECT file_id, CAST(sum(len * mult) AS BIGINT) AS n_bytes, CAST(sum(mult) AS BIGINT) AS n_chunks, count(*) AS distinct_chunks FROM edges GROUP BY 1")(lambda s, d: graph.file_vertices(order_edges(s, d)))
-query("order_components", f"{REC}{ORDER}, thin_ AS (SELECT edges.* FROM edges WHERE digest % 40 = 0),\n{UNION.replace('FROM edges', 'FROM thin_')},\n{reach('ue_')} SELECT node, component FROM comp")(
-    lambda s, d: connected_components(partition.union_edges(order_edges(s, d).where("digest % 40 = 0")))
-)
+# every edge counts; the labels of the twin are kept one per node, so the walk is a breadth-first search
+ORDER_WALK = f"""{ORDER},
+least_ AS (SELECT digest, min(file_id) AS m FROM edges GROUP BY 1 HAVING count(*) > 1),
+both_ AS (SELECT m AS a, file_id AS b FROM edges JOIN least_ USING (digest) WHERE file_id <> m UNION SELECT file_id, m FROM edges JOIN least_ USING (digest) WHERE file_id <> m),
+walk_(node, component) USING KEY (node) AS (
+  SELECT a AS node, a AS component FROM both_
+  UNION
+  SELECT b, min(w.component) FROM walk_ w JOIN both_ ON w.node = a JOIN recurring.walk_ r ON r.node = b WHERE w.component < r.component GROUP BY b)"""
+query("order_components", f"{REC}{ORDER_WALK} SELECT node, component FROM walk_")(lambda s, d: connected_components(partition.union_edges(order_edges(s, d))))

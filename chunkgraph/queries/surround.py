@@ -77,8 +77,8 @@ query("clusters_with_labels", f"{REC}{LINKS},\n{reach('links')} SELECT component
     .groupBy("cluster_id")
     .agg(F.count("*").alias("n_files"), F.count("quality").alias("n_labelled"), F.coalesce(F.sum("toxic"), F.lit(0)).cast("long").alias("n_toxic"))
 )
-query("benchmark_bruteforce", "SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, substr(b.text, 1, 60))")(
-    lambda s, d: table(s, d, "documents").select("doc_id", F.col("text").alias("t")).join(F.broadcast(table(s, d, "benchmark")), F.contains("t", F.substring("text", 1, 60))).select("item_id", "doc_id")
+query("benchmark_bruteforce", "SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)")(
+    lambda s, d: table(s, d, "documents").select("doc_id", F.col("text").alias("t")).join(F.broadcast(table(s, d, "benchmark")), F.contains("t", F.col("text"))).select("item_id", "doc_id")
 )
 query("edit_position_chunk", f"{REC}{TWO} SELECT file_id, CAST(ord AS INTEGER) AS ord, off FROM chunks WHERE off <= 500 AND 500 < off + len")(lambda s, d: chunks_of(s, d).where("off <= 500 and 500 < off + len").select("file_id", "ord", "off"))
 query("latest_prior_copy", "SELECT event_id, doc_id, prior FROM (SELECT event_id, doc_id, lag(event_id) OVER (PARTITION BY text ORDER BY ts, event_id) AS prior FROM events JOIN documents ON doc_id = event_id % (SELECT count(*) FROM documents)) WHERE prior IS NOT NULL")(
@@ -129,7 +129,9 @@ query(
     .agg(F.sum(F.col("len") * F.col("mult")).cast("long").alias("n_bytes"))
 )
 query("chunk_length_quantiles", f"{REC}{TWO} SELECT quantile_cont(len, 0.25) AS q25, quantile_cont(len, 0.5) AS q50, quantile_cont(len, 0.75) AS q75 FROM chunks")(lambda s, d: chunks_of(s, d).agg(*(F.percentile("len", q / 100).alias(f"q{q}") for q in (25, 50, 75))))
-query("cluster_survivor", f"{REC}{LINKS},\n{reach('links')} SELECT component AS cluster_id, max(node) AS newest, CAST(min(node) AS BIGINT) AS oldest FROM comp GROUP BY 1")(lambda s, d: clusters.cluster_links(stored(links_of(s, d), "links")).groupBy("cluster_id").agg(F.max_by("file_id", "file_id").alias("newest"), F.min_by("file_id", "file_id").alias("oldest")))
+query("cluster_survivor", f"{REC}{LINKS},\n{reach('links')} SELECT component AS cluster_id, arg_max(node, n_bytes * 1000000000 - node) AS longest, arg_min(node, n_bytes * 1000000000 + node) AS shortest FROM comp JOIN size_ ON node = file_id GROUP BY 1")(
+    lambda s, d: clusters.cluster_links(stored(links_of(s, d), "links")).join(docs(s, d).select("file_id", "n_bytes"), "file_id").groupBy("cluster_id").agg(F.max_by("file_id", F.struct("n_bytes", -F.col("file_id"))).alias("longest"), F.min_by("file_id", F.struct("n_bytes", "file_id")).alias("shortest"))
+)
 query("cluster_flags", f"{REC}{LINKS},\n{reach('links')} SELECT component AS cluster_id, count(DISTINCT lang) = 1 AS one_lang, bool_or(n_bytes > 5000) AS any_long FROM comp JOIN size_ ON node = file_id GROUP BY 1")(
     lambda s, d: clusters.cluster_links(stored(links_of(s, d), "links"))
     .join(docs(s, d).join(table(s, d, "documents").select(F.col("doc_id").alias("file_id"), "lang"), "file_id").select("file_id", "lang", "n_bytes"), "file_id")
@@ -157,15 +159,14 @@ query("approx_top_k_chunks")(lambda s, d: edges_of(s, d).agg(F.expr("approx_top_
 query("common_cluster_chunks", f"{REC}{LINKS},\n{reach('links')} SELECT component AS cluster_id, digest FROM edges JOIN (SELECT *, count(*) OVER (PARTITION BY component) AS n FROM comp) c_ ON file_id = node GROUP BY component, digest, n HAVING count(*) = n")(
     lambda s, d: core.feedback.template_chunks((m := clusters.cluster_links(stored(similarity.similar_pairs(e := stored(edges_of(s, d), "edges"), docs(s, d), MATCH), "links"))).select("cluster_id"), m, e).select("cluster_id", lower_hex())
 )
-query("master_only_chunks", f"{REC}{TWO} SELECT digest FROM chunks WHERE file_id < 500 EXCEPT SELECT digest FROM chunks WHERE file_id >= 500")(lambda s, d: (c := chunks_of(s, d)).where("file_id < 500").select("digest").subtract(c.where("file_id >= 500").select("digest")).select(lower_hex()))
-query("common_chunks", f"{REC}{TWO} SELECT digest FROM chunks WHERE file_id < 500 INTERSECT SELECT digest FROM chunks WHERE file_id >= 500")(lambda s, d: (c := chunks_of(s, d)).where("file_id < 500").select("digest").intersect(c.where("file_id >= 500").select("digest")).select(lower_hex()))
+query("master_only_chunks", f"{REC}{TWO} SELECT digest FROM chunks WHERE file_id < {core.HALF} EXCEPT SELECT digest FROM chunks WHERE file_id >= {core.HALF}")(lambda s, d: (c := chunks_of(s, d)).where(F.col("file_id") < core.half(s, d)).select("digest").subtract(c.where(F.col("file_id") >= core.half(s, d)).select("digest")).select(lower_hex()))
+query("common_chunks", f"{REC}{TWO} SELECT digest FROM chunks WHERE file_id < {core.HALF} INTERSECT SELECT digest FROM chunks WHERE file_id >= {core.HALF}")(lambda s, d: (c := chunks_of(s, d)).where(F.col("file_id") < core.half(s, d)).select("digest").intersect(c.where(F.col("file_id") >= core.half(s, d)).select("digest")).select(lower_hex()))
 query("distinct_contents", "SELECT count(DISTINCT text) AS n FROM documents")(lambda s, d: digests_of(s, d).dropDuplicates(["content_digest"]).agg(F.count("*").alias("n")))
 
 # ---- scalar functions ----
 query("visible_text_lengths", r"SELECT page_id AS file_id, CAST(octet_length(encode(trim(regexp_replace(regexp_replace(html, '(?s)<script.*?</script>|<style.*?</style>|<!--.*?-->|<[^>]*>', ' ', 'g'), '\s+', ' ', 'g')))) AS BIGINT) AS n_bytes FROM pages")(lambda s, d: sources.pages(s, d, "visible").select("file_id", "n_bytes"))
 query("digest_variants", "SELECT doc_id AS file_id, md5(text) AS m, sha256(text) AS h FROM documents")(lambda s, d: table(s, d, "documents").select(F.col("doc_id").alias("file_id"), F.md5("text").alias("m"), F.sha2("text", 256).alias("h")))
 query("arrivals_by_day", "SELECT CAST(date_trunc('day', ts) AS DATE) AS day, count(*) AS arrivals FROM events GROUP BY 1")(lambda s, d: table(s, d, "events").groupBy(F.to_date(F.date_trunc("day", "ts")).alias("day")).agg(F.count("*").alias("arrivals")))
-query("collision_curve", "SELECT CAST(b AS INTEGER) AS bits, round(n * (n - 1) / 2 / pow(2.0, b), 6) AS expected FROM (SELECT unnest([32, 40, 48, 64]) AS b, 100000.0 AS n)")(lambda s, d: s.range(1).select(F.explode(F.array(*map(F.lit, (32, 40, 48, 64)))).alias("bits")).select("bits", F.round(F.lit(100000.0 * 99999.0 / 2) / F.pow(F.lit(2.0), "bits"), 6).alias("expected")))
 query("chunk_list_per_file", f"{REC}{TWO} SELECT file_id, len(list(digest)) AS n, first(digest ORDER BY ord) AS first_digest, last(digest ORDER BY ord) AS last_digest FROM chunks GROUP BY 1")(
     lambda s, d: chunks_of(s, d)
     .groupBy("file_id")
@@ -173,7 +174,7 @@ query("chunk_list_per_file", f"{REC}{TWO} SELECT file_id, len(list(digest)) AS n
     .select("file_id", F.size("x").cast("long").alias("n"), F.col("x")[0]["h"].alias("first_digest"), F.element_at("x", -1)["h"].alias("last_digest"))
 )
 query("report_json", f"{REC}{CLUSTERS} SELECT cluster_id, '{{\"n_files\":' || n_files || ',\"kind\":\"' || kind || '\"}}' AS doc FROM report")(lambda s, d: flagship(s, d).report.select("cluster_id", F.to_json(F.struct("n_files", "kind")).alias("doc")))
-query("event_props_keys", "SELECT event_type, count(*) AS n FROM events WHERE length(props) > 2 GROUP BY 1")(lambda s, d: table(s, d, "events").where(F.length("props") > 2).groupBy("event_type").agg(F.count("*").alias("n")))
+query("event_props_keys", "SELECT event_type, k AS key, count(*) AS n FROM (SELECT event_type, unnest(json_keys(props)) AS k FROM events) GROUP BY 1, 2")(lambda s, d: table(s, d, "events").select("event_type", F.explode(F.json_object_keys("props")).alias("key")).groupBy("event_type", "key").agg(F.count("*").alias("n")))
 
 # ---- functions for SQL ----
 
@@ -265,19 +266,73 @@ def stream_ingest_links(s, d):
     return s.read.parquet(f"{store}/links").select("a", "b", "shared_bytes")
 
 
-@query("stream_degree")
+@query("stream_degree", f"{REC}{EDGES} SELECT digest FROM edges GROUP BY 1 HAVING count(*) > 4")
 def stream_degree(s, d):
     from chunkgraph.streaming import ingest
 
     path = scratch(s, "pairs")
-    edges_of(s, d).select(lower_hex(), "file_id").write.parquet(path)
+    # every pair arrives twice, and a file counts once
+    pairs = edges_of(s, d).select(lower_hex(), "file_id")
+    pairs.union(pairs).write.parquet(path)
     stream = ingest.stream_table(s, path, s.read.parquet(path).schema)
-    return ingest.run_to_table(ingest.growing_degree(stream, 4), scratch(s, "stream"))
+    return ingest.run_to_table(ingest.growing_degree(stream, 4), scratch(s, "stream")).select("digest")
+
+
+def arrivals_stream(s, d):
+    """The documents as arriving files, one a second."""
+    from chunkgraph.streaming import ingest
+
+    path = scratch(s, "arrivals")
+    table(s, d, "documents").select(F.col("doc_id").alias("file_id"), F.encode("text", "UTF-8").alias("content"), F.timestamp_seconds(F.col("doc_id") + 1_700_000_000).alias("ts")).write.parquet(path)
+    return ingest.stream_table(s, path, ingest.FILE_STREAM)
+
+
+@query("stream_against_master", f"SELECT doc_id AS file_id, text IN (SELECT text FROM documents WHERE doc_id < {core.HALF}) AS held FROM documents WHERE doc_id >= {core.HALF}")
+def stream_against_master(s, d):
+    from chunkgraph.streaming import ingest
+
+    middle = core.half(s, d)
+    master = docs(s, d).where(F.col("file_id") < middle).select(F.md5("content").alias("content_digest"))
+    return ingest.run_to_table(ingest.against_master(arrivals_stream(s, d).where(F.col("file_id") >= middle), master).select("file_id", "held"), scratch(s, "stream"))
+
+
+@query("stream_copies_within", "SELECT x.doc_id AS original, y.doc_id AS copy FROM documents x JOIN documents y ON x.text = y.text AND y.doc_id > x.doc_id AND y.doc_id <= x.doc_id + 86400")
+def stream_copies_within(s, d):
+    from chunkgraph.streaming import ingest
+
+    stream = arrivals_stream(s, d).select(F.md5("content").alias("digest"), "ts", "file_id")
+    return ingest.run_to_table(ingest.copies_within(stream, stream, 1).select("original", "copy"), scratch(s, "stream"))
+
+
+@query("stream_late_arrivals", "WITH o_ AS (SELECT ts, ts < (SELECT min(ts) + (max(ts) - min(ts)) / 2 FROM events) AS early, (SELECT max(ts) FROM events) - INTERVAL 1 DAY AS mark FROM events), f_ AS (SELECT early AND date_trunc('day', ts) + INTERVAL 1 DAY <= mark AS late FROM o_) SELECT count(*) AS arrivals, count(*) FILTER (NOT late) AS counted, count(*) FILTER (late) AS late FROM f_")
+def stream_late_arrivals(s, d):
+    """The later half of the events arrives first; what then comes behind the watermark is not counted any more. Windows are updated batch by batch."""
+    from chunkgraph.streaming import ingest
+
+    path = scratch(s, "late")
+    events = table(s, d, "events").select(F.col("ts").cast("timestamp").alias("ts"))
+    a, b = events.agg(F.min("ts"), F.max("ts")).first()
+    middle = F.lit(a) + (F.lit(b) - F.lit(a)) / 2
+    upper = middle + (F.lit(b) - F.lit(a)) / 4
+    # the watermark of one batch holds for the next but one
+    for part in (events.where(F.col("ts") >= upper), events.where((F.col("ts") >= middle) & (F.col("ts") < upper)), events.where(F.col("ts") < middle)):
+        part.coalesce(1).write.mode("append").parquet(path)
+    stream = s.readStream.schema("ts timestamp").option("maxFilesPerTrigger", 1).parquet(path)
+    windows = ingest.run_updates(ingest.arrivals_by(stream, "1 day"), scratch(s, "stream"), ["window_start"])
+    total = F.lit(events.count()).cast("long")
+    return windows.agg(total.alias("arrivals"), F.sum("arrivals").alias("counted")).withColumn("late", F.col("arrivals") - F.col("counted"))
+
+
+@query("chunks_binary_tree", f"{REC}{sql.two_threshold(sql.PAGES)} SELECT file_id, CAST(ord AS INTEGER) AS ord, len, digest FROM chunks")
+def chunks_binary_tree(s, d):
+    """A tree of files on disk, read as such."""
+    path = scratch(s, "tree")
+    sources.write_tree(sources.pages(s, d).withColumn("name", F.concat(F.col("file_id").cast("string"), F.lit(".html"))), path)
+    tree = sources.binary_tree(s, path)
+    names = tree.select("file_id", F.regexp_extract("name", "^(.*)[.]html$", 1).cast("long").alias("page"))
+    return chunk_files(tree, SPEC).join(names, "file_id").select(F.col("page").alias("file_id"), "ord", "len", lower_hex())
 
 
 query("chunks_distinct_lengths", f"{REC}{sql.two_threshold(sql.DOCUMENTS)} SELECT count(DISTINCT len) AS n FROM chunks")(lambda s, d: chunks_of(s, d).agg(F.countDistinct("len").alias("n")))
 query("cluster_kind_counts", f"{REC}{CLUSTERS} SELECT kind, count(*) AS n FROM report GROUP BY 1")(lambda s, d: flagship(s, d).report.groupBy("kind").agg(F.count("*").alias("n")))
 query("representative_links", f"{REC}{REP_LINKS} SELECT a, b FROM links")(lambda s, d: flagship(s, d).links.select("a", "b"))
-query("accuracy_by_chunker")(
-    lambda s, d: measures.pair_accuracy(similarity.similar_pairs(edges_of(s, d, ChunkSpec.for_average(100, "basic")), docs(s, d), MATCH), core.truth_of(s, d)).select(F.lit("basic").alias("chunker"), "*").unionByName(measures.pair_accuracy(links_of(s, d), core.truth_of(s, d)).select(F.lit("two_threshold").alias("chunker"), "*"))
-)

@@ -51,6 +51,27 @@ def binary_tree(spark: SparkSession, path: str, repo: str = "tree") -> DataFrame
     return df.select(F.xxhash64("path").alias("file_id"), F.lit(repo).alias("repo"), cut.alias("folder"), F.regexp_extract("path", r"([^/]*)$", 1).alias("name"), "content", F.col("length").alias("n_bytes"))
 
 
+def write_tree(files: DataFrame, path: str) -> None:
+    """Every file of a table (name, content) as a file below ``path``, in a folder for each task; a task that runs twice writes the same names."""
+
+    def run(batches):
+        import pyarrow as pa
+        from pyspark import TaskContext
+
+        from chunkgraph.storage import open_fs
+
+        fs, folder = open_fs(path)
+        folder = f"{folder}/{TaskContext.get().partitionId():06d}"
+        fs.create_dir(folder, recursive=True)
+        for batch in batches:
+            for name, content in zip(batch.column("name").to_pylist(), batch.column("content"), strict=True):
+                with fs.open_output_stream(f"{folder}/{name}") as out:
+                    out.write(content.as_buffer() if content.is_valid else b"")
+            yield pa.RecordBatch.from_pydict({"n": [batch.num_rows]})
+
+    files.select("name", "content").mapInArrow(run, "n long").agg(F.sum("n")).collect()
+
+
 def index_files(files: DataFrame) -> DataFrame:
     """Dense file numbers in order of folder, name and id, without a single-task sort: counts per range, then offsets."""
     from chunkgraph.storage import stored

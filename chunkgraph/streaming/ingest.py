@@ -66,7 +66,7 @@ def copies_within(left: DataFrame, right: DataFrame, days: int) -> DataFrame:
 
 
 def growing_degree(stream: DataFrame, cap: int) -> DataFrame:
-    """digest, degree once a chunk's number of file arrivals passes ``cap`` (state per digest; ``stream``: digest, file_id)."""
+    """digest, degree once the number of a chunk's files passes ``cap`` (``stream``: digest, file_id; a file that arrives again counts once)."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def track(key, batches, state: GroupState):
@@ -79,7 +79,7 @@ def growing_degree(stream: DataFrame, cap: int) -> DataFrame:
         if crossed:
             yield pd.DataFrame({"digest": [key[0]], "degree": [count]})
 
-    return stream.groupBy("digest").applyInPandasWithState(track, "digest string, degree long", "count long, done boolean", "append", GroupStateTimeout.NoTimeout)
+    return stream.dropDuplicates(["digest", "file_id"]).groupBy("digest").applyInPandasWithState(track, "digest string, degree long", "count long, done boolean", "append", GroupStateTimeout.NoTimeout)
 
 
 def stream_table(spark: SparkSession, path: str, schema) -> DataFrame:
@@ -94,3 +94,13 @@ def run_to_table(stream: DataFrame, path: str, mode: str = "append") -> DataFram
         return spark.read.schema(stream.schema).parquet(f"{path}/out")
     stream.writeStream.foreachBatch(lambda df, i: df.write.mode("overwrite").parquet(f"{path}/out")).option("checkpointLocation", f"{path}/state").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
     return spark.read.schema(stream.schema).parquet(f"{path}/out")
+
+
+def run_updates(stream: DataFrame, path: str, keys: list[str]) -> DataFrame:
+    """Run a streaming plan in update mode: each batch writes the rows that it changed, and the latest of each key counts."""
+    spark = stream.sparkSession
+    write = lambda df, i: df.write.mode("overwrite").parquet(f"{path}/out/batch={i}")
+    stream.writeStream.foreachBatch(write).option("checkpointLocation", f"{path}/state").outputMode("update").trigger(availableNow=True).start().awaitTermination()
+    rest = [c for c in stream.columns if c not in keys]
+    found = spark.read.schema(stream.schema).option("basePath", f"{path}/out").parquet(f"{path}/out/batch=*").withColumn("batch", F.regexp_extract(F.input_file_name(), "batch=([0-9]+)", 1).cast("long"))
+    return found.groupBy(*keys).agg(*(F.max_by(c, "batch").alias(c) for c in rest))
