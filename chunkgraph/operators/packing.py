@@ -69,20 +69,33 @@ def next_fit(components: DataFrame, capacity: int) -> DataFrame:
     return components.select("component", "weight").repartition(1).sortWithinPartitions(F.desc("weight"), "component").mapInArrow(run, "component long, bin_id long")
 
 
-def pack_components(components: DataFrame, capacity: int, packer: str = "first_fit") -> DataFrame:
+def pack_components(components: DataFrame, capacity: int, packer: str = "first_fit", count: int | None = None) -> DataFrame:
     """component, bin_id. ``components``: component, weight; a component heavier than the capacity gets its own bin."""
     if packer == "next_fit":
         return next_fit(components, capacity)
     place = {"first_fit": first_fit, "best_fit": best_fit}[packer]
-    groups = max(1, -(-components.count() // GROUP_ITEMS))
+    groups = max(1, -(-(components.count() if count is None else count) // GROUP_ITEMS))
 
-    def run(key, pdf):
-        pdf = pdf.sort_values(["weight", "component"], ascending=[False, True])
-        pdf["bin_id"] = [b * groups + int(key[0]) for b in place(pdf["weight"].tolist(), capacity)]
-        return pdf[["component", "bin_id"]]
+    def run(batches):
+        import pyarrow as pa
 
-    dealt = components.withColumn("_g", F.pmod(F.xxhash64("component"), F.lit(groups)).cast("int"))
-    return dealt.groupBy("_g").applyInPandas(run, "component long, bin_id long")
+        def packed(group, held):
+            bins = [b * groups + group for b in place([w for _, w in held], capacity)]
+            return pa.RecordBatch.from_arrays([pa.array([c for c, _ in held], pa.int64()), pa.array(bins, pa.int64())], ["component", "bin_id"])
+
+        at, held = None, []
+        for batch in batches:
+            for group, component, weight in zip(*(batch.column(c).to_pylist() for c in ("_g", "component", "weight")), strict=True):
+                if group != at and held:
+                    yield packed(at, held)
+                    held = []
+                at = group
+                held.append((component, weight))
+        if held:
+            yield packed(at, held)
+
+    dealt = components.select("component", "weight", F.pmod(F.xxhash64("component"), F.lit(groups)).cast("int").alias("_g"))
+    return dealt.repartition("_g").sortWithinPartitions("_g", F.desc("weight"), "component").mapInArrow(run, "component long, bin_id long")
 
 
 def bin_stats(components: DataFrame, bins: DataFrame, capacity: int) -> DataFrame:

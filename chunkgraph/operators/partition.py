@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from chunkgraph.config import PartitionSpec
 from chunkgraph.operators.components import connected_components
-from chunkgraph.operators.graph import heavy_chunks, without
+from chunkgraph.operators.graph import without
 from chunkgraph.storage import stored
 
 MODES = ("sort", "bucket", "global")
@@ -49,13 +49,28 @@ def union_edges(edges: DataFrame, shape: str = "chain", hot: int = HOT_FILES, sa
     return out.where("a is not null and a < b")
 
 
+def first_files(edges: DataFrame) -> DataFrame:
+    """digest, a (its least file), d (its number of files)."""
+    return edges.groupBy("digest").agg(F.min("file_id").alias("a"), F.count("*").alias("d"))
+
+
+def connected_files(edges: DataFrame, n_files: int, spec: PartitionSpec | None = None, firsts: DataFrame | None = None) -> DataFrame:
+    """file_id, component of the files that a chunk of at most the cap's files connects with another.
+
+    One aggregate gives the least file and the number of files of each chunk, so chunks of one file and chunks beyond
+    the cap leave at once; every other file of a chunk is linked to its least one, without any order in a chunk.
+    """
+    spec = spec or PartitionSpec()
+    least = (first_files(edges) if firsts is None else firsts).where((F.col("d") > 1) & (F.col("d") <= spec.cap(n_files)))
+    pairs = edges.select("digest", F.col("file_id").alias("b")).join(least.select(F.col("digest").alias("of"), "a"), F.col("digest") == F.col("of")).where("a < b")
+    return connected_components(pairs.select("a", "b"), spec.engine).select(F.col("node").alias("file_id"), "component")
+
+
 def file_components(edges: DataFrame, n_files: int, spec: PartitionSpec | None = None) -> DataFrame:
     """file_id, component of every file in ``edges``; chunks above the degree cap connect nothing."""
-    spec = spec or PartitionSpec()
-    light = without(edges, heavy_chunks(edges, spec.cap(n_files)))
-    found = connected_components(union_edges(light), spec.engine)
+    found = connected_files(edges, n_files, spec)
     all_files = edges.select("file_id").distinct()
-    return all_files.join(found.select(F.col("node").alias("file_id"), "component"), "file_id", "left").select("file_id", F.coalesce("component", "file_id").alias("component"))
+    return all_files.join(found, "file_id", "left").select("file_id", F.coalesce("component", "file_id").alias("component"))
 
 
 def drop_singletons(components: DataFrame) -> DataFrame:

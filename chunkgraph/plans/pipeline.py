@@ -50,12 +50,14 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
         used, sizes = chunks.join(reps, "file_id", "left_semi"), sizes.join(reps, "file_id", "left_semi")
     with timer.stage("graph"):
         edges = stored(graph.file_chunk_edges(used), "edges")
-        planner = Planner.measure(edges, match)
+        firsts = stored(partition.first_files(edges), "chunks-of-edges")
+        planner = Planner.measure(edges, match, firsts)
     components = None
     if partitioned == "always" or partitioned == "auto" and planner.partitions(part):
         with timer.stage("partition"):
-            components = stored(partition.drop_singletons(partition.file_components(edges, planner.files, part)), "components")
-        edges_in = edges.join(components.select("file_id"), "file_id", "left_semi")
+            components = stored(partition.connected_files(edges, planner.files, part, firsts), "components")
+        # a chunk of one file can link nothing
+        edges_in = edges.join(firsts.where("d > 1").select(F.col("digest").alias("of")), F.col("digest") == F.col("of"), "left_semi")
         if part.stop_scope == "everywhere":
             edges_in = graph.without(edges_in, graph.heavy_chunks(edges, part.cap(planner.files)))
         links = solve_partitioned(edges_in, components, sizes, planner.match, part)
@@ -76,10 +78,14 @@ def solve_partitioned(edges: DataFrame, components: DataFrame, sizes: DataFrame,
     edges, files = similarity.long_enough(edges, sizes, match)
     placed = edges.join(components, "file_id")
     weights = stored(placed.groupBy("component").agg(F.count("*").alias("weight")), "weights")
-    bins = packing.pack_components(weights.where(F.col("weight") <= part.bin_capacity), part.bin_capacity, part.packer) if part.packer else weights.select("component", F.col("component").alias("bin_id"))
-    shared = solve_bins(placed.join(stored(bins, "bins"), "component"), match)
-    large = weights.where(F.col("weight") > part.bin_capacity)
-    if large.limit(1).count():
+    # bins no larger than the capacity, and small enough that all tasks have some
+    row = weights.agg(F.sum("weight").alias("all"), F.max("weight").alias("most"), F.count("*").alias("n")).first()
+    each = -(-(row["all"] or 0) // (4 * int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
+    capacity = max(1, min(part.bin_capacity, max(each, row["most"] or 0)))
+    bins = packing.pack_components(weights.where(F.col("weight") <= part.bin_capacity), capacity, part.packer, row["n"]) if part.packer else weights.select("component", F.col("component").alias("bin_id"))
+    shared = solve_bins(placed.join(bins, "component"), match)
+    if (row["most"] or 0) > part.bin_capacity:
+        large = weights.where(F.col("weight") > part.bin_capacity)
         shared = shared.union(similarity.shared_chunks(placed.join(large.select("component"), "component", "left_semi").drop("component"), match))
     return similarity.thresholds(shared, files, match)
 

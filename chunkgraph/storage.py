@@ -20,9 +20,23 @@ def shared_root(spark: SparkSession) -> str:
     return root if "://" in root else "file://" + root.removeprefix("file:")
 
 
+#: Paths that this process has handed out.
+_WRITTEN: list[str] = []
+
+
 def scratch(spark: SparkSession, name: str) -> str:
     """A fresh path under the shared folder."""
-    return f"{shared_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
+    _WRITTEN.append(f"{shared_root(spark)}/{name}-{uuid.uuid4().hex[:12]}")
+    return _WRITTEN[-1]
+
+
+def clean(spark: SparkSession) -> int:
+    """Delete what this process has written under the shared folder, once its results are read; the number of paths."""
+    jvm, done = spark.sparkContext._jvm, 0
+    while _WRITTEN:
+        path = jvm.org.apache.hadoop.fs.Path(_WRITTEN.pop())
+        done += path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    return done
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:

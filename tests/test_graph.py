@@ -177,3 +177,51 @@ def test_automatic_plan_keeps_links_of_heavy_chunks(spark):
         assert len(rows(auto.links)) == (n_files - alone) * (n_files - alone - 1) // 2
         assert rows(auto.links) == rows(never.links)
         assert auto.decisions[-1].startswith("no partition after all")
+
+
+def test_thresholds_are_not_rounded(spark):
+    """25.005 % is above 25 %."""
+    e = edges(spark, [("x", 1, 5001, 1), ("x", 2, 5001, 1)])
+    f = files(spark, {1: 20_000, 2: 30_000})
+    assert [r.pct_bp for r in similarity.similar_pairs(e, f, MatchSpec(min_pct=25.0)).collect()] == [2500]
+    assert similarity.similar_pairs(e, files(spark, {1: 20_004, 2: 30_000}), MatchSpec(min_pct=25.0)).count() == 0
+    assert similarity.similar_pairs(e, files(spark, {1: 20_004, 2: 30_000}), MatchSpec(min_pct=25.0, inclusive=True)).count() == 1
+
+
+def test_a_chunk_of_all_files_has_many_chains(spark):
+    e = edges(spark, [("hot", k, 5, 1) for k in range(3000)] + [("cool", k, 5, 1) for k in range(3000, 3004)])
+    plain, salted = partition.union_edges(e), partition.union_edges(e, hot=100, salts=8)
+    for pairs in (plain, salted, partition.union_edges(e, "star")):
+        assert rows(connected_components(pairs).groupBy("component").count()) == [(0, 3000), (3000, 4)]
+    assert salted.count() == plain.count() == 3002
+    assert rows(partition.connected_files(e, 100, PartitionSpec(cap_fraction=0.5))) == [(k, 3000) for k in range(3000, 3004)]
+
+
+def test_bins_give_the_pairs_of_the_joins(spark, monkeypatch):
+    import random
+
+    from chunkgraph.plans import pipeline
+
+    rnd = random.Random(7)
+    e = edges(spark, sorted({(f"c{g}_{rnd.randrange(9)}", 10 * g + rnd.randrange(10)) + (7, 1) for g in range(12) for _ in range(30)}))
+    e = e.withColumn("mult", F.pmod(F.col("file_id"), F.lit(3)) + 1)
+    f = files(spark, {k: 60 for k in range(120)})
+    components = partition.connected_files(e, 1000, PartitionSpec())
+    monkeypatch.setattr(pipeline, "PAIR_ROWS", 5)
+    for match in (MatchSpec(min_pct=10), MatchSpec(min_pct=None, multiplicity="set"), MatchSpec(min_pct=10, strategy="postings")):
+        want = rows(similarity.similar_pairs(e, f, match))
+        for part in (PartitionSpec(bin_capacity=40), PartitionSpec(packer=None), PartitionSpec(packer="best_fit"), PartitionSpec(bin_capacity=15)):
+            assert rows(pipeline.solve_partitioned(e, components, f, match, part)) == want
+
+
+def test_shingle_yardstick_equals_brute_force(spark):
+    """Groups of any size count: no shingle is too frequent to be evidence."""
+    import random
+
+    rnd = random.Random(3)
+    base = [f"w{k}" for k in range(40)]
+    texts = [" ".join(w if rnd.random() > 0.03 else f"x{rnd.randrange(99)}" for w in base) for _ in range(70)] + [" ".join(base)] * 9 + ["a b", "", "p q r", "p q r s"]
+    sets = [{tuple(w[i : i + 3]) for i in range(len(w) - 2)} for w in map(str.split, texts)]
+    want = sorted((a, b, 10000 * len(sets[a] & sets[b]) // len(sets[a] | sets[b])) for b in range(len(texts)) for a in range(b) if sets[a] and sets[b] and 2 * len(sets[a] & sets[b]) >= len(sets[a] | sets[b]))
+    df = spark.createDataFrame(list(enumerate(texts)), "file_id long, text string")
+    assert rows(measures.shingle_truth(df)) == want and len(want) > 1000

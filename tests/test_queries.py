@@ -8,7 +8,7 @@ import __spark_entry__ as entry_module
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 OWN = [n for n in entry_module.core.QUERIES | entry_module.surround.QUERIES]
 #: A spread over all groups; the rest is compared by the driver.
-SOME = [n for k, n in enumerate(sorted(OWN)) if k % 4 == 0]
+SOME = [n for k, n in enumerate(sorted(OWN)) if k % 2 == 0]
 
 
 @pytest.fixture(scope="module")
