@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -105,3 +105,22 @@ def release() -> None:
     trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # only glibc has it
     if trim is not None:
         trim(0)
+
+
+#: What empties the caches that the modules keep in a worker, by name.
+CACHES: dict[str, Callable[[], None]] = {}
+
+
+def claim(owner: str) -> None:
+    """A task of one operator begins: a worker keeps the caches of one kind of operator at a time."""
+    others = [clear for name, clear in CACHES.items() if name != owner]
+    if others:
+        for clear in others:
+            clear()
+        release()
+
+
+def collect_garbage(spark: SparkSession) -> None:
+    """Between stages: every executor collects its garbage, and gives heap and buffers that are free back to the system."""
+    tasks = 2 * spark.sparkContext.defaultParallelism
+    spark.range(0, tasks, 1, tasks).select(F.expr("java_method('java.lang.System', 'gc')")).write.format("noop").mode("overwrite").save()

@@ -8,6 +8,8 @@ import re
 from collections.abc import Iterator
 from functools import lru_cache
 
+from chunkgraph.llm._common import CACHES, claim
+
 STOPS = ".,;:!?"
 # Fixed signs of byte-level BPE: bytes that print stand for themselves, the others in order for 256 and up.
 _PRINTED = {*range(33, 127), *range(161, 173), *range(174, 256)}
@@ -29,7 +31,7 @@ class PieceEncoder:
     """
 
     #: Encoded pieces that a worker keeps of each kind, those that a chunk holds more than once; a full cache stays as it is.
-    KEEP = 100_000
+    KEEP = 60_000
     #: Bytes that are cut into pieces at once.
     CHUNK = 1 << 22
 
@@ -175,9 +177,13 @@ class PieceEncoder:
 @lru_cache(maxsize=1)
 def encoder(path: str) -> PieceEncoder:
     """One per worker process and file."""
+    claim("encoder")
     return PieceEncoder(path)
 
 
+CACHES["encoder"] = encoder.cache_clear
+
+
 def default_tokenizer() -> str:
     from chunkgraph import _tokenizer_assets
 

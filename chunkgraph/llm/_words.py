@@ -9,6 +9,8 @@ from __future__ import annotations
 from collections.abc import Iterator
 from functools import lru_cache
 
+from chunkgraph.llm._common import CACHES, claim
+
 #: Fixed odd multipliers: of bytes within a word, and of words within a run.
 BYTE = 0xD1342543DE82EF95
 JOIN = 0x9E3779B97F4A7C15
@@ -34,6 +36,7 @@ def _powers(n: int):
     """Powers of BYTE and of its inverse."""
     import numpy as np
 
+    claim("words")
     out = []
     for base in (BYTE, pow(BYTE, -1, 1 << 64)):
         x = np.full(n, base, np.uint64)
@@ -42,6 +45,9 @@ def _powers(n: int):
     return out
 
 
+CACHES["words"] = _powers.cache_clear
+
+
 def mix(x):
     """A bijection that spreads bits (so that order is random)."""
     import numpy as np

@@ -27,7 +27,7 @@ import uuid
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import bounded, fresh_name, slices, strings
+from chunkgraph.llm._common import CACHES, bounded, claim, fresh_name, slices, strings
 from chunkgraph.storage import stored
 
 Q = 10
@@ -291,11 +291,15 @@ _HELD: dict[str, PassageIndex] = {}
 def held_index(name: str, items: list[tuple[int, str]], q: int, budget: float) -> PassageIndex:
     """The index of a block, built once per worker; only the last one is kept."""
     if name not in _HELD:
+        claim("passages")
         _HELD.clear()
         _HELD[name] = PassageIndex(items, q, budget)
     return _HELD[name]
 
 
+CACHES["passages"] = _HELD.clear
+
+
 def passage_blocks(passages: DataFrame, block_chars: int = BLOCK_CHARS):
     """The passages in blocks of bounded size, the distinct ones in order of id."""
     named = passages.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null and text <> ''").distinct()

@@ -26,7 +26,7 @@ import zlib
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from chunkgraph.llm._common import binaries, bounded, slices
+from chunkgraph.llm._common import CACHES, binaries, bounded, claim, slices
 
 LABELLED = 6000
 LEAST, LEAST_EACH = 40, 8
@@ -460,6 +460,10 @@ _HELD: dict[str, Scorer] = {}
 def held_scorer(name: str, models: dict[str, dict]) -> Scorer:
     """The scorer of a fit, built once per worker; only the last one is kept."""
     if name not in _HELD:
+        claim("scorer")
         _HELD.clear()
         _HELD[name] = Scorer(models)
     return _HELD[name]
+
+
+CACHES["scorer"] = _HELD.clear
