@@ -7,8 +7,8 @@ bundle, frame and the record's offset inside its decompressed frame.
 
 Of pages with equal payloads of at least ``min_revisit`` bytes, that with the smallest ``page_id`` is stored as a
 response, the others as revisit records that name it. Null html is an empty payload; repeated rows of the smallest
-page are all responses; a null ``page_id`` is never referred to; extra columns are ignored; an empty table gives no
-bundle and no rows.
+page are all responses, each with an identifier of its own; a null ``page_id`` is never referred to; a very long page
+is one record and one frame; extra columns are ignored; an empty table gives no bundle and no rows.
 """
 
 from __future__ import annotations
@@ -17,6 +17,7 @@ import hashlib
 import struct
 import uuid
 from collections.abc import Iterator
+from datetime import UTC, datetime
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -39,25 +40,23 @@ READ_SCHEMA = (
 )
 
 
-def record_id(page_id: int | None) -> str:
-    return f"<urn:page:{'' if page_id is None else page_id}>"
+def encode_record(page_id: int | None, url: str | None, payload: bytes, n_bytes: int, digest: str, refers_to: int | None, identifier: str, date: str) -> bytes:
+    """One WARC/1.1 record; a revisit keeps the HTTP header (with the payload's length) and drops the payload.
 
-
-def page_of(identifier: str) -> int | None:
-    digits = identifier.strip("<>").rpartition(":")[2]
-    return int(digits) if digits else None
-
-
-def encode_record(page_id: int | None, url: str | None, payload: bytes, n_bytes: int, digest: str, refers_to: int | None) -> bytes:
-    """One WARC/1.1 record; a revisit keeps the HTTP header (with the payload's length) and drops the payload."""
+    The identifier is the record's own, so rows that repeat a page are told apart. The page's number, and that of the
+    page which a revisit repeats, are extension fields: of the record that is revisited a writer in another task knows
+    the digest and the page, not the identifier.
+    """
     http = f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {n_bytes}\r\n\r\n".encode()
     block = http if refers_to is not None else http + payload
-    head = ["WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: {record_id(page_id)}"]
+    head = ["WARC/1.1", f"WARC-Type: {'response' if refers_to is None else 'revisit'}", f"WARC-Record-ID: {identifier}", f"WARC-Date: {date}"]
     if url is not None:
         head.append("WARC-Target-URI: " + "".join(url.splitlines()))
+    if page_id is not None:
+        head.append(f"Page-ID: {page_id}")
     head.append(f"WARC-Payload-Digest: sha256:{digest}")
     if refers_to is not None:
-        head += [f"WARC-Refers-To: {record_id(refers_to)}", f"WARC-Profile: {REVISIT_PROFILE}"]
+        head += [f"Refers-To-Page-ID: {refers_to}", f"WARC-Profile: {REVISIT_PROFILE}"]
     head += ["Content-Type: application/http; msgtype=response", f"Content-Length: {len(block)}"]
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
@@ -161,13 +160,17 @@ def with_revisits(pages: DataFrame, min_revisit: int = 100) -> DataFrame:
     )
 
 
-def write_bundles(records: DataFrame, root: str, level: int = 3) -> DataFrame:
+def write_bundles(records: DataFrame, root: str, level: int = 3, date: str | None = None) -> DataFrame:
     """Write the rows of ``with_revisits`` as bundles under ``root``; the index, stored there too.
 
+    ``date`` is that of the records, now by default (UTC, as WARC has it).
+
     A task names its bundles after itself and a random part, so a task that runs twice leaves an orphan, never a
     damaged bundle: only what the committed index names is read.
     """
 
+    date = date or datetime.now(UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
+
     def write(batches):
         import pyarrow as pa
         from pyspark import TaskContext
@@ -181,9 +184,10 @@ def write_bundles(records: DataFrame, root: str, level: int = 3) -> DataFrame:
                 if writer is None:
                     name = f"bundle-{task:06d}-{uuid.uuid4().hex[:10]}.warc.zst"
                     writer = BundleWriter(fs.open_output_stream(f"{folder}/{name}", compression=None), level)
-                record = encode_record(page_id, url, payload or b"", n_bytes, digest, refers_to)
+                identifier = f"<{uuid.uuid4().urn}>"
+                record = encode_record(page_id, url, payload or b"", n_bytes, digest, refers_to, identifier, date)
                 frame, offset = writer.add(record)
-                out.append((page_id, record_id(page_id), name, frame, offset, len(record)))
+                out.append((page_id, identifier, name, frame, offset, len(record)))
                 if writer.written > BUNDLE_BYTES:
                     writer.close()
                     writer = None
@@ -215,8 +219,8 @@ def read_bundles(spark: SparkSession, root: str, with_payload: bool = True) -> D
                     n_bytes = int(next(x for x in http.decode().split("\r\n") if x.startswith("Content-Length: "))[16:])
                     if kind == "response" and (len(payload) != n_bytes or hashlib.sha256(payload).hexdigest() != digest):
                         raise ValueError(f"damaged record {fields['WARC-Record-ID']} in {name}")
-                    refers = fields.get("WARC-Refers-To")
-                    found.append((page_of(fields["WARC-Record-ID"]), fields["WARC-Record-ID"], kind, fields.get("WARC-Target-URI"), n_bytes, digest, page_of(refers) if refers else None, payload if with_payload and kind == "response" else None))
+                    page, refers = (int(v) if (v := fields.get(field)) is not None else None for field in ("Page-ID", "Refers-To-Page-ID"))
+                    found.append((page, fields["WARC-Record-ID"], kind, fields.get("WARC-Target-URI"), n_bytes, digest, refers, payload if with_payload and kind == "response" else None))
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), f.type) for c, f in zip(zip(*found, strict=True), schema, strict=True)], schema=schema)
 
     return names.repartition(input_partitions(names), "bundle").mapInArrow(read, READ_SCHEMA)

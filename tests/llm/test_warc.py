@@ -43,7 +43,7 @@ def test_index_finds_each_record_in_one_frame(spark, small):
     for r in index:
         bundle = readers.setdefault(r.bundle, warc.BundleReader(f"{root}/{r.bundle}"))
         fields, _, payload = bundle.record(r.frame, r.frame_offset)
-        assert fields["WARC-Record-ID"] == r.record_id and payload.decode() == html[r.page_id]
+        assert fields["WARC-Record-ID"] == r.record_id and len(fields["WARC-Date"]) == 20 and payload.decode() == html[r.page_id]
 
 
 def test_bundle_is_plain_zstandard():
@@ -55,9 +55,19 @@ def test_bundle_is_plain_zstandard():
 
     sink = Sink()
     writer = warc.BundleWriter(sink, frame_bytes=300)
-    records = [warc.encode_record(i, "u", b"p" * 200, 200, "d", None) for i in range(5)]
+    records = [warc.encode_record(i, "u", b"p" * 200, 200, "d", None, f"<urn:x:{i}>", "2024-01-01T00:00:00Z") for i in range(5)]
     places = [writer.add(r) for r in records]
     writer.close()
     assert len({f for f, _ in places}) > 1
     with zstandard.ZstdDecompressor().stream_reader(io.BytesIO(sink.data), read_across_frames=True) as reader:
         assert reader.read() == b"".join(records)
+
+
+def test_identifiers_tell_repeated_rows_apart(spark):
+    rows = [(1, "u", "x" * 200)] * 3 + [(2, "u", "x" * 200)] * 2 + [(None, "u", "y")] * 2
+    root = scratch(spark, "warc-test")
+    index = warc.write_bundles(warc.with_revisits(spark.createDataFrame(rows, "page_id long, url string, html string")), root).collect()
+    assert len({r.record_id for r in index}) == len(rows)
+    read = warc.read_bundles(spark, root).collect()
+    assert {r.record_id for r in read} == {r.record_id for r in index}
+    assert sorted((r.page_id or 0, r.record_type, r.refers_to or 0) for r in read) == [(0, "response", 0)] * 2 + [(1, "response", 0)] * 3 + [(2, "revisit", 1)] * 2
