@@ -71,7 +71,11 @@ class HashSpec:
 
 @dataclass(frozen=True)
 class MatchSpec:
-    """Which pairs are similar; thresholds are exceeded, or reached where ``inclusive``."""
+    """Which pairs are similar; thresholds are exceeded, or reached where ``inclusive``.
+
+    ``strategy``: how pairs are found: by self-join (``merge``, ``hash``), posting blocks, or by the rare chunks of each file
+    (``prefix``), which needs a threshold; without one it is a self-join.
+    """
 
     min_shared_bytes: int | None = None
     min_pct: float | None = 25.0
@@ -84,7 +88,7 @@ class MatchSpec:
     def __post_init__(self):
         if self.pct_basis not in ("smaller", "larger", "first", "mean", "both"):
             raise ValueError("unknown percent basis")
-        if self.multiplicity not in ("bag", "set") or self.combine not in ("any", "all") or self.strategy not in ("merge", "hash", "postings"):
+        if self.multiplicity not in ("bag", "set") or self.combine not in ("any", "all") or self.strategy not in ("merge", "hash", "postings", "prefix"):
             raise ValueError("unknown multiplicity, combination or strategy")
 
 

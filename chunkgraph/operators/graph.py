@@ -50,10 +50,10 @@ def content_digests(chunks: DataFrame, files: DataFrame | None = None) -> DataFr
     return joined.select("file_id", F.coalesce("content_digest", F.lit(EMPTY_DIGEST)).alias("content_digest"), F.coalesce("n_chunks", F.lit(0)).cast("long").alias("n_chunks"), F.coalesce("n_bytes", F.lit(0)).cast("long").alias("n_bytes"))
 
 
-def representatives(digests: DataFrame) -> DataFrame:
-    """file_id, representative: the smallest id with the same content."""
+def representatives(digests: DataFrame, *more: str) -> DataFrame:
+    """file_id, representative (the smallest id with the same content), and ``more`` columns of ``digests``."""
     least = digests.groupBy("content_digest").agg(F.min("file_id").alias("representative"))
-    return digests.join(least, "content_digest").select("file_id", "representative")
+    return digests.join(least, "content_digest").select("file_id", "representative", *more)
 
 
 def identical_sets(digests: DataFrame) -> DataFrame:

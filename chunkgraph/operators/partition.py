@@ -50,8 +50,9 @@ def union_edges(edges: DataFrame, shape: str = "chain", hot: int = HOT_FILES, sa
 
 
 def first_files(edges: DataFrame) -> DataFrame:
-    """digest, a (its least file), d (its number of files)."""
-    return edges.groupBy("digest").agg(F.min("file_id").alias("a"), F.count("*").alias("d"))
+    """digest, a (its least file), d (its number of files), most (its greatest length, where edges have lengths)."""
+    more = [F.max("len").alias("most")] if "len" in edges.columns else []
+    return edges.groupBy("digest").agg(F.min("file_id").alias("a"), F.count("*").alias("d"), *more)
 
 
 def connected_files(edges: DataFrame, n_files: int, spec: PartitionSpec | None = None, firsts: DataFrame | None = None) -> DataFrame:

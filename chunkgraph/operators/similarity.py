@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from chunkgraph.config import MatchSpec
+from chunkgraph.storage import stored
 
 #: Files of one list block; longer posting lists are paired block by block.
 POSTING_BLOCK = 256
@@ -18,7 +19,7 @@ def shared_chunks(edges: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
     if spec.strategy == "postings":
         pairs = posting_pairs(edges)
     else:
-        hint = {"merge": "merge", "hash": "shuffle_hash"}[spec.strategy]
+        hint = {"merge": "merge", "hash": "shuffle_hash", "prefix": "merge"}[spec.strategy]
         other = edges.select("digest", F.col("file_id").alias("b"), F.col("mult").alias("mult_b"))
         pairs = edges.select("digest", F.col("file_id").alias("a"), "len", "mult").join(other.hint(hint), "digest").where("a < b")
     times = least.cast("long")
@@ -44,6 +45,46 @@ def posting_pairs(edges: DataFrame, block: int = POSTING_BLOCK) -> DataFrame:
     return once.select("digest", "len", side("x", "y", "file_id").alias("a"), side("x", "y", "mult").alias("mult"), side("y", "x", "file_id").alias("b"), side("y", "x", "mult").alias("mult_b"))
 
 
+def beyond_any(spec: MatchSpec, shared: Column, n: Column) -> Column:
+    """Whether ``shared`` bytes may be beyond the thresholds in a pair whose shorter file has ``n`` bytes (no basis is shorter)."""
+    beyond = (lambda x, t: x >= t) if spec.inclusive else (lambda x, t: x > t)
+    tests = [] if spec.min_shared_bytes is None else [beyond(shared, F.lit(spec.min_shared_bytes))]
+    if spec.min_pct is not None:
+        tests.append(beyond(shared * 1_000_000, F.lit(round(spec.min_pct * 10_000)) * n))
+    keep = tests[0]
+    for t in tests[1:]:
+        keep = keep & t if spec.combine == "all" else keep | t
+    return keep
+
+
+def prefix_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks of every pair that may be beyond the thresholds, exactly, without a self-join.
+
+    The chunks of a file are put in one order for all files, those of few files first. What follows a chunk in it (its
+    tail) bounds the bytes that two files share if that is the first chunk they share. So a pair is found from the chunks
+    of its shorter file whose tail is beyond the thresholds, and a chunk of very many files makes pairs only of those
+    that hold little else. The pairs found are then counted in full. ``degrees``: digest, d (files) and most (the greatest
+    length, as digests that are cut short may have several), of the edges.
+    """
+    if degrees is None:
+        edges = stored(edges, "edges")
+        degrees = stored(edges.groupBy("digest").agg(F.count("*").alias("d"), F.max("len").alias("most")).where("d > 1"), "degrees")
+    held = edges.where("file_id is not null").join(degrees.where("d > 1").select(F.col("digest").alias("of"), "d", "most"), F.col("digest") == F.col("of")).drop("of")
+    sized = held.join(files.select(F.col("file_id").alias("f"), "n_bytes"), F.col("file_id") == F.col("f")).drop("f")
+    weight = F.col("most") * (F.col("mult") if spec.multiplicity == "bag" else F.lit(1))
+    tail = F.sum(weight).over(Window.partitionBy("file_id").orderBy(F.desc("d"), F.desc("digest")))
+    rows = stored(sized.withColumn("tail", tail).select("digest", "file_id", "len", "mult", "n_bytes", "tail"), "tails")
+    short = rows.where(beyond_any(spec, F.col("tail"), F.col("n_bytes"))).select("digest", F.col("file_id").alias("s"), F.col("n_bytes").alias("n_s"))
+    long = rows.select("digest", F.col("file_id").alias("l"), F.col("n_bytes").alias("n_l"), "tail")
+    after = (F.col("n_s") < F.col("n_l")) | (F.col("n_s") == F.col("n_l")) & (F.col("s") < F.col("l"))
+    found = short.join(long, "digest").where(after & beyond_any(spec, F.col("tail"), F.col("n_s"))).select("s", "l").distinct()
+    one = found.join(rows.select(F.col("file_id").alias("s"), "digest", F.col("len").alias("len_s"), F.col("mult").alias("mult_s")), "s")
+    two = one.join(rows.select(F.col("file_id").alias("l"), "digest", F.col("len").alias("len_l"), F.col("mult").alias("mult_l")), ["l", "digest"])
+    both = (F.least("mult_s", "mult_l") if spec.multiplicity == "bag" else F.lit(1)).cast("long")
+    size = F.when(F.col("s") < F.col("l"), F.col("len_s")).otherwise(F.col("len_l"))
+    return two.groupBy(F.least("s", "l").alias("a"), F.greatest("s", "l").alias("b")).agg(F.sum(size * both).cast("long").alias("shared_bytes"), F.sum(both).alias("shared_chunks"))
+
+
 def base_of(n_a: Column, n_b: Column, basis: str) -> Column:
     """The length that a share is taken of; ``both`` gives the smaller of the two shares."""
     return {"smaller": F.least(n_a, n_b), "larger": F.greatest(n_a, n_b), "both": F.greatest(n_a, n_b), "first": n_a, "mean": F.floor((n_a + n_b) / 2)}[basis]
@@ -82,11 +123,18 @@ def long_enough(edges: DataFrame, files: DataFrame, spec: MatchSpec) -> tuple[Da
     return edges.join(files.select("file_id"), "file_id", "left_semi"), files
 
 
-def similar_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
-    """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds. ``files``: file_id, n_bytes."""
+def similar_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec | None = None, degrees: DataFrame | None = None) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds. ``files``: file_id, n_bytes; ``degrees`` (digest, d) where they are known."""
     spec = spec or MatchSpec()
     edges, files = long_enough(edges, files, spec)
-    return thresholds(shared_chunks(edges, spec), files, spec)
+    return thresholds(counted(edges, files, spec, degrees), files, spec)
+
+
+def counted(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks by the strategy of ``spec``: of the pairs that can be beyond the thresholds, or of all that share a chunk."""
+    if spec.strategy == "prefix" and (spec.min_pct is not None or spec.min_shared_bytes is not None):
+        return prefix_pairs(edges, files, spec, degrees)
+    return shared_chunks(edges, spec)
 
 
 def expand_links_to_copies(links: DataFrame, digests: DataFrame) -> DataFrame:

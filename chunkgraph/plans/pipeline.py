@@ -14,8 +14,8 @@ from chunkgraph.plans.planner import Planner
 from chunkgraph.operators.measures import StageTimer
 from chunkgraph.storage import stored
 
-#: Pair rows that a task makes of a component at once.
-PAIR_ROWS = 1 << 20
+#: Pair rows that a task makes of a component at once, and beyond which a component is no longer solved in one task.
+PAIR_ROWS, BIN_PAIRS = 1 << 20, 4 << 20
 
 
 @dataclass
@@ -36,18 +36,20 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
 
     ``partitioned``: always, never or auto (a planner's choice between ways to the same links: it partitions only where no
     chunk passes the cap, as files that only such chunks connect are not linked otherwise); ``identical``: collapse copies to one file, or inline
-    them like any other. Three things are written: chunks, edges and links; all else is lazy.
+    them like any other. What is used more than once is written (chunks, digests, sizes, edges, links, members); the report is lazy.
     """
     match, part = match or MatchSpec(), part or PartitionSpec()
     timer = StageTimer()
     with timer.stage("chunk"):
         chunks = stored(chunk_files(files, chunk, digest), "chunks")
-    digests = graph.content_digests(chunks, files)
+        digests = stored(graph.content_digests(chunks, files), "digests")
     sizes = digests.select("file_id", "n_bytes")
     used = chunks
     if identical == "collapse":
-        reps = graph.representatives(digests).where("file_id = representative").select("file_id")
-        used, sizes = chunks.join(reps, "file_id", "left_semi"), sizes.join(reps, "file_id", "left_semi")
+        with timer.stage("identical"):
+            named = stored(graph.representatives(digests, "n_bytes"), "representatives")
+        sizes = named.where("file_id = representative").select("file_id", "n_bytes")
+        used = without_files(chunks, named.where("file_id <> representative").select("file_id"))
     with timer.stage("graph"):
         edges = stored(graph.file_chunk_edges(used), "edges")
         firsts = stored(partition.first_files(edges), "chunks-of-edges")
@@ -62,7 +64,7 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
             edges_in = graph.without(edges_in, graph.heavy_chunks(edges, part.cap(planner.files)))
         links = solve_partitioned(edges_in, components, sizes, planner.match, part)
     else:
-        links = similarity.similar_pairs(edges, sizes, planner.match)
+        links = similarity.similar_pairs(edges, sizes, planner.match, firsts)
     with timer.stage("links"):
         links = stored(links, "links")
     with timer.stage("clusters"):
@@ -70,23 +72,32 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
     return Result(chunks, digests, edges, components, links, members, clusters.cluster_report(members, links, sizes), planner.decisions, timer.seconds)
 
 
+def without_files(chunks: DataFrame, copies: DataFrame, most_broadcast: int = 500_000) -> DataFrame:
+    """Chunks of files that are not in ``copies``; the list is broadcast only if it is short, and then no chunk is shuffled."""
+    chunks = chunks.where("file_id is not null")
+    return chunks.join(F.broadcast(copies) if copies.limit(most_broadcast + 1).count() <= most_broadcast else copies, "file_id", "left_anti")
+
+
 def solve_partitioned(edges: DataFrame, components: DataFrame, sizes: DataFrame, match: MatchSpec, part: PartitionSpec | None = None) -> DataFrame:
     """Each sub-problem on its own: components are packed into bins of ``bin_capacity`` metadata rows, and a bin is solved
-    in the memory of one task; its pairs are never shuffled. A component beyond the capacity is solved by the joins that
-    the planner's strategy names."""
+    in the memory of one task; its pairs are never shuffled. A component beyond the capacity, or with more than
+    ``BIN_PAIRS`` pair rows, is solved by the joins that the planner's strategy names."""
     part = part or PartitionSpec()
     edges, files = similarity.long_enough(edges, sizes, match)
     placed = edges.join(components, "file_id")
-    weights = stored(placed.groupBy("component").agg(F.count("*").alias("weight")), "weights")
+    by_chunk = placed.groupBy("component", "digest").agg(F.count("*").alias("n"))
+    # pairs beyond BIN_PAIRS weigh more than any capacity
+    heavy = F.when(F.sum(F.col("n") * (F.col("n") - 1) / 2) > BIN_PAIRS, part.bin_capacity + 1)
+    weights = stored(by_chunk.groupBy("component").agg(F.greatest(F.sum("n"), heavy).cast("long").alias("weight")), "weights")
     # bins no larger than the capacity, and small enough that all tasks have some
-    row = weights.agg(F.sum("weight").alias("all"), F.max("weight").alias("most"), F.count("*").alias("n")).first()
+    row = weights.agg(F.sum("weight").alias("all"), F.max("weight").alias("most"), F.max(F.when(F.col("weight") <= part.bin_capacity, F.col("weight"))).alias("most_in"), F.count("*").alias("n")).first()
     each = -(-(row["all"] or 0) // (4 * int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
-    capacity = max(1, min(part.bin_capacity, max(each, row["most"] or 0)))
+    capacity = max(1, min(part.bin_capacity, max(each, row["most_in"] or 0)))
     bins = packing.pack_components(weights.where(F.col("weight") <= part.bin_capacity), capacity, part.packer, row["n"]) if part.packer else weights.select("component", F.col("component").alias("bin_id"))
     shared = solve_bins(placed.join(bins, "component"), match)
     if (row["most"] or 0) > part.bin_capacity:
         large = weights.where(F.col("weight") > part.bin_capacity)
-        shared = shared.union(similarity.shared_chunks(placed.join(large.select("component"), "component", "left_semi").drop("component"), match))
+        shared = shared.union(similarity.counted(placed.join(large.select("component"), "component", "left_semi").drop("component"), files, match).select(*shared.columns))
     return similarity.thresholds(shared, files, match)
 
 

@@ -37,6 +37,10 @@ class Planner:
         return out
 
     def choose(self) -> None:
+        if self.match.strategy == "prefix":
+            self.decisions.append("no partition: rare chunks find the pairs, so that chunks of one file and chunks of very many make none")
+            self.decisions.append(f"prefix: a self-join would make {self.pair_rows} pair rows for {self.edges} edges")
+            return
         self.prune = bool(self.edges) and self.alone >= PRUNE_SHARE * self.edges
         self.decisions.append(f"{'partition' if self.prune else 'no partition'}: {self.alone} of {self.edges} edges have a chunk of one file")
         if self.match.strategy == "merge" and self.pair_rows > MANY_PAIRS * max(1, self.edges):

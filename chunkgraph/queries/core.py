@@ -19,7 +19,7 @@ from chunkgraph.storage import scratch, stored
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
 SPEC = ChunkSpec()
-MATCH = MatchSpec(min_pct=25.0)
+MATCH = MatchSpec(min_pct=25.0, strategy="prefix")
 CAP = 20
 
 
