@@ -9,6 +9,7 @@ from contextlib import contextmanager
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from chunkgraph.operators import shingles
 from chunkgraph.storage import stored
 
 
@@ -57,34 +58,16 @@ def pair_accuracy(links: DataFrame, truth: DataFrame) -> DataFrame:
 def shingle_truth(docs: DataFrame, width: int = 3, min_jaccard_bp: int = 5000) -> DataFrame:
     """a, b, jaccard_bp by shared word shingles (the yardstick; no shingle is left out). ``docs``: file_id, text.
 
-    Files with equal sets are one class. Two classes that are similar enough share a shingle among the rarest of each
-    (a set of n leaves room for n less the least overlap), so only these are joined, and what joins is compared in full.
+    Files with equal sets are one class. Two classes that are similar enough share a shingle among the first of each
+    (a set of n leaves room for n less the least overlap), so only these are dealt, and what meets is compared in full.
     """
-    words = F.filter(F.split("text", r"[ \t\n]+"), lambda w: w != "")
-
-    def grams(w):
-        starts = F.when(F.size(w) >= width, F.sequence(F.lit(0), F.size(w) - width))
-        return F.sort_array(F.array_distinct(F.transform(starts, lambda i: F.concat_ws(" ", *(F.get(w, i + k) for k in range(width))))))
-
-    # the words are bound to a lambda variable: a column would be inlined, and the text split again for each gram
-    sized = docs.select("file_id", F.transform(F.array(words), grams)[0].alias("g")).where("g is not null")
-    sized = stored(sized.withColumn("key", F.sha2(F.array_join("g", "\n"), 256)), "truth-sets")
-    classes = sized.groupBy("key").agg(F.min("file_id").alias("rep"))
-    members = stored(sized.select("file_id", "key").join(classes, "key").select("file_id", "rep"), "truth-classes")
-    sets = sized.join(members.where("file_id = rep").select("file_id"), "file_id", "left_semi").select(F.col("file_id").alias("rep"), "g", F.size("g").alias("n"))
-    rows = sets.select("rep", "n", F.explode("g").alias("g"))
-    often = rows.groupBy("g").agg(F.count("*").alias("df")).select(F.col("g").alias("of"), "df")
-    ranked = rows.join(often, F.col("g") == F.col("of")).groupBy("rep", "n").agg(F.sort_array(F.collect_list(F.struct("df", "g"))).alias("x"))
-    first = F.col("n") - F.ceil(F.col("n") * min_jaccard_bp / 10000) + 1
-    heads = ranked.select("rep", "n", F.explode(F.slice("x", F.lit(1), first.cast("int"))).alias("x")).where("x.df > 1").select("rep", "n", F.col("x.g").alias("g"))
-    other = heads.select("g", F.col("rep").alias("rep_b"), F.col("n").alias("n_b"))
-    near = (F.col("rep") < F.col("rep_b")) & (F.least("n", "n_b") * 10000 >= F.greatest("n", "n_b") * min_jaccard_bp)
-    pairs = heads.join(other, "g").where(near).select("rep", "rep_b").distinct()
-    of = lambda side: sets.select(F.col("rep").alias(side), F.col("g").alias(f"g_{side}"))
-    shared = F.size(F.array_intersect("g_rep", "g_rep_b"))
-    scored = pairs.join(of("rep"), "rep").join(of("rep_b"), "rep_b").select("rep", "rep_b", F.floor(shared * 10000 / (F.size("g_rep") + F.size("g_rep_b") - shared)).cast("long").alias("jaccard_bp")).where(F.col("jaccard_bp") >= min_jaccard_bp)
+    members, often, bitmaps = shingles.classes(docs, width)
+    one = shingles.only(docs, members.where("file_id <> rep").select("file_id"), "left_anti")
+    pairs = stored(shingles.candidates(one, often, width, min_jaccard_bp), "truth-pairs")
+    pairs = stored(shingles.possible(bitmaps, pairs, min_jaccard_bp), "truth-pairs")
+    scored = shingles.compared(one, pairs, width, min_jaccard_bp)
     of_class = lambda side: members.select(F.col("rep").alias(f"r_{side}"), F.col("file_id").alias(side))
-    across = scored.select(F.col("rep").alias("r_x"), F.col("rep_b").alias("r_y"), "jaccard_bp").join(of_class("x"), "r_x").join(of_class("y"), "r_y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "jaccard_bp")
+    across = scored.select(F.col("a").alias("r_x"), F.col("b").alias("r_y"), "jaccard_bp").join(of_class("x"), "r_x").join(of_class("y"), "r_y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), "jaccard_bp")
     within = of_class("x").join(of_class("y"), F.col("r_x") == F.col("r_y")).where("x < y").select(F.col("x").alias("a"), F.col("y").alias("b"), F.lit(10000).cast("long").alias("jaccard_bp"))
     return across.union(within)
 
