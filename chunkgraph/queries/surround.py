@@ -191,7 +191,8 @@ def sql_udf_pct(s, d):
     udfs.register(s)
     similarity.shared_chunks(edges_of(s, d)).createOrReplaceTempView("_shared")
     docs(s, d).select("file_id", "n_bytes").createOrReplaceTempView("_sizes")
-    return s.sql("SELECT a, b, shared_pct(shared_bytes, p.n_bytes, q.n_bytes, 'smaller') AS pct_bp FROM _shared JOIN _sizes p ON a = p.file_id JOIN _sizes q ON b = q.file_id").where("pct_bp > 2500")
+    # the threshold is compared without rounding
+    return s.sql("SELECT a, b, shared_pct(shared_bytes, p.n_bytes, q.n_bytes, 'smaller') AS pct_bp FROM _shared JOIN _sizes p ON a = p.file_id JOIN _sizes q ON b = q.file_id WHERE shared_bytes * 10000 > 2500 * least(p.n_bytes, q.n_bytes)")
 
 
 @query("udaf_content_digest", f"{REC}{CONTENT} SELECT file_id, content_digest FROM cd WHERE n_chunks > 0")
