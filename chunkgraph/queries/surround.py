@@ -273,10 +273,11 @@ def stream_degree(s, d):
 
     path = scratch(s, "pairs")
     # every pair arrives twice, and a file counts once
-    pairs = edges_of(s, d).select(lower_hex(), "file_id")
-    pairs.union(pairs).write.parquet(path)
-    stream = ingest.stream_table(s, path, s.read.parquet(path).schema)
-    return ingest.run_to_table(ingest.growing_degree(stream, 4), scratch(s, "stream")).select("digest")
+    pairs = edges_of(s, d).select("digest", "file_id")
+    pairs.write.parquet(path)
+    s.read.schema(pairs.schema).parquet(path).write.mode("append").parquet(path)
+    stream = ingest.stream_table(s, path, pairs.schema)
+    return ingest.run_degrees(stream, scratch(s, "stream"), 4).select(lower_hex())
 
 
 def arrivals_stream(s, d):

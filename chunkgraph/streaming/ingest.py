@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -82,6 +83,35 @@ def growing_degree(stream: DataFrame, cap: int) -> DataFrame:
     return stream.dropDuplicates(["digest", "file_id"]).groupBy("digest").applyInPandasWithState(track, "digest string, degree long", "count long, done boolean", "append", GroupStateTimeout.NoTimeout)
 
 
+def growing_degrees(batch: DataFrame, batch_id: int, store: str, cap: int) -> None:
+    """The same by joins, for batches of very many chunks: pairs that are new go to the store, and what passes ``cap`` in this batch to its ``out``.
+
+    A batch has folders of its own that are overwritten, so a batch that is run again leaves the same store.
+    """
+    spark, new = batch.sparkSession, batch.select("digest", "file_id").distinct()
+    earlier = lambda what, like: spark.read.schema(like.schema).option("basePath", f"{store}/{what}").parquet(*(f"{store}/{what}/batch={k}" for k in range(batch_id)))
+    if batch_id:
+        new = new.join(earlier("pairs", new), ["digest", "file_id"], "left_anti")
+    new.write.mode("overwrite").parquet(f"{store}/pairs/batch={batch_id}")
+    counts = spark.read.schema(new.schema).parquet(f"{store}/pairs/batch={batch_id}").groupBy("digest").agg(F.count("*").alias("n"))
+    total = counts.withColumn("before", F.lit(0).cast("long"))
+    if batch_id:
+        held = earlier("pairs", new).groupBy("digest").agg(F.count("*").alias("before"))
+        total = counts.join(held, "digest", "left").select("digest", "n", F.coalesce("before", F.lit(0)).alias("before"))
+    crossed = total.where((F.col("before") <= cap) & (F.col("before") + F.col("n") > cap)).select("digest", (F.col("before") + F.col("n")).alias("degree"))
+    crossed.write.mode("overwrite").parquet(f"{store}/out/batch={batch_id}")
+
+
+def run_degrees(stream: DataFrame, path: str, cap: int) -> DataFrame:
+    """digest, degree as ``growing_degree`` has them, over what is there."""
+    stream.writeStream.foreachBatch(lambda df, i: growing_degrees(df, i, path, cap)).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
+    out = stream.select("digest", F.lit(0).cast("long").alias("degree"))
+    try:
+        return stream.sparkSession.read.schema(out.schema).parquet(f"{path}/out/batch=*")
+    except AnalysisException:  # nothing has arrived
+        return stream.sparkSession.createDataFrame([], out.schema)
+
+
 def stream_table(spark: SparkSession, path: str, schema) -> DataFrame:
     return spark.readStream.schema(schema).parquet(path)
 
