@@ -205,7 +205,7 @@ query("not_in_master", f"SELECT doc_id AS file_id FROM documents WHERE doc_id >=
     lambda s, d: graph.not_in_master((x := digests_of(s, d)).where(F.col("file_id") >= half(s, d)), x.where(F.col("file_id") < half(s, d))).select("file_id")
 )
 query("link_reduction", f"{REC}{REP_LINKS}, k_ AS (SELECT set_id, n_files AS k FROM sets) SELECT (SELECT count(*) FROM links) AS with_handling, CAST((SELECT coalesce(sum(p.k * q.k), 0) FROM links JOIN k_ p ON a = p.set_id JOIN k_ q ON b = q.set_id) + (SELECT sum(k * (k - 1) // 2) FROM k_) AS BIGINT) AS without_handling")(
-    lambda s, d: similarity.link_reduction(find_similar(docs(s, d), SPEC, match=MATCH).links, digests_of(s, d))
+    lambda s, d: similarity.link_reduction((r := find_similar(docs(s, d), SPEC, match=MATCH)).links, r.digests)
 )
 
 # ---- clusters and reports ----
@@ -223,7 +223,7 @@ query("review_rows", f"{REC}{CLUSTERS} SELECT CAST(count(*) + sum(n_links) + sum
 def report_hierarchy(s, d):
     files = docs(s, d)
     r = find_similar(files, SPEC, match=MATCH)
-    return clusters.hierarchical_report(r.report, r.members, r.links, files)
+    return clusters.hierarchical_report(stored(r.report, "report"), r.members, r.links, files)
 
 
 # ---- partitioning ----
