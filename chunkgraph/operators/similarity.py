@@ -10,6 +10,8 @@ from chunkgraph.storage import stored
 
 #: Files of one list block; longer posting lists are paired block by block.
 POSTING_BLOCK = 256
+#: Sizes of files that are broadcast, so that pairs are not shuffled for them.
+MOST_SIZES = 1_000_000
 
 
 def shared_chunks(edges: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
@@ -98,7 +100,9 @@ def percent(shared: Column, n_a: Column, n_b: Column, basis: str) -> Column:
 
 def thresholds(shared: DataFrame, files: DataFrame, spec: MatchSpec) -> DataFrame:
     """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds, which are compared without rounding."""
-    size = lambda side: files.select(F.col("file_id").alias(side), F.col("n_bytes").alias(f"n_{side}"))
+    few = files.select("file_id").limit(MOST_SIZES + 1).count() <= MOST_SIZES
+    sized = lambda side: files.select(F.col("file_id").alias(side), F.col("n_bytes").alias(f"n_{side}"))
+    size = lambda side: F.broadcast(sized(side)) if few else sized(side)
     scored = shared.join(size("a"), "a").join(size("b"), "b")
     beyond = (lambda x, t: x >= t) if spec.inclusive else (lambda x, t: x > t)
     tests = []
