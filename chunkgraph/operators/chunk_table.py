@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from chunkgraph.config import ChunkSpec, HashSpec
 from chunkgraph.functions.chunkers import cuts
+from chunkgraph.storage import stored
 
 CHUNK_SCHEMA = "file_id long, ord int, off long, len long, digest binary"
 
@@ -47,6 +48,78 @@ def chunk_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSp
     return files.select("file_id", "content").mapInArrow(run, CHUNK_SCHEMA)
 
 
+def cut_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSpec | None = None) -> DataFrame:
+    """A row for each file: file_id, content_digest, n_chunks, n_bytes, and held, its different chunks (digest, len, mult).
+
+    The task that cuts a file has all its chunks, so it folds repeated ones and digests their order; nothing is shuffled
+    for either. Files without an id have no chunk, as in ``graph.content_digests``.
+    """
+    spec, digests = spec or ChunkSpec(), digests or HashSpec()
+
+    def run(batches):
+        import hashlib
+        from itertools import accumulate
+
+        import numpy as np
+        import pyarrow as pa
+
+        md5 = digests == HashSpec()
+
+        def flush(rows, ends, chunks):
+            digest, size, mult = chunks
+            whole = pa.Array.from_buffers(pa.binary(), len(digest), [None, pa.py_buffer(np.array([0, *accumulate(map(len, digest))], np.int32)), pa.py_buffer(b"".join(digest))])
+            flat = pa.StructArray.from_arrays([whole, pa.array(size, pa.int64()), pa.array(mult, pa.int64())], ["digest", "len", "mult"])
+            columns = [pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.string(), pa.int64(), pa.int64()), strict=True)]
+            return pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat)], ["file_id", "content_digest", "n_chunks", "n_bytes", "held"])
+
+        for batch in batches:
+            rows, ends, chunks = [[], [], [], []], [0], [[], [], []]
+            for file_id, content in zip(batch.column("file_id").to_pylist(), batch.column("content").cast(pa.binary()), strict=True):
+                content, s, at, order, n = b"" if file_id is None else content.as_py() or b"", 0, {}, [], len(chunks[0])
+                for e in cuts(np.frombuffer(content, np.uint8), spec):
+                    part = content[s:e]
+                    d = hashlib.md5(part, usedforsecurity=False).digest() if md5 else digest_of(part, digests)
+                    order.append(d)
+                    k = at.setdefault(d, n)
+                    if k == n:
+                        for column, v in zip(chunks, (d, e - s, 1), strict=True):
+                            column.append(v)
+                        n += 1
+                    else:
+                        # digests that are cut short may stand for chunks of several lengths
+                        chunks[1][k] = max(chunks[1][k], e - s)
+                        chunks[2][k] += 1
+                    s = e
+                for column, v in zip(rows, (file_id, hashlib.md5(b"".join(order).hex().encode(), usedforsecurity=False).hexdigest(), len(order), len(content)), strict=True):
+                    column.append(v)
+                ends.append(n)
+                if n > 200_000:
+                    yield flush(rows, ends, chunks)
+                    rows, ends, chunks = [[], [], [], []], [0], [[], [], []]
+            if rows[0]:
+                yield flush(rows, ends, chunks)
+
+    return files.select("file_id", "content").mapInArrow(run, "file_id long, content_digest string, n_chunks long, n_bytes long, held array<struct<digest: binary, len: long, mult: long>>")
+
+
+def repeated_ids(files: DataFrame) -> bool:
+    """Whether an id stands for more than one of ``files``."""
+    return files.where("file_id is not null").groupBy("file_id").agg(F.count("*").alias("n")).where("n > 1").limit(1).count() > 0
+
+
+def chunk_edges(cut: DataFrame) -> DataFrame:
+    """digest, file_id, len, mult of files with their chunks, where no id stands for several files."""
+    return cut.select("file_id", F.explode("held").alias("x")).select("x.digest", "file_id", "x.len", "x.mult")
+
+
+def edges_of_files(files: DataFrame, spec: ChunkSpec | None = None) -> DataFrame:
+    """digest, file_id, len, mult of the files with an id. They are written as files with their chunks; edges are shuffled
+    only where an id stands for several files."""
+    cut = stored(cut_files(files, spec), "cut-files")
+    edges = chunk_edges(cut)
+    return edges.groupBy("digest", "file_id").agg(F.max("len").alias("len"), F.sum("mult").alias("mult")) if repeated_ids(cut) else edges
+
+
 def fixed_chunks(files: DataFrame, size: int) -> DataFrame:
     """The fixed-size baseline in built-in functions alone."""
     each = files.where("n_bytes > 0").select("file_id", "content", "n_bytes", F.explode(F.sequence(F.lit(0), F.ceil(F.col("n_bytes") / size).cast("int") - 1)).alias("ord"))

@@ -9,7 +9,7 @@ from chunkgraph.config import ChunkSpec, MatchSpec
 from chunkgraph.operators.clusters import cluster_links, cluster_report
 from chunkgraph.operators.graph import without
 from chunkgraph.operators.similarity import similar_pairs
-from chunkgraph.storage import stored
+from chunkgraph.storage import collected, stored
 
 
 def template_chunks(clusters: DataFrame, members: DataFrame, edges: DataFrame, min_fraction: float = 1.0) -> DataFrame:
@@ -36,9 +36,12 @@ def pairs_without(edges: DataFrame, stop: DataFrame, spec: MatchSpec) -> DataFra
     return similar_pairs(without(edges, stop), payload_bytes(edges, stop), spec)
 
 
-def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec, least_files: int = 3) -> tuple[DataFrame, DataFrame]:
-    """(links, ignored chunks) after marking suggested templates until no new ones turn up; each round ignores more chunks, so it ends."""
-    links, sizes = stored(similar_pairs(edges, files, spec), "links"), files
+def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec, least_files: int = 3, links: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """(links, ignored chunks) after marking suggested templates until no new ones turn up; each round ignores more chunks, so it ends.
+
+    ``links``: those of the first round, where they are known.
+    """
+    links, sizes = stored(similar_pairs(edges, files, spec), "links") if links is None else links, files
     stop = edges.select("digest").limit(0)
     while True:
         members = stored(cluster_links(links), "members")
@@ -49,7 +52,8 @@ def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec,
             return links, stop
         stop = stored(stop.union(found), "stop")
         sizes = stored(payload_bytes(edges, stop), "payload")
-        links = stored(pairs_without(edges, stop, spec), "links")
+        links = stored(similar_pairs(without(edges, stop), sizes, spec), "links")
+        collected(edges.sparkSession)
 
 
 def template_effect(before: DataFrame, after: DataFrame) -> DataFrame:

@@ -9,10 +9,10 @@ from pyspark.sql import functions as F
 
 from chunkgraph.config import ChunkSpec, HashSpec, MatchSpec, PartitionSpec
 from chunkgraph.operators import clusters, graph, packing, partition, similarity
-from chunkgraph.operators.chunk_table import chunk_files
+from chunkgraph.operators.chunk_table import chunk_edges, chunk_files, cut_files, repeated_ids
 from chunkgraph.plans.planner import Planner
 from chunkgraph.operators.measures import StageTimer
-from chunkgraph.storage import stored
+from chunkgraph.storage import collected, stored
 
 #: Pair rows that a task makes of a component at once, and beyond which a component is no longer solved in one task.
 PAIR_ROWS, BIN_PAIRS = 1 << 20, 4 << 20
@@ -36,44 +36,57 @@ def find_similar(files: DataFrame, chunk: ChunkSpec | None = None, digest: HashS
 
     ``partitioned``: always, never or auto (a planner's choice between ways to the same links: it partitions only where no
     chunk passes the cap, as files that only such chunks connect are not linked otherwise); ``identical``: collapse copies to one file, or inline
-    them like any other. What is used more than once is written (chunks, digests, sizes, edges, links, members); the report is lazy.
+    them like any other. What is used more than once is written (files with their chunks, sizes, links, members); the chunks
+    in order, the edges and the report are lazy. Only where an id stands for several files, chunks are brought together by a shuffle.
     """
     match, part = match or MatchSpec(), part or PartitionSpec()
     timer = StageTimer()
+    chunks = chunk_files(files, chunk, digest)
     with timer.stage("chunk"):
-        chunks = stored(chunk_files(files, chunk, digest), "chunks")
-        digests = stored(graph.content_digests(chunks, files), "digests")
+        cut = stored(cut_files(files, chunk, digest), "cut-files")
+        digests, used = cut.drop("held"), cut
+        if repeated_ids(cut):
+            chunks = stored(chunks, "chunks")
+            digests, used = stored(graph.content_digests(chunks, files), "digests"), chunks
     sizes = digests.select("file_id", "n_bytes")
-    used = chunks
     if identical == "collapse":
         with timer.stage("identical"):
             named = stored(graph.representatives(digests, "n_bytes"), "representatives")
         sizes = named.where("file_id = representative").select("file_id", "n_bytes")
-        used = without_files(chunks, named.where("file_id <> representative").select("file_id"))
+        used = without_files(used, named.where("file_id <> representative").select("file_id"))
+    collected(files.sparkSession)
     with timer.stage("graph"):
-        edges = stored(graph.file_chunk_edges(used), "edges")
-        firsts = stored(partition.first_files(edges), "chunks-of-edges")
-        planner = Planner.measure(edges, match, firsts)
+        if "held" not in used.columns:
+            edges = stored(graph.file_chunk_edges(used), "edges")
+            known = edges.select("file_id").distinct().count(), edges.count()
+        else:
+            edges = chunk_edges(used)
+            row = used.agg(F.count(F.when(F.size("held") > 0, 1)).alias("files"), F.sum(F.size("held")).alias("edges")).first()
+            known = row["files"], row["edges"] or 0
+        # a chunk of one file can link nothing
+        firsts = stored(partition.first_files(edges).where("d > 1"), "chunks-of-edges")
+        planner = Planner.measure(edges, match, firsts, known)
     components = None
     if partitioned == "always" or partitioned == "auto" and planner.partitions(part):
         with timer.stage("partition"):
             components = stored(partition.connected_files(edges, planner.files, part, firsts), "components")
-        # a chunk of one file can link nothing
-        edges_in = edges.join(firsts.where("d > 1").select(F.col("digest").alias("of")), F.col("digest") == F.col("of"), "left_semi")
+        edges_in = edges.join(firsts.select(F.col("digest").alias("of")), F.col("digest") == F.col("of"), "left_semi")
         if part.stop_scope == "everywhere":
             edges_in = graph.without(edges_in, graph.heavy_chunks(edges, part.cap(planner.files)))
         links = solve_partitioned(edges_in, components, sizes, planner.match, part)
     else:
         links = similarity.similar_pairs(edges, sizes, planner.match, firsts)
+    collected(files.sparkSession)
     with timer.stage("links"):
         links = stored(links, "links")
     with timer.stage("clusters"):
         members = stored(clusters.cluster_links(links, part.engine), "members")
+    collected(files.sparkSession)
     return Result(chunks, digests, edges, components, links, members, clusters.cluster_report(members, links, sizes), planner.decisions, timer.seconds)
 
 
 def without_files(chunks: DataFrame, copies: DataFrame, most_broadcast: int = 500_000) -> DataFrame:
-    """Chunks of files that are not in ``copies``; the list is broadcast only if it is short, and then no chunk is shuffled."""
+    """Chunks (or files with theirs) of files that are not in ``copies``; the list is broadcast only if it is short, and then no chunk is shuffled."""
     chunks = chunks.where("file_id is not null")
     return chunks.join(F.broadcast(copies) if copies.limit(most_broadcast + 1).count() <= most_broadcast else copies, "file_id", "left_anti")
 

@@ -27,12 +27,20 @@ class Planner:
     decisions: list[str] = field(default_factory=list)
 
     @classmethod
-    def measure(cls, edges: DataFrame, match: MatchSpec, degrees: DataFrame | None = None) -> Planner:
-        """One pass over the edges: degrees (``d`` of each chunk) give the pair rows that a self-join would make."""
+    def measure(cls, edges: DataFrame, match: MatchSpec, degrees: DataFrame | None = None, known: tuple[int, int] | None = None) -> Planner:
+        """One pass over the edges: degrees (``d`` of each chunk) give the pair rows that a self-join would make.
+
+        ``known``: numbers of files and edges; then ``degrees`` need not have the chunks of one file.
+        """
         degrees = edges.groupBy("digest").agg(F.count("*").alias("d")) if degrees is None else degrees
         row = degrees.agg(F.sum("d").alias("edges"), F.sum(F.col("d") * (F.col("d") - 1) / 2).alias("pairs"), F.max("d").alias("most"), F.sum((F.col("d") == 1).cast("long")).alias("alone")).first()
-        files = edges.select("file_id").distinct().count()
-        out = cls(files, int(row["edges"] or 0), int(row["pairs"] or 0), int(row["alone"] or 0), int(row["most"] or 0), match)
+        n, alone = int(row["edges"] or 0), int(row["alone"] or 0)
+        if known is None:
+            files = edges.select("file_id").distinct().count()
+        else:
+            files, alone = known[0], alone + known[1] - n
+            n = known[1]
+        out = cls(files, n, int(row["pairs"] or 0), alone, int(row["most"] or min(n, 1)), match)
         out.choose()
         return out
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from urllib.parse import unquote, urlparse
@@ -47,6 +48,13 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def collected(spark: SparkSession) -> None:
+    """Let go of what earlier steps have left: plans and results on the driver's heap, which shrinks, and the shuffle files of
+    plans that nothing holds any longer, which Spark deletes only when their handles are collected."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def open_fs(uri: str):
     """(pyarrow filesystem, path in it) of a URI; called inside tasks."""
     from pyarrow import fs
