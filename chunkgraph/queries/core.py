@@ -9,12 +9,12 @@ from pyspark.sql import functions as F
 
 from chunkgraph.config import ChunkSpec, HashSpec, MatchSpec, PartitionSpec
 from chunkgraph.operators import clusters, feedback, graph, measures, packing, partition, similarity
-from chunkgraph.operators.chunk_table import chunk_files, fixed_chunks
+from chunkgraph.operators.chunk_table import chunk_files, edges_of_files, fixed_chunks
 from chunkgraph.operators.components import connected_components
 from chunkgraph.plans.pipeline import find_similar, sweep
 from chunkgraph.queries import sql
 from chunkgraph.sources import files as sources
-from chunkgraph.storage import scratch, stored
+from chunkgraph.storage import collected, scratch, stored
 
 QUERIES: dict = {}
 SQL: dict[str, str] = {}
@@ -45,8 +45,14 @@ def edges_of(spark: SparkSession, d: str, spec: ChunkSpec = SPEC) -> DataFrame:
     return graph.file_chunk_edges(chunk_files(docs(spark, d), spec))
 
 
-def links_of(spark: SparkSession, d: str, match: MatchSpec = MATCH) -> DataFrame:
-    return similarity.similar_pairs(edges_of(spark, d), docs(spark, d).select("file_id", "n_bytes"), match)
+def links_of(spark: SparkSession, d: str, match: MatchSpec = MATCH, spec: ChunkSpec = SPEC) -> DataFrame:
+    edges = edges_of_files(docs(spark, d), spec)
+    return similarity.similar_pairs(edges, docs(spark, d).select("file_id", "n_bytes"), match, degrees_of(edges) if match.strategy == "prefix" else None)
+
+
+def degrees_of(edges: DataFrame) -> DataFrame:
+    """Degrees of the chunks of two files or more, so that edges which can be read again are not written for them."""
+    return stored(partition.first_files(edges).where("d > 1"), "degrees")
 
 
 def digests_of(spark: SparkSession, d: str) -> DataFrame:
@@ -289,7 +295,7 @@ def templated(s, d) -> tuple[DataFrame, DataFrame]:
     base = s.read.parquet(f"{d}/documents.parquet").where("doc_id is not null")
     text = F.concat(F.when(F.col("doc_id") % 40 == 0, PREAMBLE).otherwise(""), F.coalesce("text", F.lit("")))
     files = base.select(F.col("doc_id").alias("file_id"), F.encode(text, "UTF-8").alias("content")).withColumn("n_bytes", F.octet_length("content").cast("long"))
-    return files, stored(graph.file_chunk_edges(chunk_files(files, SPEC)), "edges")
+    return files, edges_of_files(files, SPEC)
 
 
 def template_of(s, edges: DataFrame) -> DataFrame:
