@@ -316,8 +316,8 @@ query(
 @query("template_rounds")
 def template_rounds(s, d):
     files, edges = templated(s, d)
-    before = stored(similarity.similar_pairs(edges, files, MATCH), "links")
-    after, _ = feedback.rerun_without_templates(edges, files, MATCH)
+    before = stored(similarity.similar_pairs(edges, files, MATCH, degrees_of(edges)), "links")
+    after, _ = feedback.rerun_without_templates(edges, files, MATCH, links=before)
     return feedback.template_effect(before, after)
 
 
