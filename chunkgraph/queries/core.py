@@ -411,8 +411,10 @@ e_{name} AS (SELECT digest, file_id, max(len) AS len, count(*) AS mult FROM c_{n
 def accuracy_by_chunker(s, d):
     truth, out = stored(truth_of(s, d), "truth"), None
     for name, spec in CHUNKERS.items():
-        one = measures.pair_accuracy(similarity.similar_pairs(edges_of(s, d, spec), docs(s, d), MATCH), truth).select(F.lit(name).alias("chunker"), "*")
+        one = measures.pair_accuracy(stored(links_of(s, d, spec=spec).select("a", "b"), "links"), truth).select(F.lit(name).alias("chunker"), "*")
         out = one if out is None else out.union(one)
+        # the shuffle files of a chunker's links end with it
+        collected(s)
     return out
 
 
