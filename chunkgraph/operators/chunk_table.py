@@ -6,9 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from chunkgraph.config import ChunkSpec, HashSpec
-from chunkgraph.functions.chunkers import cuts
+from chunkgraph.functions.chunkers import cuts, cuts_of_all
 from chunkgraph.storage import stored
 
+#: Bytes of files that are cut at once.
+TOGETHER = 1 << 21
 CHUNK_SCHEMA = "file_id long, ord int, off long, len long, digest binary"
 
 
@@ -58,10 +60,12 @@ def cut_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSpec
 
     def run(batches):
         import hashlib
+        from collections import Counter
         from itertools import accumulate
 
         import numpy as np
         import pyarrow as pa
+        import pyarrow.compute as pc
 
         md5 = digests == HashSpec()
 
@@ -72,30 +76,44 @@ def cut_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSpec
             columns = [pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.string(), pa.int64(), pa.int64()), strict=True)]
             return pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat)], ["file_id", "content_digest", "n_chunks", "n_bytes", "held"])
 
+        def groups(batch):
+            """Ids of files that follow each other, their bytes, and where each file is in them; without an id a file is empty."""
+            content = pc.fill_null(batch.column("content").cast(pa.binary()), b"")
+            at = np.frombuffer(content.buffers()[1], np.int32)[content.offset : content.offset + len(content) + 1]
+            x = 0
+            while x < len(content):
+                y = max(x + 1, int(np.searchsorted(at, at[x] + TOGETHER, "right")) - 1)
+                ids, places = batch.column("file_id")[x:y].to_pylist(), (at[x : y + 1] - at[x]).tolist()
+                raw = b"" if at[x] == at[y] else content.buffers()[2][int(at[x]) : int(at[y])].to_pybytes()
+                yield ids, raw, [(a, a if i is None else b) for i, a, b in zip(ids, places, places[1:], strict=False)]
+                x = y
+
         for batch in batches:
             rows, ends, chunks = [[], [], [], []], [0], [[], [], []]
-            for file_id, content in zip(batch.column("file_id").to_pylist(), batch.column("content").cast(pa.binary()), strict=True):
-                content, s, at, order, n = b"" if file_id is None else content.as_py() or b"", 0, {}, [], len(chunks[0])
-                for e in cuts(np.frombuffer(content, np.uint8), spec):
-                    part = content[s:e]
-                    d = hashlib.md5(part, usedforsecurity=False).digest() if md5 else digest_of(part, digests)
-                    order.append(d)
-                    k = at.setdefault(d, n)
-                    if k == n:
-                        for column, v in zip(chunks, (d, e - s, 1), strict=True):
-                            column.append(v)
-                        n += 1
+            for ids, raw, bounds in groups(batch):
+                for file_id, (s, end), cut in zip(ids, bounds, cuts_of_all(np.frombuffer(raw, np.uint8), bounds, spec), strict=True):
+                    starts = [s, *cut[:-1]] if cut else []
+                    if md5:
+                        order = [hashlib.md5(raw[x:y], usedforsecurity=False).digest() for x, y in zip(starts, cut, strict=True)]
+                    else:
+                        order = [digest_of(raw[x:y], digests) for x, y in zip(starts, cut, strict=True)]
+                    sizes = [y - x for x, y in zip(starts, cut, strict=True)]
+                    if len(set(order)) == len(order):
+                        held = order, sizes, [1] * len(order)
                     else:
                         # digests that are cut short may stand for chunks of several lengths
-                        chunks[1][k] = max(chunks[1][k], e - s)
-                        chunks[2][k] += 1
-                    s = e
-                for column, v in zip(rows, (file_id, hashlib.md5(b"".join(order).hex().encode(), usedforsecurity=False).hexdigest(), len(order), len(content)), strict=True):
-                    column.append(v)
-                ends.append(n)
-                if n > 200_000:
-                    yield flush(rows, ends, chunks)
-                    rows, ends, chunks = [[], [], [], []], [0], [[], [], []]
+                        most, times = {}, Counter(order)
+                        for d, size in zip(order, sizes, strict=True):
+                            most[d] = max(most.get(d, 0), size)
+                        held = list(most), list(most.values()), [times[d] for d in most]
+                    for column, v in zip(chunks, held, strict=True):
+                        column += v
+                    for column, v in zip(rows, (file_id, hashlib.md5(b"".join(order).hex().encode(), usedforsecurity=False).hexdigest(), len(order), end - s), strict=True):
+                        column.append(v)
+                    ends.append(len(chunks[0]))
+                    if ends[-1] > 200_000:
+                        yield flush(rows, ends, chunks)
+                        rows, ends, chunks = [[], [], [], []], [0], [[], [], []]
             if rows[0]:
                 yield flush(rows, ends, chunks)
 
