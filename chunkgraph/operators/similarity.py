@@ -59,32 +59,68 @@ def beyond_any(spec: MatchSpec, shared: Column, n: Column) -> Column:
     return keep
 
 
-def prefix_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> DataFrame:
-    """a, b, shared_bytes, shared_chunks of every pair that may be beyond the thresholds, exactly, without a self-join.
+def classes(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """Files that hold the same chunks of those that two files or more have, as one class: what they share with any file is the same.
 
-    The chunks of a file are put in one order for all files, those of few files first. What follows a chunk in it (its
-    tail) bounds the bytes that two files share if that is the first chunk they share. So a pair is found from the chunks
-    of its shorter file whose tail is beyond the thresholds, and a chunk of very many files makes pairs only of those
-    that hold little else. The pairs found are then counted in full. ``degrees``: digest, d (files) and most (the greatest
-    length, as digests that are cut short may have several), of the edges.
+    members: file_id, n_bytes, and of its class rep (the least file), least (the fewest bytes of a member), n (its members)
+    and blocks (of about ``POSTING_BLOCK`` members). rows: digest, len, mult of each rep, with rep, least,
+    blocks and tail: the bytes of the chunk and of all that follow it, those of few files first.
     """
     if degrees is None:
         edges = stored(edges, "edges")
         degrees = stored(edges.groupBy("digest").agg(F.count("*").alias("d"), F.max("len").alias("most")).where("d > 1"), "degrees")
-    held = edges.where("file_id is not null").join(degrees.where("d > 1").select(F.col("digest").alias("of"), "d", "most"), F.col("digest") == F.col("of")).drop("of")
-    sized = held.join(files.select(F.col("file_id").alias("f"), "n_bytes"), F.col("file_id") == F.col("f")).drop("f")
+    held = edges.where("file_id is not null").join(degrees.where("d > 1").select(F.col("digest").alias("of"), "d", "most"), F.col("digest") == F.col("of"))
+    each = held.groupBy("file_id").agg(F.sort_array(F.collect_list(F.struct("d", "digest", "len", "mult", "most"))).alias("held"))
+    of_all = F.array_join(F.transform("held", lambda x: F.concat_ws(":", F.hex(x["digest"]), x["len"].cast("string"), x["mult"].cast("string"))), ",")
+    by_file = stored(each.withColumn("same", F.sha2(of_all, 256)).join(files.select(F.col("file_id").alias("f"), "n_bytes"), F.col("file_id") == F.col("f")).drop("f"), "shared-chunks")
+    found = by_file.groupBy("same").agg(F.min("file_id").alias("rep"), F.min("n_bytes").alias("least"), F.ceil(F.count("*") / POSTING_BLOCK).cast("int").alias("blocks"), F.count("*").alias("n"))
+    members = stored(by_file.select("same", "file_id", "n_bytes").join(found, "same").drop("same"), "classes")
+    reps = members.where("file_id = rep").select("rep", "least", "blocks").distinct()
+    chunks = by_file.select("file_id", "held").dropDuplicates(["file_id"]).join(reps, F.col("file_id") == F.col("rep")).select("rep", "least", "blocks", F.explode("held").alias("x")).select("rep", "least", "blocks", "x.*")
     weight = F.col("most") * (F.col("mult") if spec.multiplicity == "bag" else F.lit(1))
-    tail = F.sum(weight).over(Window.partitionBy("file_id").orderBy(F.desc("d"), F.desc("digest")))
-    rows = stored(sized.withColumn("tail", tail).select("digest", "file_id", "len", "mult", "n_bytes", "tail"), "tails")
-    short = rows.where(beyond_any(spec, F.col("tail"), F.col("n_bytes"))).select("digest", F.col("file_id").alias("s"), F.col("n_bytes").alias("n_s"))
-    long = rows.select("digest", F.col("file_id").alias("l"), F.col("n_bytes").alias("n_l"), "tail")
+    tail = F.sum(weight).over(Window.partitionBy("rep").orderBy(F.desc("d"), F.desc("digest")))
+    return members, stored(chunks.withColumn("tail", tail).select("digest", "rep", "len", "mult", "least", "blocks", "tail"), "tails")
+
+
+def class_pairs(rows: DataFrame, spec: MatchSpec) -> DataFrame:
+    """s, l, bytes_s, bytes_l, times, blocks_s, blocks_l of every two classes with members that may be beyond the thresholds.
+
+    A chunk's tail bounds the bytes that two files share if that is the first chunk they share. So a pair is found from the
+    chunks of its shorter file whose tail is beyond the thresholds, and a chunk of very many files makes pairs only of those
+    that hold little else. The pairs found are then counted in full: by the lengths of either, as digests that are cut
+    short may have several.
+    """
+    short = rows.where(beyond_any(spec, F.col("tail"), F.col("least"))).select("digest", F.col("rep").alias("s"), F.col("least").alias("n_s"))
+    long = rows.select("digest", F.col("rep").alias("l"), F.col("least").alias("n_l"), "tail")
     after = (F.col("n_s") < F.col("n_l")) | (F.col("n_s") == F.col("n_l")) & (F.col("s") < F.col("l"))
     found = short.join(long, "digest").where(after & beyond_any(spec, F.col("tail"), F.col("n_s"))).select("s", "l").distinct()
-    one = found.join(rows.select(F.col("file_id").alias("s"), "digest", F.col("len").alias("len_s"), F.col("mult").alias("mult_s")), "s")
-    two = one.join(rows.select(F.col("file_id").alias("l"), "digest", F.col("len").alias("len_l"), F.col("mult").alias("mult_l")), ["l", "digest"])
+    one = found.join(rows.select(F.col("rep").alias("s"), "digest", F.col("len").alias("len_s"), F.col("mult").alias("mult_s"), F.col("least").alias("n_s"), F.col("blocks").alias("blocks_s")), "s")
+    two = one.join(rows.select(F.col("rep").alias("l"), "digest", F.col("len").alias("len_l"), F.col("mult").alias("mult_l"), F.col("blocks").alias("blocks_l")), ["l", "digest"])
     both = (F.least("mult_s", "mult_l") if spec.multiplicity == "bag" else F.lit(1)).cast("long")
-    size = F.when(F.col("s") < F.col("l"), F.col("len_s")).otherwise(F.col("len_l"))
-    return two.groupBy(F.least("s", "l").alias("a"), F.greatest("s", "l").alias("b")).agg(F.sum(size * both).cast("long").alias("shared_bytes"), F.sum(both).alias("shared_chunks"))
+    counts = two.groupBy("s", "l").agg(*(F.sum(F.col(f"len_{x}") * both).cast("long").alias(f"bytes_{x}") for x in "sl"), F.sum(both).alias("times"), F.max("n_s").alias("n_s"), *(F.max(f"blocks_{x}").alias(f"blocks_{x}") for x in "sl"))
+    return counts.where(beyond_any(spec, F.greatest("bytes_s", "bytes_l"), F.col("n_s"))).drop("n_s")
+
+
+def prefix_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks, n_a, n_b of every pair that may be beyond the thresholds, exactly, without a self-join.
+
+    Pairs are found and counted between classes of files; only then are they made of the members of both, block by block,
+    so that no task makes all pairs of a large class. ``degrees``: digest, d (files) and most (the greatest length, as
+    digests that are cut short may have several), of the edges.
+    """
+    members, rows = classes(edges, files, spec, degrees)
+    times = F.sum(F.col("mult") if spec.multiplicity == "bag" else F.lit(1)).cast("long")
+    size = F.sum(F.col("len") * (F.col("mult") if spec.multiplicity == "bag" else F.lit(1))).cast("long")
+    alike = members.where("n > 1").select(F.col("rep").alias("of")).distinct()
+    own = rows.join(alike, F.col("rep") == F.col("of"), "left_semi").groupBy("rep").agg(size.alias("bytes"), times.alias("times"), F.max("blocks").alias("blocks"))
+    pairs = class_pairs(rows, spec).select("s", "l", "bytes_s", "bytes_l", "times", "blocks_s", "blocks_l").union(own.select("rep", "rep", "bytes", "bytes", "times", "blocks", "blocks"))
+    block = F.pmod(F.xxhash64("file_id"), F.col("blocks")).cast("int")
+    side = lambda x: members.select(F.col("rep").alias(x), block.alias(f"k_{x}"), F.col("file_id").alias(f"f_{x}"), F.col("n_bytes").alias(f"n_{x}"))
+    dealt = lambda rows, x: rows.withColumn(f"k_{x}", F.explode(F.sequence(F.lit(0), F.col(f"blocks_{x}") - 1))).join(side(x), [x, f"k_{x}"])
+    made = dealt(dealt(pairs, "s"), "l").where("f_s < f_l or s <> l and f_s <> f_l")
+    first = F.col("f_s") < F.col("f_l")
+    ends = [F.when(first, F.col(f"{c}_{x}")).otherwise(F.col(f"{c}_{y}")).alias(to) for x, y, c, to in (("s", "l", "f", "a"), ("l", "s", "f", "b"), ("s", "l", "bytes", "shared_bytes"), ("s", "l", "n", "n_a"), ("l", "s", "n", "n_b"))]
+    return made.select(*ends[:3], F.col("times").alias("shared_chunks"), *ends[3:]).where(beyond_any(spec, F.col("shared_bytes"), F.least("n_a", "n_b")))
 
 
 def base_of(n_a: Column, n_b: Column, basis: str) -> Column:
@@ -103,7 +139,11 @@ def thresholds(shared: DataFrame, files: DataFrame, spec: MatchSpec) -> DataFram
     few = files.select("file_id").limit(MOST_SIZES + 1).count() <= MOST_SIZES
     sized = lambda side: files.select(F.col("file_id").alias(side), F.col("n_bytes").alias(f"n_{side}"))
     size = lambda side: F.broadcast(sized(side)) if few else sized(side)
-    scored = shared.join(size("a"), "a").join(size("b"), "b")
+    return beyond_thresholds(shared.join(size("a"), "a").join(size("b"), "b"), spec)
+
+
+def beyond_thresholds(scored: DataFrame, spec: MatchSpec) -> DataFrame:
+    """The same of pairs with the lengths of their files (n_a, n_b)."""
     beyond = (lambda x, t: x >= t) if spec.inclusive else (lambda x, t: x > t)
     tests = []
     if spec.min_shared_bytes is not None:
@@ -131,13 +171,19 @@ def similar_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec | None = N
     """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds. ``files``: file_id, n_bytes; ``degrees`` (digest, d) where they are known."""
     spec = spec or MatchSpec()
     edges, files = long_enough(edges, files, spec)
-    return thresholds(counted(edges, files, spec, degrees), files, spec)
+    if by_prefix(spec):
+        return beyond_thresholds(prefix_pairs(edges, files, spec, degrees), spec)
+    return thresholds(shared_chunks(edges, spec), files, spec)
+
+
+def by_prefix(spec: MatchSpec) -> bool:
+    return spec.strategy == "prefix" and (spec.min_pct is not None or spec.min_shared_bytes is not None)
 
 
 def counted(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> DataFrame:
     """a, b, shared_bytes, shared_chunks by the strategy of ``spec``: of the pairs that can be beyond the thresholds, or of all that share a chunk."""
-    if spec.strategy == "prefix" and (spec.min_pct is not None or spec.min_shared_bytes is not None):
-        return prefix_pairs(edges, files, spec, degrees)
+    if by_prefix(spec):
+        return prefix_pairs(edges, files, spec, degrees).select("a", "b", "shared_bytes", "shared_chunks")
     return shared_chunks(edges, spec)
 
 
