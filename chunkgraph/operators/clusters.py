@@ -23,12 +23,17 @@ def link_kinds(links: DataFrame, files: DataFrame) -> DataFrame:
 
 def cluster_report(members: DataFrame, links: DataFrame, files: DataFrame) -> DataFrame:
     """cluster_id, n_files, n_links, total_bytes, avg_pct_bp, kind."""
-    size = files.select("file_id", "n_bytes")
-    held = members.join(size, "file_id").groupBy("cluster_id").agg(F.count("*").alias("n_files"), F.sum("n_bytes").cast("long").alias("total_bytes"), F.max("n_bytes").alias("largest"))
-    placed = links.join(members.withColumnRenamed("file_id", "a"), "a")
-    each = placed.groupBy("cluster_id").agg(F.count("*").alias("n_links"), F.floor(F.sum("pct_bp") / F.count("*")).cast("long").alias("avg_pct_bp"))
-    ends = placed.select("cluster_id", F.explode(F.array("a", "b")).alias("file_id")).groupBy("cluster_id", "file_id").agg(F.count("*").alias("degree"))
-    hub = ends.join(size, "file_id").groupBy("cluster_id").agg(F.max(F.struct("degree", "n_bytes")).alias("hub"))
+    # each link is at both of its files, so all sums over files have it twice
+    ends = links.select(F.explode(F.array("a", "b")).alias("file_id"), "pct_bp").groupBy("file_id").agg(F.count("*").alias("degree"), F.sum("pct_bp").alias("pct_bp"))
+    each = members.join(files.select("file_id", "n_bytes"), "file_id").join(ends, "file_id").groupBy("cluster_id")
+    all_of = each.agg(
+        F.count("*").alias("n_files"),
+        F.floor(F.sum("degree") / 2).cast("long").alias("n_links"),
+        F.sum("n_bytes").cast("long").alias("total_bytes"),
+        F.max("n_bytes").alias("largest"),
+        F.floor(F.sum("pct_bp") / F.sum("degree")).cast("long").alias("avg_pct_bp"),
+        F.max(F.struct("degree", "n_bytes")).alias("hub"),
+    )
     n, e = F.col("n_files"), F.col("n_links")
     kind = (
         F.when(n == 2, "pair")
@@ -36,7 +41,7 @@ def cluster_report(members: DataFrame, links: DataFrame, files: DataFrame) -> Da
         .when((e == n - 1) & (F.col("hub.degree") == n - 1) & (F.col("hub.n_bytes") >= F.col("largest")), "archive")
         .otherwise("mixed")
     )
-    return held.join(each, "cluster_id").join(hub, "cluster_id").select("cluster_id", "n_files", "n_links", "total_bytes", "avg_pct_bp", kind.alias("kind"))
+    return all_of.select("cluster_id", "n_files", "n_links", "total_bytes", "avg_pct_bp", kind.alias("kind"))
 
 
 def ordered_report(report: DataFrame) -> DataFrame:
