@@ -62,9 +62,8 @@ def beyond_any(spec: MatchSpec, shared: Column, n: Column) -> Column:
 def classes(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """Files that hold the same chunks of those that two files or more have, as one class: what they share with any file is the same.
 
-    members: file_id, n_bytes, and of its class rep (the least file), least (the fewest bytes of a member), n (its members)
-    and blocks (of about ``POSTING_BLOCK`` members). rows: digest, len, mult of each rep, with rep, least,
-    blocks and tail: the bytes of the chunk and of all that follow it, those of few files first.
+    members: file_id, lengths, and of its class rep (the least file), least (the fewest bytes of a member) and n (its
+    members). rows: digest, len, mult of each rep, with rep, least, n and tail: the bytes of the chunk and of all that follow it, those of few files first.
     """
     if degrees is None:
         edges = stored(edges, "edges")
@@ -72,18 +71,20 @@ def classes(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: DataFr
     held = edges.where("file_id is not null").join(degrees.where("d > 1").select(F.col("digest").alias("of"), "d", "most"), F.col("digest") == F.col("of"))
     each = held.groupBy("file_id").agg(F.sort_array(F.collect_list(F.struct("d", "digest", "len", "mult", "most"))).alias("held"))
     of_all = F.array_join(F.transform("held", lambda x: F.concat_ws(":", F.hex(x["digest"]), x["len"].cast("string"), x["mult"].cast("string"))), ",")
-    by_file = stored(each.withColumn("same", F.sha2(of_all, 256)).join(files.select(F.col("file_id").alias("f"), "n_bytes"), F.col("file_id") == F.col("f")).drop("f"), "shared-chunks")
-    found = by_file.groupBy("same").agg(F.min("file_id").alias("rep"), F.min("n_bytes").alias("least"), F.ceil(F.count("*") / POSTING_BLOCK).cast("int").alias("blocks"), F.count("*").alias("n"))
-    members = stored(by_file.select("same", "file_id", "n_bytes").join(found, "same").drop("same"), "classes")
-    reps = members.where("file_id = rep").select("rep", "least", "blocks").distinct()
-    chunks = by_file.select("file_id", "held").dropDuplicates(["file_id"]).join(reps, F.col("file_id") == F.col("rep")).select("rep", "least", "blocks", F.explode("held").alias("x")).select("rep", "least", "blocks", "x.*")
+    # an id may have several lengths
+    lengths = files.groupBy(F.col("file_id").alias("f")).agg(F.collect_list("n_bytes").alias("lengths"))
+    by_file = stored(each.withColumn("same", F.sha2(of_all, 256)).join(lengths, F.col("file_id") == F.col("f")).drop("f"), "shared-chunks")
+    found = by_file.groupBy("same").agg(F.min("file_id").alias("rep"), F.min(F.array_min("lengths")).alias("least"), F.sum(F.size("lengths")).alias("n"))
+    members = stored(by_file.select("same", "file_id", "lengths").join(found, "same").drop("same"), "classes")
+    reps = members.where("file_id = rep").select("rep", "least", "n")
+    chunks = by_file.select(F.col("file_id").alias("f"), "held").join(reps, F.col("f") == F.col("rep")).select("rep", "least", "n", F.explode("held").alias("x")).select("rep", "least", "n", "x.*")
     weight = F.col("most") * (F.col("mult") if spec.multiplicity == "bag" else F.lit(1))
     tail = F.sum(weight).over(Window.partitionBy("rep").orderBy(F.desc("d"), F.desc("digest")))
-    return members, stored(chunks.withColumn("tail", tail).select("digest", "rep", "len", "mult", "least", "blocks", "tail"), "tails")
+    return members, stored(chunks.withColumn("tail", tail).select("digest", "rep", "len", "mult", "least", "n", "tail"), "tails")
 
 
 def class_pairs(rows: DataFrame, spec: MatchSpec) -> DataFrame:
-    """s, l, bytes_s, bytes_l, times, blocks_s, blocks_l of every two classes with members that may be beyond the thresholds.
+    """s, l, bytes_s, bytes_l, times, members_s, members_l of every two classes with members that may be beyond the thresholds.
 
     A chunk's tail bounds the bytes that two files share if that is the first chunk they share. So a pair is found from the
     chunks of its shorter file whose tail is beyond the thresholds, and a chunk of very many files makes pairs only of those
@@ -94,10 +95,10 @@ def class_pairs(rows: DataFrame, spec: MatchSpec) -> DataFrame:
     long = rows.select("digest", F.col("rep").alias("l"), F.col("least").alias("n_l"), "tail")
     after = (F.col("n_s") < F.col("n_l")) | (F.col("n_s") == F.col("n_l")) & (F.col("s") < F.col("l"))
     found = short.join(long, "digest").where(after & beyond_any(spec, F.col("tail"), F.col("n_s"))).select("s", "l").distinct()
-    one = found.join(rows.select(F.col("rep").alias("s"), "digest", F.col("len").alias("len_s"), F.col("mult").alias("mult_s"), F.col("least").alias("n_s"), F.col("blocks").alias("blocks_s")), "s")
-    two = one.join(rows.select(F.col("rep").alias("l"), "digest", F.col("len").alias("len_l"), F.col("mult").alias("mult_l"), F.col("blocks").alias("blocks_l")), ["l", "digest"])
+    one = found.join(rows.select(F.col("rep").alias("s"), "digest", F.col("len").alias("len_s"), F.col("mult").alias("mult_s"), F.col("least").alias("n_s"), F.col("n").alias("members_s")), "s")
+    two = one.join(rows.select(F.col("rep").alias("l"), "digest", F.col("len").alias("len_l"), F.col("mult").alias("mult_l"), F.col("n").alias("members_l")), ["l", "digest"])
     both = (F.least("mult_s", "mult_l") if spec.multiplicity == "bag" else F.lit(1)).cast("long")
-    counts = two.groupBy("s", "l").agg(*(F.sum(F.col(f"len_{x}") * both).cast("long").alias(f"bytes_{x}") for x in "sl"), F.sum(both).alias("times"), F.max("n_s").alias("n_s"), *(F.max(f"blocks_{x}").alias(f"blocks_{x}") for x in "sl"))
+    counts = two.groupBy("s", "l").agg(*(F.sum(F.col(f"len_{x}") * both).cast("long").alias(f"bytes_{x}") for x in "sl"), F.sum(both).alias("times"), F.max("n_s").alias("n_s"), *(F.max(f"members_{x}").alias(f"members_{x}") for x in "sl"))
     return counts.where(beyond_any(spec, F.greatest("bytes_s", "bytes_l"), F.col("n_s"))).drop("n_s")
 
 
@@ -111,12 +112,11 @@ def prefix_pairs(edges: DataFrame, files: DataFrame, spec: MatchSpec, degrees: D
     members, rows = classes(edges, files, spec, degrees)
     times = F.sum(F.col("mult") if spec.multiplicity == "bag" else F.lit(1)).cast("long")
     size = F.sum(F.col("len") * (F.col("mult") if spec.multiplicity == "bag" else F.lit(1))).cast("long")
-    alike = members.where("n > 1").select(F.col("rep").alias("of")).distinct()
-    own = rows.join(alike, F.col("rep") == F.col("of"), "left_semi").groupBy("rep").agg(size.alias("bytes"), times.alias("times"), F.max("blocks").alias("blocks"))
-    pairs = class_pairs(rows, spec).select("s", "l", "bytes_s", "bytes_l", "times", "blocks_s", "blocks_l").union(own.select("rep", "rep", "bytes", "bytes", "times", "blocks", "blocks"))
-    block = F.pmod(F.xxhash64("file_id"), F.col("blocks")).cast("int")
-    side = lambda x: members.select(F.col("rep").alias(x), block.alias(f"k_{x}"), F.col("file_id").alias(f"f_{x}"), F.col("n_bytes").alias(f"n_{x}"))
-    dealt = lambda rows, x: rows.withColumn(f"k_{x}", F.explode(F.sequence(F.lit(0), F.col(f"blocks_{x}") - 1))).join(side(x), [x, f"k_{x}"])
+    own = rows.where("n > 1").groupBy("rep").agg(size.alias("bytes"), times.alias("times"), F.max("n").alias("n"))
+    pairs = class_pairs(rows, spec).select("s", "l", "bytes_s", "bytes_l", "times", "members_s", "members_l").union(own.select("rep", "rep", "bytes", "bytes", "times", "n", "n"))
+    blocks = lambda n: F.ceil(F.col(n) / POSTING_BLOCK)
+    side = lambda x: members.select(F.col("rep").alias(x), F.pmod(F.xxhash64("file_id"), blocks("n")).alias(f"k_{x}"), F.col("file_id").alias(f"f_{x}"), F.explode("lengths").alias(f"n_{x}"))
+    dealt = lambda rows, x: rows.withColumn(f"k_{x}", F.explode(F.sequence(F.lit(0).cast("long"), blocks(f"members_{x}") - 1))).join(side(x), [x, f"k_{x}"])
     made = dealt(dealt(pairs, "s"), "l").where("f_s < f_l or s <> l and f_s <> f_l")
     first = F.col("f_s") < F.col("f_l")
     ends = [F.when(first, F.col(f"{c}_{x}")).otherwise(F.col(f"{c}_{y}")).alias(to) for x, y, c, to in (("s", "l", "f", "a"), ("l", "s", "f", "b"), ("s", "l", "bytes", "shared_bytes"), ("s", "l", "n", "n_a"), ("l", "s", "n", "n_b"))]
