@@ -97,7 +97,7 @@ def solve_partitioned(edges: DataFrame, components: DataFrame, sizes: DataFrame,
     ``BIN_PAIRS`` pair rows, is solved by the joins that the planner's strategy names."""
     part = part or PartitionSpec()
     edges, files = similarity.long_enough(edges, sizes, match)
-    placed = edges.join(components, "file_id")
+    placed = edges.join(components.join(files.select("file_id", "n_bytes"), "file_id"), "file_id")
     by_chunk = placed.groupBy("component", "digest").agg(F.count("*").alias("n"))
     # pairs beyond BIN_PAIRS weigh more than any capacity
     heavy = F.when(F.sum(F.col("n") * (F.col("n") - 1) / 2) > BIN_PAIRS, part.bin_capacity + 1)
@@ -107,15 +107,16 @@ def solve_partitioned(edges: DataFrame, components: DataFrame, sizes: DataFrame,
     each = -(-(row["all"] or 0) // (4 * int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
     capacity = max(1, min(part.bin_capacity, max(each, row["most_in"] or 0)))
     bins = packing.pack_components(weights.where(F.col("weight") <= part.bin_capacity), capacity, part.packer, row["n"]) if part.packer else weights.select("component", F.col("component").alias("bin_id"))
-    shared = solve_bins(placed.join(bins, "component"), match)
+    links = similarity.beyond_thresholds(solve_bins(placed.join(bins, "component"), match), match)
     if (row["most"] or 0) > part.bin_capacity:
         large = weights.where(F.col("weight") > part.bin_capacity)
-        shared = shared.union(similarity.counted(placed.join(large.select("component"), "component", "left_semi").drop("component"), files, match).select(*shared.columns))
-    return similarity.thresholds(shared, files, match)
+        shared = similarity.counted(placed.join(large.select("component"), "component", "left_semi").drop("component", "n_bytes"), files, match)
+        links = links.union(similarity.thresholds(shared, files, match))
+    return links
 
 
 def solve_bins(placed: DataFrame, match: MatchSpec) -> DataFrame:
-    """a, b, shared_bytes, shared_chunks of the pairs within each bin (``placed``: edges with component and bin_id).
+    """a, b, shared_bytes, shared_chunks, n_a, n_b of the pairs within each bin (``placed``: edges with n_bytes, component and bin_id).
 
     Rows come in order of bin, component and chunk, so a task holds one component at a time.
     """
@@ -150,19 +151,21 @@ def solve_bins(placed: DataFrame, match: MatchSpec) -> DataFrame:
         import pyarrow as pa
 
         def solved(held):
-            chunk, file, length, mult = (np.concatenate(x) for x in zip(*held, strict=True))
+            chunk, file, length, mult, size = (np.concatenate(x) for x in zip(*held, strict=True))
             total = None
             for part in pairs_of(chunk, file, length, mult):
                 total = summed([part] if total is None else [total, part])
             if total is not None and len(total[0]):
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in total], ["a", "b", "shared_bytes", "shared_chunks"])
+                ids, at = np.unique(file, return_index=True)
+                sizes = [size[at[np.searchsorted(ids, x)]] for x in total[:2]]
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (*total, *sizes)], ["a", "b", "shared_bytes", "shared_chunks", "n_a", "n_b"])
 
         held, at = [], None
         for batch in batches:
             component = batch.column("component").to_numpy()
             if not len(component):
                 continue
-            columns = [batch.column(c).to_numpy() for c in ("chunk", "file_id", "len", "mult")]
+            columns = [batch.column(c).to_numpy() for c in ("chunk", "file_id", "len", "mult", "n_bytes")]
             cuts = [0, *(np.flatnonzero(component[1:] != component[:-1]) + 1).tolist(), len(component)]
             for x, y in zip(cuts, cuts[1:], strict=False):
                 if held and component[x] != at:
@@ -174,10 +177,10 @@ def solve_bins(placed: DataFrame, match: MatchSpec) -> DataFrame:
             yield from solved(held)
 
     # within a component chunks are numbered by hash; equal hashes are told apart by the digest's order
-    rows = placed.select("bin_id", "component", F.col("digest").cast("string").alias("d"), "file_id", F.col("len").cast("long").alias("len"), F.col("mult").cast("long").alias("mult"))
+    rows = placed.select("bin_id", "component", F.col("digest").cast("string").alias("d"), "file_id", F.col("len").cast("long").alias("len"), F.col("mult").cast("long").alias("mult"), "n_bytes")
     dealt = rows.repartition("bin_id").sortWithinPartitions("bin_id", "component", "d", "file_id")
     w = Window.partitionBy("bin_id", "component").orderBy("d")
-    return dealt.withColumn("chunk", F.dense_rank().over(w)).sortWithinPartitions("bin_id", "component", "chunk", "file_id").select("component", "chunk", "file_id", "len", "mult").mapInArrow(run, "a long, b long, shared_bytes long, shared_chunks long")
+    return dealt.withColumn("chunk", F.dense_rank().over(w)).sortWithinPartitions("bin_id", "component", "chunk", "file_id").select("component", "chunk", "file_id", "len", "mult", "n_bytes").mapInArrow(run, "a long, b long, shared_bytes long, shared_chunks long, n_a long, n_b long")
 
 
 def sweep(files: DataFrame, averages: list[int], match: MatchSpec, method: str = "two_threshold") -> DataFrame:
