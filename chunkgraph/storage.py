@@ -7,6 +7,7 @@ import tempfile
 import uuid
 from urllib.parse import unquote, urlparse
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -53,6 +54,23 @@ def collected(spark: SparkSession) -> None:
     plans that nothing holds any longer, which Spark deletes only when their handles are collected."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
+    trim_native(spark)
+
+
+def trim_native(spark: SparkSession) -> bool:
+    """Give back to the system what the driver's JVM has freed outside its heap, which the allocator keeps (compiling the code
+    of plans leaves most of it); whether this JVM can."""
+    jvm, new = spark.sparkContext._jvm, spark.sparkContext._gateway.new_array
+    args = new(jvm.java.lang.Object, 4)
+    args[0], args[1] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), "systemTrimNativeHeap"
+    args[2], args[3] = new(jvm.java.lang.Object, 0), new(jvm.java.lang.String, 0)
+    # by reflection, as the class of the server is not open to calls
+    invoke = next(m for m in jvm.java.lang.Class.forName("javax.management.MBeanServerConnection").getMethods() if m.getName() == "invoke")
+    try:
+        invoke.invoke(jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer(), args)
+    except Py4JJavaError:
+        return False
+    return True
 
 
 def open_fs(uri: str):
