@@ -11,6 +11,9 @@ from chunkgraph.operators.graph import without
 from chunkgraph.operators.similarity import similar_pairs
 from chunkgraph.storage import collected, stored
 
+#: Contents of a block and their bytes; groups of pairs up to so many bytes are verified together; rows that are broadcast.
+BLOCK_FILES, BLOCK_BYTES, TOGETHER, MOST_BROADCAST = 128, 1 << 20, 1 << 18, 500_000
+
 
 def template_chunks(clusters: DataFrame, members: DataFrame, edges: DataFrame, min_fraction: float = 1.0) -> DataFrame:
     """cluster_id, digest, len, n_files: chunks that all (or ``min_fraction``) of a marked cluster's files have."""
@@ -107,56 +110,135 @@ def overlap_matrix(links: DataFrame, files: DataFrame, by: str = "folder") -> Da
     return joined.groupBy(F.least("g_a", "g_b").alias("group_a"), F.greatest("g_a", "g_b").alias("group_b")).agg(F.count("*").alias("n_links"), F.sum("shared_bytes").cast("long").alias("shared_bytes"))
 
 
-def covered_bytes(x, y, run: int) -> int:
-    """Bytes of ``x`` in runs of ``run`` bytes that ``y`` has too: windows that agree in two hashes are compared byte by byte."""
+def covered_of_pairs(contents, x, y, run: int):
+    """For each pair of places in ``contents`` (arrays of bytes), the bytes of the first in runs of ``run`` bytes that the second has too.
+
+    Equal windows of all contents get one number: windows with equal hashes are compared word by word with the first of
+    them. A pair then takes a lookup for each byte, and its windows are not hashed or sorted again.
+    """
     import numpy as np
 
-    if min(len(x), len(y)) < run:
-        return 0
-
-    def windows(v):
-        # doubling: the hash of a window from those of its halves
-        out, width, done, power = None, 1, 0, v.astype(np.uint64) + np.uint64(1)
-        n = len(v) - run + 1
-        while True:
-            if run & width:
-                part = power[done : done + n]
-                out = part.copy() if out is None else out * np.uint64(0x9E3779B97F4A7C15) ^ part
-                done += width
-            if done == run:
-                return out
-            power = (power[:-width] * np.uint64(0xD1342543DE82EF95)) ^ (power[width:] >> np.uint64(31)) ^ power[width:]
-            width *= 2
-
-    hx, hy = windows(x), windows(y)
-    order = np.argsort(hy, kind="stable")
-    at = np.minimum(np.searchsorted(hy[order], hx), len(hy) - 1)
-    hit = np.flatnonzero(hy[order][at] == hx)
-    same = (np.lib.stride_tricks.sliding_window_view(x, run)[hit] == np.lib.stride_tricks.sliding_window_view(y, run)[order[at[hit]]]).all(1) if len(hit) else np.zeros(0, bool)
-    mark = np.zeros(len(x) + 1, np.int64)
-    np.add.at(mark, hit[same], 1)
-    np.add.at(mark, hit[same] + run, -1)
-    return int((np.cumsum(mark[:-1]) > 0).sum())
+    out, size = np.zeros(len(x), np.int64), np.array([len(v) for v in contents], np.int64)
+    long = np.flatnonzero((size[x] >= run) & (size[y] >= run))
+    if not len(long):
+        return out
+    whole, ends = np.concatenate(contents), np.cumsum(size)
+    starts, wide = ends - size, min(run, 8)
+    at = np.flatnonzero(np.arange(len(whole)) <= np.repeat(ends, size) - run)
+    word = np.zeros(len(whole) - wide + 1, np.uint64)
+    for k in range(wide):
+        word = word << np.uint64(8) | whole[k : k + len(word)]
+    steps, hashed = [*range(0, run - wide, wide), run - wide], np.zeros(len(at), np.uint64)
+    for k in steps:
+        hashed = (hashed ^ word[at + k]) * np.uint64(0x9E3779B97F4A7C15)
+        hashed ^= hashed >> np.uint64(32)
+    _, first, number = np.unique(hashed, return_index=True, return_inverse=True)
+    same = at[first][number]
+    if any((word[at + k] != word[same + k]).any() for k in steps):
+        number = np.unique(np.stack([word[at + k] for k in steps], 1), axis=0, return_inverse=True)[1].ravel()
+    # the last bytes of a file begin no window: their number is one that no file has
+    none = int(number.max()) + 1
+    numbers, has = np.full(len(whole), none, np.int32), np.zeros(none + 1, bool)
+    numbers[at] = number
+    long = long[np.argsort(y[long], kind="stable")]
+    cuts = [0, *(np.flatnonzero(np.diff(y[long])) + 1).tolist(), len(long)]
+    for s, e in zip(cuts, cuts[1:], strict=False):
+        of, other = long[s:e], int(y[long[s]])
+        own = numbers[starts[other] : ends[other] - run + 1]
+        has[own] = True
+        hit, width = has[np.concatenate([numbers[starts[i] : ends[i]] for i in x[of].tolist()])], 1
+        while width < run:
+            step = min(width, run - width)
+            hit[step:] |= hit[:-step]
+            width += step
+        lengths = size[x[of]]
+        out[of] = np.add.reduceat(hit, np.cumsum(lengths) - lengths, dtype=np.int64)
+        has[own] = False
+    return out
+
+
+def contents_of(links: DataFrame, files: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Linked files by content. contents: c (a number), key (digest), rep (its least file), n_bytes; of: file_id, c, n_bytes."""
+    ids = links.select(F.explode(F.array("a", "b")).alias("file_id")).distinct()
+    content = F.coalesce("content", F.lit(b""))
+    held = stored(files.select("file_id", F.sha2(content, 256).alias("key"), F.octet_length(content).cast("long").alias("n_bytes")).join(ids, "file_id", "left_semi"), "content-keys")
+    contents = stored(held.groupBy("key").agg(F.min("file_id").alias("rep"), F.max("n_bytes").alias("n_bytes")).withColumn("c", F.monotonically_increasing_id()), "contents")
+    return contents, stored(held.join(contents.select("key", "c"), "key").select("file_id", "c", "n_bytes"), "contents-of-files")
+
+
+def content_groups(pairs: DataFrame, contents: DataFrame) -> DataFrame:
+    """x, y, g of pairs of contents: g stands for two blocks of contents, which are verified together.
+
+    A content goes with the least of those that it is paired with, so near copies of each other are in few blocks and a
+    content is dealt to few groups; no block has far more than ``BLOCK_FILES`` contents or ``BLOCK_BYTES`` (but for one that is longer itself).
+    """
+    ends = pairs.select(F.col("x").alias("c"), F.col("y").alias("o")).union(pairs.select("y", "x"))
+    hubs = stored(ends.groupBy("c").agg(F.least(F.col("c"), F.min("o")).alias("hub")).join(contents.select("c", "n_bytes"), "c"), "hubs")
+    blocks = hubs.groupBy("hub").agg(F.greatest(F.ceil(F.count("*") / BLOCK_FILES), F.ceil(F.sum("n_bytes") / BLOCK_BYTES), F.lit(1)).alias("n"))
+    # blocks or groups of one hash are one
+    placed = stored(hubs.join(blocks, "hub").select("c", F.xxhash64("hub", F.pmod(F.xxhash64("c"), "n")).alias("block")), "blocks")
+    at = lambda side: short(placed).select(F.col("c").alias(side), F.col("block").alias(f"block_{side}"))
+    joined = pairs.join(at("x"), "x").join(at("y"), "y")
+    return joined.select("x", "y", F.xxhash64(F.least("block_x", "block_y"), F.greatest("block_x", "block_y")).alias("g"))
+
+
+def short(rows: DataFrame, most: int = MOST_BROADCAST) -> DataFrame:
+    """``rows``, broadcast if they are few."""
+    return F.broadcast(rows) if rows.limit(most + 1).count() <= most else rows
 
 
 def verify_pairs(links: DataFrame, files: DataFrame, min_run: int = 32) -> DataFrame:
-    """a, b, common_bytes: bytes of a covered by runs of at least ``min_run`` bytes that b also has (exact)."""
-    ids = links.select(F.explode(F.array("a", "b")).alias("file_id")).distinct()
-    held = files.select("file_id", "content").join(ids, "file_id", "left_semi")
-    of = lambda side: held.select(F.col("file_id").alias(side), F.col("content").alias(f"c_{side}"))
-    pairs = links.select("a", "b", "shared_bytes").join(of("a"), "a").join(of("b"), "b")
+    """a, b, common_bytes: bytes of a covered by runs of at least ``min_run`` bytes that b also has (exact).
+
+    Pairs of files are pairs of contents, which are verified once each. Contents are dealt to groups of pairs, not to each
+    pair, and only those of linked files leave their task.
+    """
+    contents, of = contents_of(links, files)
+    side = lambda x, c: short(of).select(F.col("file_id").alias(x), F.col("c").alias(c), F.col("n_bytes").alias(f"n_{x}"))
+    pairs = stored(links.select("a", "b", "shared_bytes").join(side("a", "x"), "a").join(side("b", "y"), "b").drop("n_b"), "content-pairs")
+    different = stored(pairs.where("x <> y").select("x", "y").distinct(), "different-contents")
+    groups = stored(content_groups(different, contents), "content-groups")
+    places = groups.select("g", F.explode(F.array("x", "y")).alias("c")).distinct().groupBy("c").agg(F.collect_list("g").alias("groups"))
+    wanted = stored(places.join(contents, "c").select("c", F.col("rep").alias("file_id"), "key", "groups"), "places")
+    # an id may stand for several files
+    content = F.coalesce("content", F.lit(b""))
+    texts = files.select("file_id", content.alias("content")).join(short(wanted), "file_id").where(F.sha2("content", 256) == F.col("key"))
+    rows = texts.select(F.explode("groups").alias("g"), "c", F.lit(None).cast("long").alias("other"), "content").union(groups.select("g", "x", "y", F.lit(None).cast("binary")))
 
     def run(batches):
         import numpy as np
         import pyarrow as pa
 
-        for batch in batches:
-            out = []
-            for x, y in zip(batch.column("c_a"), batch.column("c_b"), strict=True):
-                out.append(covered_bytes(*(np.frombuffer(v.as_buffer(), np.uint8) if v.is_valid and len(v.as_buffer()) else np.zeros(0, np.uint8) for v in (x, y)), min_run))
-            yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), batch.column("shared_bytes"), pa.array(out, pa.int64())], ["a", "b", "shared_bytes", "common_bytes"])
+        def verified(held, found):
+            at = {c: k for k, c in enumerate(held)}
+            x, y = (np.concatenate(v) for v in zip(*found, strict=True))
+            places = (np.array([at[c] for c in v.tolist()], np.int64) for v in (x, y))
+            return pa.RecordBatch.from_arrays([pa.array(x), pa.array(y), pa.array(covered_of_pairs([*held.values()], *places, min_run))], ["x", "y", "common_bytes"])
 
-    return pairs.mapInArrow(run, "a long, b long, shared_bytes long, common_bytes long")
+        held, found, size, last = {}, [], 0, None
+        for batch in batches:
+            group, c, other, content = (batch.column(k) for k in ("g", "c", "other", "content"))
+            group = group.to_numpy()
+            cuts = [0, *(np.flatnonzero(np.diff(group)) + 1).tolist(), len(group)] if len(group) else []
+            for s, e in zip(cuts, cuts[1:], strict=False):
+                # small groups are taken together
+                if size > TOGETHER and group[s] != last:
+                    yield verified(held, found)
+                    held, found, size = {}, [], 0
+                last, n = group[s], e - s - other[s:e].null_count
+                for k in range(s, e - n):
+                    if (i := c[k].as_py()) not in held:
+                        held[i] = np.frombuffer(content[k].as_py(), np.uint8)
+                        size += len(held[i])
+                if n:
+                    found.append((c[e - n : e].to_numpy(), other[e - n : e].to_numpy()))
+        if found:
+            yield verified(held, found)
+
+    # in a group contents come first
+    common = rows.repartition("g").sortWithinPartitions("g", F.col("other").asc_nulls_first()).mapInArrow(run, "x long, y long, common_bytes long")
+    equal = pairs.where("x = y").select("a", "b", "shared_bytes", F.when(F.col("n_a") >= min_run, F.col("n_a")).otherwise(0).cast("long").alias("common_bytes"))
+    return pairs.where("x <> y").join(common, ["x", "y"]).select("a", "b", "shared_bytes", "common_bytes").union(equal)
 
 
 def lower_bound_gap(verified: DataFrame) -> DataFrame:
