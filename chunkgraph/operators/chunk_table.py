@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from chunkgraph.config import ChunkSpec, HashSpec
-from chunkgraph.functions.chunkers import cuts, cuts_of_all
+from chunkgraph.functions.chunkers import cuts_of_all
 from chunkgraph.storage import stored
 
 #: Bytes of files that are cut at once.
@@ -23,28 +23,49 @@ def digest_of(data: bytes, spec: HashSpec) -> bytes:
     return whole[: spec.bits // 8]
 
 
+def files_together(batch):
+    """Ids of files that follow each other in a batch of file_id and content, their bytes, and where each file is in them."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    content = pc.fill_null(batch.column("content").cast(pa.binary()), b"")
+    at = np.frombuffer(content.buffers()[1], np.int32)[content.offset : content.offset + len(content) + 1]
+    x = 0
+    while x < len(content):
+        y = max(x + 1, int(np.searchsorted(at, at[x] + TOGETHER, "right")) - 1)
+        places = (at[x : y + 1] - at[x]).tolist()
+        raw = b"" if at[x] == at[y] else content.buffers()[2][int(at[x]) : int(at[y])].to_pybytes()
+        yield batch.column("file_id")[x:y].to_pylist(), raw, list(zip(places, places[1:], strict=False))
+        x = y
+
+
 def chunk_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSpec | None = None) -> DataFrame:
     """Cut every file and digest its chunks; content stays in the task. Null content is empty, and empty files have no chunk."""
     spec, digests = spec or ChunkSpec(), digests or HashSpec()
 
     def run(batches):
+        import hashlib
+
         import numpy as np
         import pyarrow as pa
 
+        md5 = digests == HashSpec()
+
         def flush(rows):
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary()), strict=True)], ["file_id", "ord", "off", "len", "digest"])
 
         for batch in batches:
             rows = [[], [], [], [], []]
-            for file_id, content in zip(batch.column("file_id").to_pylist(), batch.column("content").cast(pa.binary()).to_pylist(), strict=True):
-                content, s = content or b"", 0
-                for k, e in enumerate(cuts(np.frombuffer(content, np.uint8), spec)):
-                    for column, v in zip(rows, (file_id, k, s, e - s, digest_of(content[s:e], digests)), strict=True):
-                        column.append(v)
-                    s = e
-                if len(rows[0]) > 200_000:
-                    yield flush(rows)
-                    rows = [[], [], [], [], []]
+            for ids, raw, bounds in files_together(batch):
+                for file_id, (s, _), cut in zip(ids, bounds, cuts_of_all(np.frombuffer(raw, np.uint8), bounds, spec), strict=True):
+                    starts = [s, *cut[:-1]] if cut else []
+                    digest = [hashlib.md5(raw[x:y], usedforsecurity=False).digest() if md5 else digest_of(raw[x:y], digests) for x, y in zip(starts, cut, strict=True)]
+                    for column, v in zip(rows, ([file_id] * len(cut), range(len(cut)), [x - s for x in starts], [y - x for x, y in zip(starts, cut, strict=True)], digest), strict=True):
+                        column += v
+                    if len(rows[0]) > 200_000:
+                        yield flush(rows)
+                        rows = [[], [], [], [], []]
             yield flush(rows)
 
     return files.select("file_id", "content").mapInArrow(run, CHUNK_SCHEMA)
@@ -65,7 +86,6 @@ def cut_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSpec
 
         import numpy as np
         import pyarrow as pa
-        import pyarrow.compute as pc
 
         md5 = digests == HashSpec()
 
@@ -76,21 +96,10 @@ def cut_files(files: DataFrame, spec: ChunkSpec | None = None, digests: HashSpec
             columns = [pa.array(c, t) for c, t in zip(rows, (pa.int64(), pa.string(), pa.int64(), pa.int64()), strict=True)]
             return pa.RecordBatch.from_arrays([*columns, pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat)], ["file_id", "content_digest", "n_chunks", "n_bytes", "held"])
 
-        def groups(batch):
-            """Ids of files that follow each other, their bytes, and where each file is in them; without an id a file is empty."""
-            content = pc.fill_null(batch.column("content").cast(pa.binary()), b"")
-            at = np.frombuffer(content.buffers()[1], np.int32)[content.offset : content.offset + len(content) + 1]
-            x = 0
-            while x < len(content):
-                y = max(x + 1, int(np.searchsorted(at, at[x] + TOGETHER, "right")) - 1)
-                ids, places = batch.column("file_id")[x:y].to_pylist(), (at[x : y + 1] - at[x]).tolist()
-                raw = b"" if at[x] == at[y] else content.buffers()[2][int(at[x]) : int(at[y])].to_pybytes()
-                yield ids, raw, [(a, a if i is None else b) for i, a, b in zip(ids, places, places[1:], strict=False)]
-                x = y
-
         for batch in batches:
             rows, ends, chunks = [[], [], [], []], [0], [[], [], []]
-            for ids, raw, bounds in groups(batch):
+            for ids, raw, places in files_together(batch):
+                bounds = [(x, x if i is None else y) for i, (x, y) in zip(ids, places, strict=True)]
                 for file_id, (s, end), cut in zip(ids, bounds, cuts_of_all(np.frombuffer(raw, np.uint8), bounds, spec), strict=True):
                     starts = [s, *cut[:-1]] if cut else []
                     if md5:

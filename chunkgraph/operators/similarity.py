@@ -14,9 +14,15 @@ POSTING_BLOCK = 256
 MOST_SIZES = 1_000_000
 
 
-def shared_chunks(edges: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
-    """a, b, shared_bytes, shared_chunks for every pair a < b that shares a chunk."""
+def shared_chunks(edges: DataFrame, spec: MatchSpec | None = None, collapse: bool = False) -> DataFrame:
+    """a, b, shared_bytes, shared_chunks for every pair a < b that shares a chunk.
+
+    ``collapse``: edges are written, and pairs are counted between classes of files, which pays where edges are made from
+    content and many files hold little but the same chunks.
+    """
     spec = spec or MatchSpec()
+    if collapse:
+        return shared_by_class(edges, spec)
     least = F.least("mult", "mult_b") if spec.multiplicity == "bag" else F.lit(1)
     if spec.strategy == "postings":
         pairs = posting_pairs(edges)
@@ -28,6 +34,37 @@ def shared_chunks(edges: DataFrame, spec: MatchSpec | None = None) -> DataFrame:
     return pairs.groupBy("a", "b").agg(F.sum(F.col("len") * times).cast("long").alias("shared_bytes"), F.sum(times).cast("long").alias("shared_chunks"))
 
 
+def shared_by_class(edges: DataFrame, spec: MatchSpec) -> DataFrame:
+    """The same pairs, all of them, counted between classes of files that hold the same chunks of those that two files or more have.
+
+    Members of two classes meet as lists of about ``POSTING_BLOCK`` files at most, after the last shuffle, which deals the
+    lists of a large class to many tasks.
+    """
+    edges = stored(edges.where("file_id is not null"), "edges")
+    often = edges.groupBy("digest").agg(F.count("*").alias("d")).where("d > 1").select(F.col("digest").alias("of"))
+    each = edges.join(often, F.col("digest") == F.col("of")).groupBy("file_id").agg(F.sort_array(F.collect_list(F.struct("digest", "len", "mult"))).alias("held"))
+    of_all = F.array_join(F.transform("held", lambda x: F.concat_ws(":", F.hex(x["digest"]), x["len"].cast("string"), x["mult"].cast("string"))), ",")
+    by_file = stored(each.withColumn("same", F.sha2(of_all, 256)), "shared-chunks")
+    found = by_file.groupBy("same").agg(F.min("file_id").alias("rep"), F.count("*").alias("n"))
+    members = stored(by_file.select("same", "file_id").join(found, "same").select("rep", "file_id", "n"), "classes")
+    reps = members.where("file_id = rep").select("rep", "n")
+    rows = stored(by_file.select("file_id", "held").join(reps, F.col("file_id") == F.col("rep")).select("rep", "n", F.explode("held").alias("x")).select("rep", "n", "x.*"), "class-chunks")
+    bag = spec.multiplicity == "bag"
+    one, two = (rows.select("digest", F.col("rep").alias(x), F.col("len").alias(f"len_{x}"), F.col("mult").alias(f"mult_{x}"), F.col("n").alias(f"n_{x}")) for x in "sl")
+    times = (F.least("mult_s", "mult_l") if bag else F.lit(1)).cast("long")
+    total = lambda size: F.sum(size).cast("long")
+    across = one.join(two.hint("merge"), "digest").where("s < l").groupBy("s", "l").agg(*(total(F.col(f"len_{x}") * times).alias(f"bytes_{x}") for x in "sl"), total(times).alias("times"), F.max("n_s").alias("n_s"), F.max("n_l").alias("n_l"))
+    own = F.col("mult") if bag else F.lit(1)
+    within = rows.where("n > 1").groupBy("rep").agg(total(F.col("len") * own).alias("bytes"), total(own).alias("times"), F.max("n").alias("n")).select("rep", "rep", "bytes", "bytes", "times", "n", "n")
+    blocks = lambda n: F.ceil(F.col(n) / POSTING_BLOCK)
+    lists = stored(members.groupBy("rep", F.pmod(F.xxhash64("file_id"), blocks("n")).alias("k")).agg(F.collect_list("file_id").alias("files")), "class-files")
+    side = lambda x: lists.select(F.col("rep").alias(x), F.col("k").alias(f"k_{x}"), F.col("files").alias(f"files_{x}"))
+    dealt = lambda pairs, x: pairs.withColumn(f"k_{x}", F.explode(F.sequence(F.lit(0).cast("long"), blocks(f"n_{x}") - 1))).join(side(x), [x, f"k_{x}"])
+    met = dealt(dealt(across.union(within), "s"), "l")
+    made = met.withColumn("x", F.explode("files_s")).drop("files_s").withColumn("y", F.explode("files_l")).where("x < y or s <> l")
+    return made.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"), F.when(F.col("x") < F.col("y"), F.col("bytes_s")).otherwise(F.col("bytes_l")).alias("shared_bytes"), F.col("times").alias("shared_chunks"))
+
+
 def posting_pairs(edges: DataFrame, block: int = POSTING_BLOCK) -> DataFrame:
     """The same pairs from posting lists instead of a self-join.
 
@@ -134,9 +171,14 @@ def percent(shared: Column, n_a: Column, n_b: Column, basis: str) -> Column:
     return F.when(base > 0, F.floor(shared * 10000 / base)).otherwise(0).cast("long")
 
 
+def few_sizes(files: DataFrame) -> bool:
+    """Whether the sizes of ``files`` are few enough to be broadcast."""
+    return files.select("file_id").limit(MOST_SIZES + 1).count() <= MOST_SIZES
+
+
 def thresholds(shared: DataFrame, files: DataFrame, spec: MatchSpec) -> DataFrame:
     """a, b, shared_bytes, shared_chunks, pct_bp of the pairs beyond the thresholds, which are compared without rounding."""
-    few = files.select("file_id").limit(MOST_SIZES + 1).count() <= MOST_SIZES
+    few = few_sizes(files)
     sized = lambda side: files.select(F.col("file_id").alias(side), F.col("n_bytes").alias(f"n_{side}"))
     size = lambda side: F.broadcast(sized(side)) if few else sized(side)
     return beyond_thresholds(shared.join(size("a"), "a").join(size("b"), "b"), spec)

@@ -189,8 +189,10 @@ def udtf_chunks(s, d):
 @query("sql_udf_pct", f"{REC}{LINKS} SELECT a, b, pct_bp FROM links")
 def sql_udf_pct(s, d):
     udfs.register(s)
-    similarity.shared_chunks(edges_of(s, d)).createOrReplaceTempView("_shared")
-    docs(s, d).select("file_id", "n_bytes").createOrReplaceTempView("_sizes")
+    similarity.shared_chunks(edges_of(s, d), collapse=True).createOrReplaceTempView("_shared")
+    sizes = docs(s, d).select("file_id", "n_bytes")
+    # pairs are not shuffled for sizes
+    (F.broadcast(sizes) if similarity.few_sizes(sizes) else sizes).createOrReplaceTempView("_sizes")
     # the threshold is compared without rounding
     return s.sql("SELECT a, b, shared_pct(shared_bytes, p.n_bytes, q.n_bytes, 'smaller') AS pct_bp FROM _shared JOIN _sizes p ON a = p.file_id JOIN _sizes q ON b = q.file_id WHERE shared_bytes * 10000 > 2500 * least(p.n_bytes, q.n_bytes)")
 
