@@ -28,9 +28,10 @@ def suggest_templates(report: DataFrame, least_files: int = 3) -> DataFrame:
     return report.where((F.col("kind") == "clique") & (F.col("n_files") >= least_files)).select("cluster_id")
 
 
-def payload_bytes(edges: DataFrame, stop: DataFrame) -> DataFrame:
-    """file_id, n_bytes (payload): the file's length without ignored chunks."""
-    flagged = edges.join(stop.select("digest").distinct().withColumn("_stop", F.lit(True)), "digest", "left")
+def payload_bytes(edges: DataFrame, stop: DataFrame, few: bool = False) -> DataFrame:
+    """file_id, n_bytes (payload): the file's length without ignored chunks, which are broadcast if they are ``few``."""
+    flags = stop.select("digest").distinct().withColumn("_stop", F.lit(True))
+    flagged = edges.join(F.broadcast(flags) if few else flags, "digest", "left")
     return flagged.groupBy("file_id").agg(F.sum(F.when(F.col("_stop"), 0).otherwise(F.col("len") * F.col("mult"))).cast("long").alias("n_bytes"))
 
 
@@ -39,23 +40,56 @@ def pairs_without(edges: DataFrame, stop: DataFrame, spec: MatchSpec) -> DataFra
     return similar_pairs(without(edges, stop), payload_bytes(edges, stop), spec)
 
 
+def with_end_in(links: DataFrame, files: DataFrame, wanted: bool = True) -> DataFrame:
+    """Links that have (or have not) a file of ``files`` (file_id, each once)."""
+    side = lambda x: short(files).select(F.col("file_id").alias(x), F.lit(True).alias(f"_{x}"))
+    has = F.col("_a").isNotNull() | F.col("_b").isNotNull()
+    return links.join(side("a"), "a", "left").join(side("b"), "b", "left").where(has if wanted else ~has).select(links.columns)
+
+
+def other_sizes(before: DataFrame, after: DataFrame) -> DataFrame:
+    """file_id of the files of ``after`` (one length each) whose length was another one, or one of several."""
+    held = before.groupBy("file_id").agg(F.min("n_bytes").alias("was"), F.count("*").alias("n"))
+    return after.join(held, "file_id", "left").where("n is null or n > 1 or not (was <=> n_bytes)").select("file_id")
+
+
+def pairs_of_changed(changed: DataFrame, edges: DataFrame, sizes: DataFrame, spec: MatchSpec) -> DataFrame:
+    """Similar pairs that have a file of ``changed``: from its chunks, and those edges of other files that hold one of them."""
+    near = stored(edges.join(short(changed), "file_id", "left_semi").select("digest").distinct(), "near-chunks")
+    return with_end_in(similar_pairs(edges.join(short(near), "digest", "left_semi"), sizes, spec), changed)
+
+
 def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec, least_files: int = 3, links: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """(links, ignored chunks) after marking suggested templates until no new ones turn up; each round ignores more chunks, so it ends.
 
-    ``links``: those of the first round, where they are known.
+    ``links``: those of the first round, where they are known. A round leaves the links between files that hold no chunk
+    newly ignored as they are, and finds all others anew. Clusters without such links are as they were, and have no
+    other template chunks than those ignored already; so only clusters with links found anew, or that lost some, are reported again.
     """
     links, sizes = stored(similar_pairs(edges, files, spec), "links") if links is None else links, files
-    stop = edges.select("digest").limit(0)
+    stop, members = edges.select("digest").limit(0), stored(cluster_links(links), "members")
+    touched, between = members, links
     while True:
-        members = stored(cluster_links(links), "members")
-        marked = suggest_templates(cluster_report(members, links, sizes), least_files)
-        found = template_chunks(marked, members, edges).select("digest").join(stop, "digest", "left_anti").distinct()
+        report = cluster_report(touched, between, sizes)
+        marked = stored(touched.join(suggest_templates(report, least_files), "cluster_id", "left_semi"), "marked")
+        held = edges.join(short(marked.select("file_id")), "file_id", "left_semi")
+        found = template_chunks(marked.select("cluster_id"), marked, held).select("digest").join(stop, "digest", "left_anti").distinct()
         found = stored(found, "stop")
         if not found.limit(1).count():
             return links, stop
         stop = stored(stop.union(found), "stop")
-        sizes = stored(payload_bytes(edges, stop), "payload")
-        links = stored(similar_pairs(without(edges, stop), sizes, spec), "links")
+        payload = stored(payload_bytes(edges, stop, stop.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST), "payload")
+        changed = stored(other_sizes(sizes, payload), "changed")
+        sizes = payload
+        fresh = stored(pairs_of_changed(changed, without(edges, stop), sizes, spec), "fresh-links")
+        links = stored(with_end_in(links, changed, False).union(fresh), "links")
+        # all files of clusters that had a changed file, or have a link found anew
+        ends = changed.union(fresh.select(F.explode(F.array("a", "b")))).distinct()
+        lost = stored(members.join(ends, "file_id", "left_semi").select("cluster_id").distinct(), "clusters")
+        around = members.join(short(lost), "cluster_id", "left_semi").select("file_id").union(ends).distinct()
+        between = stored(links.join(short(stored(around, "around")).select(F.col("file_id").alias("a")), "a", "left_semi").select(links.columns), "links-around")
+        touched = stored(cluster_links(between), "members-around")
+        members = stored(members.join(short(lost), "cluster_id", "left_anti").select("cluster_id", "file_id").union(touched), "members")
         collected(edges.sparkSession)
 
 
