@@ -42,7 +42,7 @@ def pairs_without(edges: DataFrame, stop: DataFrame, spec: MatchSpec) -> DataFra
 
 def with_end_in(links: DataFrame, files: DataFrame, wanted: bool = True) -> DataFrame:
     """Links that have (or have not) a file of ``files`` (file_id, each once)."""
-    side = lambda x: short(files).select(F.col("file_id").alias(x), F.lit(True).alias(f"_{x}"))
+    side = lambda x: files.select(F.col("file_id").alias(x), F.lit(True).alias(f"_{x}"))
     has = F.col("_a").isNotNull() | F.col("_b").isNotNull()
     return links.join(side("a"), "a", "left").join(side("b"), "b", "left").where(has if wanted else ~has).select(links.columns)
 
@@ -55,7 +55,7 @@ def other_sizes(before: DataFrame, after: DataFrame) -> DataFrame:
 
 def pairs_of_changed(changed: DataFrame, edges: DataFrame, sizes: DataFrame, spec: MatchSpec) -> DataFrame:
     """Similar pairs that have a file of ``changed``: from its chunks, and those edges of other files that hold one of them."""
-    near = stored(edges.join(short(changed), "file_id", "left_semi").select("digest").distinct(), "near-chunks")
+    near = stored(edges.join(changed, "file_id", "left_semi").select("digest").distinct(), "near-chunks")
     return with_end_in(similar_pairs(edges.join(short(near), "digest", "left_semi"), sizes, spec), changed)
 
 
@@ -78,18 +78,20 @@ def rerun_without_templates(edges: DataFrame, files: DataFrame, spec: MatchSpec,
         if not found.limit(1).count():
             return links, stop
         stop = stored(stop.union(found), "stop")
-        payload = stored(payload_bytes(edges, stop, stop.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST), "payload")
-        changed = stored(other_sizes(sizes, payload), "changed")
+        few = stop.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
+        payload = stored(payload_bytes(edges, stop, few), "payload")
+        changed = short(stored(other_sizes(sizes, payload), "changed"))
         sizes = payload
-        fresh = stored(pairs_of_changed(changed, without(edges, stop), sizes, spec), "fresh-links")
+        left = edges.join(F.broadcast(stop), "digest", "left_anti") if few else without(edges, stop)
+        fresh = stored(pairs_of_changed(changed, left, sizes, spec), "fresh-links")
         links = stored(with_end_in(links, changed, False).union(fresh), "links")
         # all files of clusters that had a changed file, or have a link found anew
         ends = changed.union(fresh.select(F.explode(F.array("a", "b")))).distinct()
-        lost = stored(members.join(ends, "file_id", "left_semi").select("cluster_id").distinct(), "clusters")
-        around = members.join(short(lost), "cluster_id", "left_semi").select("file_id").union(ends).distinct()
+        lost = short(stored(members.join(ends, "file_id", "left_semi").select("cluster_id").distinct(), "clusters"))
+        around = members.join(lost, "cluster_id", "left_semi").select("file_id").union(ends).distinct()
         between = stored(links.join(short(stored(around, "around")).select(F.col("file_id").alias("a")), "a", "left_semi").select(links.columns), "links-around")
         touched = stored(cluster_links(between), "members-around")
-        members = stored(members.join(short(lost), "cluster_id", "left_anti").select("cluster_id", "file_id").union(touched), "members")
+        members = stored(members.join(lost, "cluster_id", "left_anti").select("cluster_id", "file_id").union(touched), "members")
         collected(edges.sparkSession)
 
 
